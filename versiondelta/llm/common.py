@@ -43,3 +43,21 @@ def words_of(text: Column) -> Column:
     """Maximal runs of characters outside ``WHITE``; null text has none."""
     spaced = F.translate(F.coalesce(text, F.lit("")), WHITE, " " * len(WHITE))
     return F.filter(F.split(spaced, " "), lambda w: w != "")
+
+
+def running(lengths: Column, block: int = 256) -> Column:
+    """Exclusive prefix sums of an int array, by blocks so that cost stays near linear."""
+
+    def within(part: Column) -> Column:
+        zero = F.struct(F.lit(0).alias("sum"), F.array().cast("array<int>").alias("out"))
+        step = lambda acc, x: F.struct((acc["sum"] + x).alias("sum"), F.array_append(acc["out"], acc["sum"]).alias("out"))
+        return F.aggregate(part, zero, step)
+
+    def of_blocks(done: Column) -> Column:
+        return let(
+            within(F.transform(done, lambda b: b["sum"]))["out"],
+            lambda starts: F.flatten(F.transform(done, lambda b, i: F.transform(b["out"], lambda x: x + F.get(starts, i)))),
+        )
+
+    parts = F.transform(F.sequence(F.lit(1), F.size(lengths), F.lit(block)), lambda i: within(F.slice(lengths, i, block)))
+    return F.when(F.size(lengths) == 0, F.array().cast("array<int>")).otherwise(let(parts, of_blocks))

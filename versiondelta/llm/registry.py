@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import quality_rules
+from . import license_scan, quality_rules, secret_scan
 
-MODULES = (quality_rules,)
+MODULES = (quality_rules, secret_scan, license_scan)
 
 
 def queries() -> dict:
