@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import jaccard_join, license_scan, quality_rules, secret_scan
+from . import decontamination, jaccard_join, license_scan, quality_rules, secret_scan
 
-MODULES = (quality_rules, secret_scan, license_scan, jaccard_join)
+MODULES = (quality_rules, secret_scan, license_scan, jaccard_join, decontamination)
 
 
 def queries() -> dict:
