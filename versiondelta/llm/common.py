@@ -61,3 +61,29 @@ def running(lengths: Column, block: int = 256) -> Column:
 
     parts = F.transform(F.sequence(F.lit(1), F.size(lengths), F.lit(block)), lambda i: within(F.slice(lengths, i, block)))
     return F.when(F.size(lengths) == 0, F.array().cast("array<int>")).otherwise(let(parts, of_blocks))
+
+
+def once_per_worker(key: tuple, make: Callable):
+    """``make()``, kept for later tasks of the same Python worker; the last few keys are kept."""
+    import sys
+    import types
+
+    held = sys.modules.setdefault("_versiondelta_worker_cache", types.ModuleType("_versiondelta_worker_cache")).__dict__.setdefault("held", {})
+    if key not in held:
+        while len(held) >= 4:
+            held.pop(next(iter(held)))
+        held[key] = make()
+    return held[key]
+
+
+def pieces_of(path: str) -> list[tuple[str, float, str]]:
+    """(piece, score, kind) by identifier, of a sentencepiece model file; kinds: normal, byte, control, unknown, unused."""
+    import sentencepiece
+
+    sp = sentencepiece.SentencePieceProcessor(model_file=path)
+    kind = lambda i: "byte" if sp.is_byte(i) else "control" if sp.is_control(i) else "unknown" if sp.is_unknown(i) else "unused" if sp.is_unused(i) else "normal"
+    return [(sp.id_to_piece(i), sp.get_score(i), kind(i)) for i in range(sp.get_piece_size())]
+
+
+#: Where the public vocabulary files are; a parameter of every function that reads one.
+PIECE_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
