@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import decontamination, jaccard_join, license_scan, quality_classifier, quality_rules, secret_scan, sentencepiece_wfst, token_counts
+from . import decontamination, html_extract, jaccard_join, license_scan, quality_classifier, quality_rules, secret_scan, sentencepiece_wfst, token_counts, warc_archive
 
-MODULES = (quality_rules, secret_scan, license_scan, jaccard_join, decontamination, token_counts, sentencepiece_wfst, quality_classifier)
+MODULES = (quality_rules, secret_scan, license_scan, jaccard_join, decontamination, token_counts, sentencepiece_wfst, quality_classifier, html_extract, warc_archive)
 
 
 def queries() -> dict:
