@@ -267,6 +267,33 @@ def leaks(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: s
     return reduce(DataFrame.unionAll, parts) if parts else spark.createDataFrame([], HIT)
 
 
+def without_leaks(docs: DataFrame, items: DataFrame, id_col: str = "item_id", text_col: str = "text", spec: LeakSpec = LeakSpec()) -> DataFrame:
+    """``docs`` (with a ``text`` column) without the rows into which a passage leaks; nothing is shuffled."""
+    spark, at = docs.sparkSession, docs.columns.index("text")
+
+    def run_on(shared):
+        def run(batches: Iterator) -> Iterator:
+            import pyarrow as pa
+
+            passages = Passages(shared.value, spec.rate)
+            for b in batches:
+                begin = 0
+                while begin < b.num_rows:  # stretches of a bounded number of characters
+                    part, size = [], 0
+                    while begin + len(part) < b.num_rows and size < 4_000_000:
+                        part.append(b.column(at)[begin + len(part)].as_py())
+                        size += len(part[-1] or "")
+                    leaking = {d for d, *_ in passages.leaks(part)}
+                    yield b.slice(begin, len(part)).filter(pa.array([d not in leaking for d in range(len(part))], pa.bool_()))
+                    begin += len(part)
+
+        return run
+
+    for block in blocks(items, spec, id_col, text_col):
+        docs = docs.mapInArrow(run_on(spark.sparkContext.broadcast(block)), docs.schema)
+    return docs
+
+
 def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
