@@ -57,8 +57,8 @@ def rename_chains(changes: DataFrame) -> DataFrame:
 def rival_targets(pred: DataFrame, truth: DataFrame) -> DataFrame:
     """Updates of one entity whose predicted and true targets differ."""
     p = pred.filter("change = 'update'").select("onto", "e1", F.col("e2").alias("predicted"))
-    g = truth.filter("change = 'update'").select("onto", "e1", F.col("e2").alias("true"))
-    return p.join(g, ["onto", "e1"]).filter("predicted <> true")
+    g = truth.filter("change = 'update'").select("onto", "e1", F.col("e2").alias("actual"))
+    return p.join(g, ["onto", "e1"]).filter("predicted <> actual")
 
 
 def apply_changes(triples: DataFrame, changes: DataFrame) -> DataFrame:

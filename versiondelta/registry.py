@@ -1,15 +1,20 @@
-"""Query key -> Spark query, and query key -> DuckDB oracle."""
+"""Query key -> Spark query, and query key -> DuckDB oracle, over all query modules."""
 
 from __future__ import annotations
 
+from .metrics import by_change
+from .queries import base, methods  # noqa: F401  the modules register themselves
+
 
 def flagship(spark, sf_dir):
-    raise NotImplementedError
+    """Part names end to end: testbed, structural diff, sub-measures."""
+    t = base.part_names(spark, sf_dir)
+    return by_change(t.diff(), t.gold)
 
 
 def queries():
-    return {}
+    return dict(base.QUERIES)
 
 
 def oracle_sql():
-    return {}
+    return dict(base.ORACLES)
