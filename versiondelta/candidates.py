@@ -58,7 +58,8 @@ def prefix_filter(old: DataFrame, new: DataFrame, threshold_ppm: int) -> DataFra
 
 def minhash_bands(grams_of: Column, bands: int = 16, rows: int = 4) -> Column:
     """Band keys of an array: each band is a hash of ``rows`` minima."""
-    minima = [F.array_min(F.transform(grams_of, lambda t, i=i: F.xxhash64(t, F.lit(i)))) for i in range(bands * rows)]
+    seeded = lambda i: F.array_min(F.transform(grams_of, lambda t: F.xxhash64(t, F.lit(i))))
+    minima = [seeded(i) for i in range(bands * rows)]
     return F.array(*[F.xxhash64(F.lit(b), *minima[b * rows : (b + 1) * rows]) for b in range(bands)])
 
 
@@ -70,21 +71,21 @@ def minhash(old: DataFrame, new: DataFrame, bands: int = 16, rows: int = 4) -> D
     return pairs.join(a, "e1").join(b, "e2")
 
 
-def sign_bits(v: Column, dimension: int, bits: int, table: int) -> Column:
+def sign_bits(v: Column, bits: int, table: int) -> Column:
     """A bucket of ``bits`` signs of random projections, the +1/-1 entries drawn by hash."""
     out = F.lit(0)
     for k in range(bits):
-        salt = table * 1000 + k
-        side = lambda x, i, s=salt: F.when(F.pmod(F.xxhash64(i, F.lit(s)), F.lit(2)) == 0, x).otherwise(-x)
-        total = F.aggregate(F.transform(v, lambda x, i, f=side: f(x.cast("double"), i)), F.lit(0.0), lambda acc, x: acc + x)
+        salt = F.lit(table * 1000 + k)
+        signed = F.transform(v, lambda x, i: F.when(F.pmod(F.xxhash64(i, salt), F.lit(2)) == 0, x.cast("double")).otherwise(-x.cast("double")))
+        total = F.aggregate(signed, F.lit(0.0), lambda acc, x: acc + x)
         out = out + F.when(total > 0, F.lit(1 << k)).otherwise(F.lit(0))
     return out
 
 
-def vector_hashing(old: DataFrame, new: DataFrame, dimension: int = 64, bits: int = 6, tables: int = 12) -> DataFrame:
+def vector_hashing(old: DataFrame, new: DataFrame, bits: int = 6, tables: int = 12) -> DataFrame:
     """Pairs of vectors that share a bucket in one of ``tables`` sign-projection tables."""
     a, b = sides(old, new, "v")
-    key = lambda d, e, c: d.select(e, F.posexplode(F.array(*[sign_bits(F.col(c), dimension, bits, t) for t in range(tables)])).alias("t", "bucket"))
+    key = lambda d, e, c: d.select(e, F.posexplode(F.array(*[sign_bits(F.col(c), bits, t) for t in range(tables)])).alias("t", "bucket"))
     pairs = key(a, "e1", "a").join(key(b, "e2", "b"), ["t", "bucket"]).select("e1", "e2").distinct()
     return pairs.join(a, "e1").join(b, "e2")
 

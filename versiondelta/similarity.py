@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -131,7 +132,6 @@ def jaro_winkler_score(a: str, b: str, scale: float = 0.1) -> float:
 
 def jaro_winkler(pairs: DataFrame, a: str, b: str) -> DataFrame:
     """``pairs`` with ``score_ppm``; Arrow batches, for Spark has no such expression."""
-    import pandas as pd
 
     @F.pandas_udf("long")
     def score(x: pd.Series, y: pd.Series) -> pd.Series:
