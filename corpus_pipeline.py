@@ -17,9 +17,7 @@ COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the quality classifier rejects go."""
-    site = quality_classifier.document_site()
-    ratios, posteriors = quality_classifier.fitted(docs, table(spark, sf_dir, "labels"), *site)
-    return quality_classifier.judged(docs, ratios, posteriors, *site).filter("kept").select(*COLUMNS)
+    return quality_classifier.accepted(docs, table(spark, sf_dir, "labels"), *quality_classifier.document_site()).select(*COLUMNS)
 
 
 def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -23,7 +23,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WHITE, let, table, words_of, written
+from .common import WHITE, let, table, written
 
 # Cut points of each feature; the bin is the number of points exceeded.
 FEATURES: dict[str, tuple[float, ...]] = {
@@ -49,12 +49,16 @@ class BayesSpec:
 def binned(docs: DataFrame, host: Column, path: Column, text_col: str = "text") -> DataFrame:
     """``docs`` with ``host``, ``path`` and ``bins``, an array with the bin of every feature."""
     text = F.coalesce(F.col(text_col), F.lit(""))
-    size = lambda drop: F.length(F.translate(text, drop, ""))
-    words = let(words_of(text), lambda w: F.struct(F.size(w).alias("n"), F.size(F.array_distinct(w)).alias("distinct")))
-    counts = F.struct(
-        words.alias("w"), F.length(text).alias("all"), size(WHITE).alias("solid"), size("#*$%&<>").alias("no_symbol"),
-        size("!").alias("no_shout"), size("|").alias("no_bar"), size("ABCDEFGHIJKLMNOPQRSTUVWXYZ").alias("no_upper"),
-    )
+
+    def count(spaced: Column) -> Column:
+        """``spaced``: the text with every white-space character a space."""
+        words = let(F.filter(F.split(spaced, " "), lambda x: x != ""), lambda w: F.struct(F.size(w).alias("n"), F.size(F.array_distinct(w)).alias("distinct")))
+        without = lambda c: F.length(F.replace(spaced, F.lit(c), F.lit("")))
+        return F.struct(
+            words.alias("w"), F.length(spaced).alias("all"), without(" ").alias("solid"), without("!").alias("no_shout"), without("|").alias("no_bar"),
+            F.length(F.translate(spaced, "#*$%&<>", "")).alias("no_symbol"), F.length(F.translate(spaced, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "")).alias("no_upper"),
+        )
+
     share = lambda a, b: F.coalesce(F.try_divide(a.cast("double"), b.cast("double")), F.lit(0.0))
 
     def cut(c: Column) -> Column:
@@ -70,7 +74,7 @@ def binned(docs: DataFrame, host: Column, path: Column, text_col: str = "text")
         }
         return F.array(*[sum((value[f] > p).cast("int") for p in points) for f, points in FEATURES.items()])
 
-    return docs.select("*", host.alias("host_key"), path.alias("path_key"), let(counts, cut).alias("bins"))
+    return docs.select("*", host.alias("host_key"), path.alias("path_key"), let(let(F.translate(text, WHITE, " " * len(WHITE)), count), cut).alias("bins"))
 
 
 def known_quality(labels: DataFrame) -> DataFrame:
@@ -125,18 +129,13 @@ def sites(own: DataFrame, spec: BayesSpec) -> DataFrame:
     return kept.select("site_host", "site_path", "host_posterior", ((F.col("s") + F.col("k") * F.col("host_posterior")) / (F.col("n") + F.col("k"))).alias("path_posterior"))
 
 
-def fitted(docs: DataFrame, labels: DataFrame, host: Column, path: Column, spec: BayesSpec = BayesSpec()) -> tuple[list[list[float]], DataFrame]:
-    """The evidence ratios and the sites' posteriors, over all documents."""
-    small = written(binned(docs, host, path).select("doc_id", "host_key", "path_key", "bins"), "bayes-bins")
-    marked = written(small.join(known_quality(labels), F.col("doc_id") == F.col("label_id"), "left").select("host_key", "path_key", "bins", "good"), "bayes-marked")
+def decided(docs: DataFrame, labels: DataFrame, host: Column, path: Column, spec: BayesSpec = BayesSpec()) -> DataFrame:
+    """(doc_id, host_key, path_key, evidence, host_posterior, path_posterior, p_good, kept) of every row; texts are read once."""
+    rows = written(binned(docs, host, path).select("doc_id", "host_key", "path_key", "bins"), "bayes-bins")
+    marked = written(rows.join(known_quality(labels), F.col("doc_id") == F.col("label_id"), "left").select("host_key", "path_key", "bins", "good"), "bayes-marked")
     odds, ratios = evidence_table(marked, spec)
     p = F.when(F.col("good"), F.lit(1.0)).when(~F.col("good"), F.lit(0.0)).otherwise(logistic(evidence(ratios) + odds))
-    return ratios, written(sites(marked.withColumn("p", p), spec), "bayes-sites")
-
-
-def judged(docs: DataFrame, ratios: list[list[float]], posteriors: DataFrame, host: Column, path: Column, spec: BayesSpec = BayesSpec()) -> DataFrame:
-    """``docs`` with ``evidence``, ``host_posterior``, ``path_posterior``, ``p_good`` and ``kept``."""
-    rows = binned(docs, host, path)
+    posteriors = written(sites(marked.withColumn("p", p), spec), "bayes-sites")
     if posteriors.count() <= spec.most_broadcast:
         posteriors = F.broadcast(posteriors)
     both = rows.join(posteriors, F.col("host_key").eqNullSafe(F.col("site_host")) & F.col("path_key").eqNullSafe(F.col("site_path")), "left")
@@ -145,15 +144,22 @@ def judged(docs: DataFrame, ratios: list[list[float]], posteriors: DataFrame, ho
     return scored.withColumn("kept", F.col("p_good") >= spec.threshold).drop("site_host", "site_path", "bins")
 
 
+def accepted(docs: DataFrame, labels: DataFrame, host: Column, path: Column, spec: BayesSpec = BayesSpec()) -> DataFrame:
+    """``docs`` without the documents that are rejected; a ``doc_id`` one of whose rows is kept stays, null ones all stay."""
+    verdicts = decided(docs, labels, host, path, spec).filter("doc_id is not null")
+    gone = written(verdicts.groupBy("doc_id").agg(F.max("kept").alias("stays")).filter("not stays").select(F.col("doc_id").alias("gone_id")), "bayes-gone")
+    if gone.count() <= 5 * spec.most_broadcast:
+        gone = F.broadcast(gone)
+    return docs.join(gone, F.col("doc_id") == F.col("gone_id"), "left_anti")
+
+
 def document_site() -> tuple[Column, Column]:
     """Host and path of ``documents``: the source, and the language within it."""
     return F.col("source"), F.col("lang")
 
 
 def op8_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")
-    ratios, posteriors = fitted(docs, table(spark, sf_dir, "labels"), *document_site())
-    found = judged(docs, ratios, posteriors, *document_site())
+    found = decided(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), *document_site())
     return found.select("doc_id", *[F.round(c, 6).alias(c) for c in ("evidence", "host_posterior", "path_posterior", "p_good")], "kept")
 
 
