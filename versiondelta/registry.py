@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from .metrics import by_change
-from .queries import base, measure, methods, scoring, workload  # noqa: F401  the modules register themselves
+from .queries import base, measure, methods, relational, scoring, streaming, workload  # noqa: F401  the modules register themselves
 
 
 def flagship(spark, sf_dir):
