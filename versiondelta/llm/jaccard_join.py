@@ -8,7 +8,8 @@ Unrelated documents are all at distance 1 from each other and from any pivot, so
 not divide them; the coarse regions therefore come from the sets themselves and are exact. In a
 fixed total order of shingles, two linked sets of n and m shingles share one among the first
 ``n - ceil(0.8 n) + 1`` and ``m - ceil(0.8 m) + 1``; the sets that show a shingle there form its
-region, and every linked pair meets in one. Shingles found often (kept in a Bloom filter of fixed
+region, and every linked pair meets in that of its first common shingle, where what both sets hold from
+that shingle on bounds their overlap and drops members without a possible partner. Shingles found often (kept in a Bloom filter of fixed
 size; a false positive only moves a shingle in the order, for all documents alike) come last in
 that order, so shared passages open no region. Each region then chooses a pivot (the class least in a fixed
 order), all distances to the pivot are computed, its Voronoi cell (distance at most 0.2) is one
@@ -45,35 +46,32 @@ class JoinSpec:
 
 
 class Shingler:
-    """Sorted distinct 64-bit shingle hashes of a text; words are hashed once while they stay cached."""
+    """Sorted distinct 64-bit shingle hashes of a text, given as an Arrow string scalar."""
 
-    def __init__(self, width: int, most_words: int = 300_000) -> None:
+    def __init__(self, width: int) -> None:
         import xxhash
 
-        class Hashes(dict):
-            def __missing__(self, word: bytes) -> int:
-                if len(self) >= most_words:
-                    self.clear()
-                self[word] = h = xxhash.xxh64_intdigest(word)
-                return h
+        self.hash, self.width = xxhash.xxh3_64_intdigest, width
 
-        self.hash, self.width = Hashes().__getitem__, width
-
-    def __call__(self, text: str | None):
+    def __call__(self, text):
         import numpy as np
 
-        words = (text or "").encode("utf-8", "surrogatepass").lower().split()
+        words = text.as_buffer().to_pybytes().lower().split() if text.is_valid else []
         if not words:
             return np.empty(0, np.uint64)
         h = np.fromiter(map(self.hash, words), np.uint64, len(words))
         n = max(1, len(words) - self.width + 1)
         out = np.full(n, min(len(words), self.width), np.uint64)
         for k in range(min(self.width, len(words))):
-            out = out * np.uint64(0x9E3779B97F4A7C15) + h[k : k + n]
+            out *= np.uint64(0x9E3779B97F4A7C15)
+            out += h[k : k + n]
         out ^= out >> np.uint64(31)
         out *= np.uint64(0xBF58476D1CE4E5B9)
         out ^= out >> np.uint64(29)
-        return np.unique(out)
+        out.sort()
+        fresh = np.ones(n, bool)
+        np.not_equal(out[1:], out[:-1], out=fresh[1:])
+        return out[fresh]
 
 
 def digest(shingles) -> bytes:
@@ -82,6 +80,13 @@ def digest(shingles) -> bytes:
     return xxhash.xxh3_128_digest(shingles.tobytes())
 
 
+def sketch(shingles) -> bytes:
+    """Shingles per leading byte, at most 255 each. Sketches of sets that differ in k shingles differ by at most k in sum."""
+    import numpy as np
+
+    return np.minimum(np.bincount((shingles >> np.uint64(56)).astype(np.int64), minlength=256), 255).astype(np.uint8).tobytes()
+
+
 def key(d: bytes) -> int:
     """A 64-bit key of a class; it proposes pairs, digests and sets decide."""
     return int.from_bytes(d[:8], "little", signed=True)
@@ -123,7 +128,7 @@ def member(filled, keys, bits: int):
     return found
 
 
-PROFILE = "doc_id long, digest binary, cls long, n long, shingle long, seen long"
+PROFILE = "doc_id long, digest binary, cls long, n long, sketch binary, shingle long, seen long"
 
 
 def profile(docs: DataFrame, spec: JoinSpec) -> DataFrame:
@@ -137,21 +142,21 @@ def profile(docs: DataFrame, spec: JoinSpec) -> DataFrame:
         import numpy as np
         import pyarrow as pa
 
-        of, schema = Shingler(spec.width), pa.schema([("doc_id", pa.int64()), ("digest", pa.binary()), ("cls", pa.int64()), ("n", pa.int64()), ("shingle", pa.int64()), ("seen", pa.int64())])
+        of, schema = Shingler(spec.width), pa.schema([("doc_id", pa.int64()), ("digest", pa.binary()), ("cls", pa.int64()), ("n", pa.int64()), ("sketch", pa.binary()), ("shingle", pa.int64()), ("seen", pa.int64())])
         held, size, known = [], 0, set()
 
         def repeated():
             keys, times = np.unique(np.concatenate(held), return_counts=True)
             keys, times = keys[times > 1], times[times > 1]
             none = pa.nulls(len(keys), pa.int64())
-            return pa.RecordBatch.from_arrays([none, pa.nulls(len(keys), pa.binary()), none, none, pa.array(keys.view(np.int64)), pa.array(times)], schema=schema)
+            return pa.RecordBatch.from_arrays([none, pa.nulls(len(keys), pa.binary()), none, none, pa.nulls(len(keys), pa.binary()), pa.array(keys.view(np.int64)), pa.array(times)], schema=schema)
 
         for b in batches:
-            ids, digests, sizes = [], [], []
+            ids, digests, sizes, sketches = [], [], [], []
             for i, t in zip(b.column(0).to_pylist(), b.column(1)):
-                s = of(t.as_py())
+                s = of(t)
                 d = digest(s)
-                ids.append(i), digests.append(d), sizes.append(len(s))
+                ids.append(i), digests.append(d), sizes.append(len(s)), sketches.append(sketch(s))
                 if len(s) and d not in known:
                     known.add(d), held.append(s)
                     size += len(s)
@@ -159,7 +164,7 @@ def profile(docs: DataFrame, spec: JoinSpec) -> DataFrame:
                         yield repeated()
                         held, size, known = [], 0, set()
             none = pa.nulls(len(ids), pa.int64())
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(digests, pa.binary()), pa.array([key(d) for d in digests], pa.int64()), pa.array(sizes, pa.int64()), none, none], schema=schema)
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(digests, pa.binary()), pa.array([key(d) for d in digests], pa.int64()), pa.array(sizes, pa.int64()), pa.array(sketches, pa.binary()), none, none], schema=schema)
         if held:
             yield repeated()
 
@@ -167,7 +172,7 @@ def profile(docs: DataFrame, spec: JoinSpec) -> DataFrame:
 
 
 def prefixes(docs: DataFrame, frequent, spec: JoinSpec) -> DataFrame:
-    """(shingle, class key, set size) for the leading shingles of every distinct set of a task."""
+    """(shingle, cls, n, rest) for the leading shingles of every distinct set of a task; ``rest``: shingles from this one on, in the order."""
     shared = docs.sparkSession.sparkContext.broadcast(frequent)
 
     def run(batches: Iterator) -> Iterator:
@@ -176,26 +181,37 @@ def prefixes(docs: DataFrame, frequent, spec: JoinSpec) -> DataFrame:
 
         of, known = Shingler(spec.width), set()
         for b in batches:
-            keys, owners, sizes = [np.empty(0, np.uint64)], [0], [0]
+            keys, owners, sizes, rests = [np.empty(0, np.uint64)], [0], [0], [np.empty(0, np.int32)]
             for t in b.column(1):
-                s = of(t.as_py())
+                s = of(t)
                 if not len(s) or (d := digest(s)) in known:
                     continue
                 if len(known) >= 1_000_000:
                     known.clear()
                 known.add(d)
                 lead = len(s) - -(-len(s) * spec.percent // 100) + 1
-                order = np.lexsort((s, member(shared.value, s, spec.filter_bits)))[:lead]
-                keys.append(s[order]), owners.append(key(d)), sizes.append(len(s))
+                often = member(shared.value, s, spec.filter_bits)
+                first = s[~often][:lead]
+                keys.append(first if len(first) == lead else np.concatenate((first, s[often][: lead - len(first)]))), owners.append(key(d)), sizes.append(len(s)), rests.append(np.arange(len(s), len(s) - lead, -1, dtype=np.int32))
             times = [len(k) for k in keys]
-            columns = np.concatenate(keys).view(np.int64), np.repeat(np.array(owners, np.int64), times), np.repeat(np.array(sizes, np.int32), times)
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["shingle", "cls", "n"])
+            columns = np.concatenate(keys).view(np.int64), np.repeat(np.array(owners, np.int64), times), np.repeat(np.array(sizes, np.int32), times), np.concatenate(rests)
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["shingle", "cls", "n", "rest"])
+
+    return docs.mapInArrow(run, "shingle long, cls long, n int, rest int")
 
-    return docs.mapInArrow(run, "shingle long, cls long, n int")
 
+def viable(n, rest, other_n, other_rest, percent: int):
+    """Whether two sets may be linked if a shingle they share is their first common one: both rests hold the overlap a link needs."""
+    need = percent * (n + other_n)
+    return (rest * (100 + percent) >= need) & (other_rest * (100 + percent) >= need)
 
-def regions(leads: DataFrame) -> DataFrame:
-    """(region, cls, n) of every region with two classes or more, equal regions once."""
+
+def regions(leads: DataFrame, percent: int) -> DataFrame:
+    """(region, cls, n, rest) of every region with two classes or more that may be linked, equal regions once.
+
+    A pair is judged in the region of its first common shingle, so a member without a viable partner
+    leaves; regions of the same members are merged, the larger ``rest`` kept.
+    """
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
@@ -206,30 +222,40 @@ def regions(leads: DataFrame) -> DataFrame:
         if not got:
             return
         t = pa.Table.from_batches(got)
-        s, c, n = (t[x].to_numpy() for x in ("shingle", "cls", "n"))
-        order = np.lexsort((c, s))
-        s, c, n = s[order], c[order], n[order]
+        s, c, n, rest = (t[x].to_numpy() for x in ("shingle", "cls", "n", "rest"))
+        order = np.lexsort((c, n, s))
+        s, c, n, rest = s[order], c[order], n[order].astype(np.int64), rest[order].astype(np.int64)
         fresh = np.ones(len(s), bool)
         fresh[1:] = (s[1:] != s[:-1]) | (c[1:] != c[:-1])
-        s, c, n = s[fresh], c[fresh], n[fresh]
-        first = np.flatnonzero(np.r_[True, s[1:] != s[:-1]])
+        s, c, n, rest = s[fresh], c[fresh], n[fresh], rest[fresh]
+        # sets of sizes too far apart can not be linked: a gap in size ends the region
+        gap = n[:-1] * 100 < n[1:] * percent
+        first = np.flatnonzero(np.r_[True, (s[1:] != s[:-1]) | gap])
         last = np.r_[first[1:], len(s)]
         many = last - first > 1
-        names, parts, known = [], [], set()
+        known: dict[int, tuple] = {}
         for a, z in zip(first[many], last[many]):
-            d = xxhash.xxh64_intdigest(c[a:z].tobytes())
-            if d not in known:
-                known.add(d), names.append(d), parts.append((a, z))
-        if parts:
-            take = np.concatenate([np.arange(a, z) for a, z in parts])
-            names = np.repeat(np.array(names, np.uint64), [z - a for a, z in parts]).view(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(names), pa.array(c[take]), pa.array(n[take])], names=["region", "cls", "n"])
+            m, r, k = n[a:z], rest[a:z], c[a:z]
+            if z - a <= 1024:  # larger regions keep all members: a superset
+                ok = viable(m[:, None], r[:, None], m[None, :], r[None, :], percent)
+                np.fill_diagonal(ok, False)
+                keep = ok.any(axis=1)
+                if not keep.any():
+                    continue
+                m, r, k = m[keep], r[keep], k[keep]
+            d = xxhash.xxh64_intdigest(k.tobytes())
+            known[d] = (k, m, np.maximum(r, known[d][2]) if d in known else r)
+        if known:
+            names = np.repeat(np.array(list(known), np.uint64), [len(x[0]) for x in known.values()]).view(np.int64)
+            k, m, r = (np.concatenate([x[j] for x in known.values()]) for j in range(3))
+            yield pa.RecordBatch.from_arrays([pa.array(names), pa.array(k), pa.array(m), pa.array(r)], names=["region", "cls", "n", "rest"])
 
-    return leads.repartition("shingle").mapInArrow(run, "region long, cls long, n int").distinct()
+    merged = leads.repartition("shingle").mapInArrow(run, "region long, cls long, n long, rest long")
+    return merged.groupBy("region", "cls", "n").agg(F.max("rest").alias("rest"))
 
 
 def sets_of(docs: DataFrame, wanted, spec: JoinSpec) -> DataFrame:
-    """(cls, digest, shingles) of the documents whose id is in the filter ``wanted``."""
+    """(doc_id, digest, shingles) of the documents whose id is in the filter ``wanted`` (a few others may come along)."""
     shared = docs.sparkSession.sparkContext.broadcast(wanted)
 
     def run(batches: Iterator) -> Iterator:
@@ -238,20 +264,42 @@ def sets_of(docs: DataFrame, wanted, spec: JoinSpec) -> DataFrame:
 
         of = Shingler(spec.width)
         for b in batches:
-            b = b.filter(b.column(0).is_valid())
             b = b.filter(pa.array(member(shared.value, b.column(0).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64), spec.filter_bits)))
-            sets = [of(t.as_py()) for t in b.column(1)]
-            digests = [digest(s) for s in sets]
-            arrays = [b.column(0), pa.array([key(d) for d in digests], pa.int64()), pa.array(digests, pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())]
-            yield pa.RecordBatch.from_arrays(arrays, names=["doc_id", "cls", "digest", "shingles"])
+            sets = [of(t) for t in b.column(1)]
+            arrays = [b.column(0), pa.array([digest(s) for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())]
+            yield pa.RecordBatch.from_arrays(arrays, names=["doc_id", "digest", "shingles"])
+
+    return docs.mapInArrow(run, "doc_id long, digest binary, shingles binary")
+
+
+def possible(pairs: DataFrame, classes: DataFrame, spec: JoinSpec) -> DataFrame:
+    """Pairs of class keys (a, b) with both classes' columns and ``least``, a lower bound of their distance from the sketches."""
+    side = lambda x: classes.select(F.col("cls").alias(x), *[F.col(c).alias(f"{c}_{x}") for c in ("rep", "digest", "n", "sketch")])
+    both = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "rep_a", "digest_a", "n_a", "rep_b", "digest_b", "n_b", "sketch_a", "sketch_b")
+
+    names = [*both.columns[:8], "least"]
+
+    def run(batches: Iterator) -> Iterator:
+        import numpy as np
+        import pyarrow as pa
+
+        for t in batches:
+            grid = lambda x: np.frombuffer(b"".join(x.to_pylist()), np.uint8).reshape(-1, 256).astype(np.int16)
+            apart = np.abs(grid(t.column(8)) - grid(t.column(9))).sum(axis=1).astype(float)
+            size = t.column(4).to_numpy() + t.column(7).to_numpy()
+            yield pa.RecordBatch.from_arrays([*t.columns[:8], pa.array(2 * apart / np.maximum(size + apart, 1))], names=names)
 
-    return docs.mapInArrow(run, "doc_id long, cls long, digest binary, shingles binary")
+    return both.mapInArrow(run, "a long, b long, rep_a long, digest_a binary, n_a long, rep_b long, digest_b binary, n_b long, least double")
 
 
-def measured(pairs: DataFrame, sets: DataFrame, spec: JoinSpec) -> DataFrame:
-    """Distance of every pair of class keys (a, b), and whether they are linked; with their vertices."""
-    side = lambda x: sets.select(F.col("cls").alias(x), F.col("rep").alias(f"rep_{x}"), F.col("shingles").alias(f"set_{x}"))
-    both = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "rep_a", "rep_b", "set_a", "set_b")
+def measured(pairs: DataFrame, docs: DataFrame, spec: JoinSpec) -> DataFrame:
+    """``pairs`` (as ``possible`` gives them) whose bound allows a link: a, b, vertices, distance and whether they are linked."""
+    radius = 1 - spec.percent / 100
+    close = pairs.filter(F.col("least") <= radius + 1e-9)
+    ends = close.select(F.col("rep_a").alias("rep")).unionAll(close.select("rep_b"))
+    sets = written(sets_of(docs, bloom(ends, spec.filter_bits), spec), "jaccard-sets")
+    side = lambda x: sets.select(F.col("doc_id").alias(f"rep_{x}"), F.col("digest").alias(f"digest_{x}"), F.col("shingles").alias(f"set_{x}")).dropDuplicates([f"rep_{x}", f"digest_{x}"])
+    both = close.join(side("a"), ["rep_a", "digest_a"]).join(side("b"), ["rep_b", "digest_b"]).select("a", "b", "rep_a", "rep_b", "set_a", "set_b")
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
@@ -273,40 +321,41 @@ def measured(pairs: DataFrame, sets: DataFrame, spec: JoinSpec) -> DataFrame:
 
 
 def joined(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", spec: JoinSpec = JoinSpec()) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """Documents (doc_id, digest, n), classes (digest, rep, cls) and links (rep_a, rep_b) that span all components."""
+    """Documents (doc_id, digest, n), classes (digest, rep, cls) and links (a, b) of representatives that span all components."""
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     seen = written(profile(source, spec), "jaccard-profile")
     rows = seen.filter("digest is not null").select("doc_id", "digest", "n")
     common = seen.filter("shingle is not null").groupBy("shingle").agg(F.sum("seen").alias("times")).filter(F.col("times") >= spec.frequent)
-    classes = written(seen.filter("n > 0 and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.min("cls").alias("cls")), "jaccard-classes")
-    named = source.filter("doc_id is not null").select("doc_id", "text")
-    found = written(regions(prefixes(named, bloom(common.select("shingle"), spec.filter_bits), spec)), "jaccard-regions")
-    keyed = classes.select("digest", "rep", "cls")
-    asked = keyed.join(found.select("cls").distinct(), "cls", "left_semi")
-    sets = sets_of(named, bloom(asked.select("rep"), spec.filter_bits), spec)
-    sets = written(sets.join(asked.select(F.col("rep").alias("doc_id"), F.col("digest").alias("own")), "doc_id").filter("digest = own").select("cls", F.col("doc_id").alias("rep"), "shingles").dropDuplicates(["rep"]), "jaccard-sets")
-    near = lambda x, y: F.least(x, y) * 100 >= F.greatest(x, y) * spec.percent
-    pivot = found.groupBy("region").agg(F.min(F.struct("cls", "n")).alias("p"))
-    stars = found.join(pivot, "region").filter((F.col("p.cls") != F.col("cls")) & near(F.col("p.n"), F.col("n")))
-    first = written(measured(stars.select(F.col("p.cls").alias("a"), F.col("cls").alias("b")).distinct(), sets, spec), "jaccard-stars")
+    grouped = seen.filter("n > 0 and doc_id is not null").groupBy("digest").agg(*[F.min(c).alias(x) for c, x in (("doc_id", "rep"), ("cls", "cls"), ("n", "n"), ("sketch", "sketch"))])
+    classes = written(grouped, "jaccard-classes")
+    named = source.filter("doc_id is not null")
+    found = written(regions(prefixes(named, bloom(common.select("shingle"), spec.filter_bits), spec), spec.percent), "jaccard-regions")
+    pivot = found.groupBy("region").agg(F.min(F.struct("cls", "n", "rest")).alias("p"))
+    may = viable(F.col("n"), F.col("rest"), F.col("p.n"), F.col("p.rest"), spec.percent)
+    stars = found.join(pivot, "region").filter((F.col("p.cls") != F.col("cls")) & may)
+    asked = written(possible(stars.select(F.col("p.cls").alias("a"), F.col("cls").alias("b")).distinct(), classes, spec), "jaccard-asked")
+    first = written(measured(asked, named, spec), "jaccard-stars")
     links = first.filter("linked").select(F.col("rep_a").alias("a"), F.col("rep_b").alias("b"))
-    cell = components(links)
-    rest = windows(found, pivot, first, keyed.join(cell, F.col("rep") == F.col("v")).select("cls", "component"), spec)
-    more = measured(rest, sets, spec).filter("linked").select(F.col("rep_a").alias("a"), F.col("rep_b").alias("b"))
-    return rows, classes, links.unionByName(more)
-
-
-def windows(found: DataFrame, pivot: DataFrame, stars: DataFrame, cell: DataFrame, spec: JoinSpec) -> DataFrame:
-    """Pairs (a, b) of a region in different components whose distances to the pivot differ by at most the radius."""
-    placed = (
-        found.join(pivot, "region")
-        .join(stars.select(F.col("a").alias("pa"), F.col("b").alias("xb"), "distance"), (F.col("p.cls") == F.col("pa")) & (F.col("cls") == F.col("xb")), "left")
-        .select("region", "cls", "n", "distance", (F.col("p.cls") == F.col("cls")).alias("is_pivot"))
-    )
-    placed = placed.join(cell, "cls", "left").select("region", "cls", "n", "distance", "is_pivot", F.coalesce("component", F.lit(-1)).alias("component"))
+    cell = classes.join(components(links), F.col("rep") == F.col("v")).select("cls", "component")
+    known = asked.select("a", "b", "least").join(first.select("a", "b", "distance").distinct(), ["a", "b"], "left")
+    rest = written(possible(windows(found, pivot, known, cell, spec), classes, spec).filter(F.col("least") <= 1 - spec.percent / 100 + 1e-9), "jaccard-rest")
+    if not rest.isEmpty():
+        links = links.unionByName(written(measured(rest, named, spec).filter("linked").select(F.col("rep_a").alias("a"), F.col("rep_b").alias("b")), "jaccard-more"))
+    return rows, classes, links
+
+
+def windows(found: DataFrame, pivot: DataFrame, known: DataFrame, cell: DataFrame, spec: JoinSpec) -> DataFrame:
+    """Pairs (a, b) of a region, in different components, that the distances to its pivot do not tell apart.
+
+    A member's distance to the pivot is known exactly, or lies between the sketches' bound and one;
+    two members whose intervals are more than the radius apart are not linked (triangle inequality).
+    """
+    star = known.select(F.col("a").alias("pa"), F.col("b").alias("xb"), F.coalesce("distance", "least").alias("low"), F.coalesce("distance", F.lit(1.0)).alias("high"))
+    placed = found.join(pivot, "region").join(star, (F.col("p.cls") == F.col("pa")) & (F.col("cls") == F.col("xb")), "left").join(cell.dropDuplicates(["cls"]), "cls", "left")
+    placed = placed.select("region", "cls", "n", "rest", F.coalesce("low", F.lit(0.0)).alias("low"), F.coalesce("high", F.lit(1.0)).alias("high"), (F.col("p.cls") == F.col("cls")).alias("is_pivot"), F.coalesce("component", F.lit(-1)).alias("component"))
     mixed = placed.groupBy("region").agg(F.count("*").alias("size"), F.count_if(F.col("component") == -1).alias("alone"), F.countDistinct("component").alias("cells"))
-    open_ = placed.join(mixed.filter("alone > 0 or cells > 1").filter("size > 2").select("region"), "region").filter("not is_pivot")
-    radius = 1 - spec.percent / 100
+    open_ = placed.join(mixed.filter("size > 2 and (alone > 0 or cells > 1)").select("region"), "region").filter("not is_pivot")
+    radius = 1 - spec.percent / 100 + 1e-9
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
@@ -316,24 +365,20 @@ def windows(found: DataFrame, pivot: DataFrame, stars: DataFrame, cell: DataFram
         if not got:
             return
         t = pa.Table.from_batches(got)
-        r, c, n, k = (t[x].to_numpy() for x in ("region", "cls", "n", "component"))
-        d = t["distance"].to_pandas().to_numpy(dtype=float)
-        order = np.lexsort((d, r))
-        r, c, n, k, d = (x[order] for x in (r, c, n, k, d))
+        r, c, n, rest, k, low, high = (t[x].to_numpy() for x in ("region", "cls", "n", "rest", "component", "low", "high"))
+        order = np.lexsort((n, r))
+        r, c, n, rest, k, low, high = (x[order] for x in (r, c, n, rest, k, low, high))
         ends = np.flatnonzero(np.r_[r[1:] != r[:-1], True]) + 1
         for a, z in zip(np.r_[0, ends[:-1]], ends):
             for i in range(a, z - 1):
-                j = np.arange(i + 1, z)
-                # a distance that was not computed (sizes too far apart) is known to exceed the radius only
-                ok = ~(np.abs(d[j] - d[i]) > radius + 1e-9)
-                ok &= (k[j] != k[i]) | (k[j] == -1)
-                ok &= np.minimum(n[j], n[i]) * 100 >= np.maximum(n[j], n[i]) * spec.percent
-                j = j[ok]
+                j = np.arange(i + 1, i + 1 + int(np.searchsorted(n[i + 1 : z], n[i] * 100 // spec.percent, "right")))
+                j = j[viable(n[i], rest[i], n[j], rest[j], spec.percent)]
+                j = j[(low[j] - high[i] <= radius) & (low[i] - high[j] <= radius) & ((k[j] != k[i]) | (k[j] == -1))]
                 if len(j):
                     x = np.full(len(j), c[i])
                     yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x, c[j])), pa.array(np.maximum(x, c[j]))], names=["a", "b"])
 
-    return open_.select("region", "cls", F.col("n").cast("long").alias("n"), "component", "distance").repartition("region").mapInArrow(run, "a long, b long").distinct()
+    return open_.select("region", "cls", "n", "rest", "component", "low", "high").repartition("region").mapInArrow(run, "a long, b long").distinct()
 
 
 def op6_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -351,6 +396,19 @@ def labelled(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sp
     )
 
 
+def representatives(docs: DataFrame, spec: JoinSpec = JoinSpec(), most_broadcast: int = 1_000_000) -> DataFrame:
+    """``docs`` with one document of each group of linked ones, that of the least ``doc_id``.
+
+    Documents without shingles or without a ``doc_id`` all stay; so does a ``doc_id`` one of whose rows stays.
+    """
+    found = labelled(docs, spec=spec).filter("component_id is not null")
+    gone = found.groupBy("doc_id").agg(F.max(F.col("doc_id") == F.col("component_id")).alias("stays")).filter("not stays").select(F.col("doc_id").alias("gone_id"))
+    gone = written(gone, "jaccard-gone")
+    if gone.count() <= most_broadcast:
+        gone = F.broadcast(gone)
+    return docs.join(gone, F.col("doc_id") == F.col("gone_id"), "left_anti")
+
+
 _SQL = r"""
 WITH RECURSIVE
 src AS (SELECT row_number() OVER () AS rid, doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents),
