@@ -23,7 +23,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WHITE, let, table, written
+from .common import WHITE, let, table, without, written
 
 # Cut points of each feature; the bin is the number of points exceeded.
 FEATURES: dict[str, tuple[float, ...]] = {
@@ -47,7 +47,7 @@ class BayesSpec:
 
 
 def binned(docs: DataFrame, host: Column, path: Column, text_col: str = "text") -> DataFrame:
-    """``docs`` with ``host``, ``path`` and ``bins``, an array with the bin of every feature."""
+    """(doc_id, host_key, path_key, bins) of every row of ``docs``; ``bins`` has the bin of every feature."""
     text = F.coalesce(F.col(text_col), F.lit(""))
 
     def count(spaced: Column) -> Column:
@@ -74,7 +74,7 @@ def binned(docs: DataFrame, host: Column, path: Column, text_col: str = "text")
         }
         return F.array(*[sum((value[f] > p).cast("int") for p in points) for f, points in FEATURES.items()])
 
-    return docs.select("*", host.alias("host_key"), path.alias("path_key"), let(let(F.translate(text, WHITE, " " * len(WHITE)), count), cut).alias("bins"))
+    return docs.select("doc_id", host.alias("host_key"), path.alias("path_key"), let(let(F.translate(text, WHITE, " " * len(WHITE)), count), cut).alias("bins"))
 
 
 def known_quality(labels: DataFrame) -> DataFrame:
@@ -131,7 +131,7 @@ def sites(own: DataFrame, spec: BayesSpec) -> DataFrame:
 
 def decided(docs: DataFrame, labels: DataFrame, host: Column, path: Column, spec: BayesSpec = BayesSpec()) -> DataFrame:
     """(doc_id, host_key, path_key, evidence, host_posterior, path_posterior, p_good, kept) of every row; texts are read once."""
-    rows = written(binned(docs, host, path).select("doc_id", "host_key", "path_key", "bins"), "bayes-bins")
+    rows = written(binned(docs, host, path), "bayes-bins")
     marked = written(rows.join(known_quality(labels), F.col("doc_id") == F.col("label_id"), "left").select("host_key", "path_key", "bins", "good"), "bayes-marked")
     odds, ratios = evidence_table(marked, spec)
     p = F.when(F.col("good"), F.lit(1.0)).when(~F.col("good"), F.lit(0.0)).otherwise(logistic(evidence(ratios) + odds))
@@ -147,10 +147,8 @@ def decided(docs: DataFrame, labels: DataFrame, host: Column, path: Column, spec
 def accepted(docs: DataFrame, labels: DataFrame, host: Column, path: Column, spec: BayesSpec = BayesSpec()) -> DataFrame:
     """``docs`` without the documents that are rejected; a ``doc_id`` one of whose rows is kept stays, null ones all stay."""
     verdicts = decided(docs, labels, host, path, spec).filter("doc_id is not null")
-    gone = written(verdicts.groupBy("doc_id").agg(F.max("kept").alias("stays")).filter("not stays").select(F.col("doc_id").alias("gone_id")), "bayes-gone")
-    if gone.count() <= 5 * spec.most_broadcast:
-        gone = F.broadcast(gone)
-    return docs.join(gone, F.col("doc_id") == F.col("gone_id"), "left_anti")
+    gone = verdicts.groupBy("doc_id").agg(F.max("kept").alias("stays")).filter("not stays").select("doc_id")
+    return without(docs, gone, "doc_id", 5 * spec.most_broadcast)
 
 
 def document_site() -> tuple[Column, Column]:

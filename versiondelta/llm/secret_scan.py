@@ -94,7 +94,7 @@ def labelled_samples(docs: DataFrame, labels: DataFrame, spec: ModelSpec = Model
         F.lit(True).alias("is_random"),
     )
     good = labels.filter("quality >= 1 and doc_id is not null").select(F.col("doc_id").alias("good_id")).distinct().orderBy(F.xxhash64("good_id"), "good_id").limit(spec.documents)
-    words = docs.join(F.broadcast(good), F.col("doc_id") == F.col("good_id"), "left_semi").select(F.explode(words_of(F.col("text"))).alias("word"))
+    words = docs.select("doc_id", "text").join(F.broadcast(good), F.col("doc_id") == F.col("good_id"), "left_semi").select(F.explode(words_of(F.col("text"))).alias("word"))
     plain = words.select(F.explode(F.array("word", F.upper("word"), F.initcap("word"))).alias("token")).filter(F.col("token").rlike("^[A-Za-z0-9+/_=-]+$") & ~F.col("token").rlike("[0-9]{3}|[0-9a-f]{24}"))
     return made.unionByName(plain.select("token", F.lit(False).alias("is_random")))
 
