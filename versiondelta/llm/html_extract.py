@@ -53,14 +53,16 @@ class Lines(HTMLParser):
         self.number = 0
         self.lines: list[tuple[str, int, tuple[int, ...], bool]] = []
         self.parts: list[str] = []
+        self.dropped: list[str] = []  # text of boilerplate elements within or around the block
         self.tags = 0
         self.sections: dict[int, str] = {}
 
     def flush(self) -> None:
-        text = " ".join("".join(self.parts).split())
-        if text:
-            self.lines.append((text, self.tags, tuple(n for _, n, _ in self.open), bool(self.open) and self.open[-1][2]))
-        self.parts, self.tags = [], 0
+        path = tuple(n for _, n, _ in self.open)
+        for parts, bad in ((self.parts, False), (self.dropped, True)):
+            if text := " ".join("".join(parts).split()):
+                self.lines.append((text, self.tags, path, bad))
+        self.parts, self.dropped, self.tags = [], [], 0
 
     def pop(self, upto: int) -> None:
         del self.open[upto:]
@@ -121,7 +123,7 @@ class Lines(HTMLParser):
                 return
 
     def handle_data(self, data: str) -> None:
-        self.parts.append(data)
+        (self.dropped if self.open and self.open[-1][2] else self.parts).append(data)
 
 
 def smoothed(ratios: list[float], sigma: float = 1.0) -> list[float]:
