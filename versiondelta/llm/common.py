@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..storage import shared_dir, written
+
+__all__ = ["PIECE_MODEL", "WHITE", "free_name", "let", "once_per_worker", "pieces_of", "release_worker_memory", "running", "shared_dir", "table", "without", "words_of", "written"]
+
 #: The six ASCII white-space characters that end a word: \x20 and \x09 to \x0D.
 WHITE = " \t\n\x0b\f\r"
 
@@ -17,21 +19,21 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``, else (tests) one of our own."""
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not found:
-        found = "file://" + tempfile.mkdtemp(prefix="versiondelta-")
-        spark.conf.set("spark.checkpoint.dir", found)
-    return found.rstrip("/")
+def free_name(df: DataFrame, wish: str) -> str:
+    """``wish``, lengthened until no column of ``df`` has that name."""
+    taken = {c.lower() for c in df.columns}
+    while wish.lower() in taken:
+        wish += "_"
+    return wish
 
 
-def written(df: DataFrame, label: str) -> DataFrame:
-    """``df`` as a table written once in the shared folder: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+def without(docs: DataFrame, gone: DataFrame, key: str, most_broadcast: int) -> DataFrame:
+    """``docs`` without the rows whose ``key`` is in the one column of ``gone``; null keys stay. Broadcast behind a count."""
+    name = free_name(docs, "gone")
+    gone = written(gone.toDF(name), "gone")
+    if gone.count() <= most_broadcast:
+        gone = F.broadcast(gone)
+    return docs.join(gone, F.col(key) == F.col(name), "left_anti")
 
 
 def let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -76,6 +78,14 @@ def once_per_worker(key: tuple, make: Callable):
     return held[key]
 
 
+def release_worker_memory() -> None:
+    """Drops what earlier tasks of another operator keep in this Python worker; called by tasks that need the room."""
+    import sys
+
+    if (held := sys.modules.get("_versiondelta_worker_cache")) is not None:
+        held.__dict__.get("held", {}).clear()
+
+
 def pieces_of(path: str) -> list[tuple[str, float, str]]:
     """(piece, score, kind) by identifier, of a sentencepiece model file; kinds: normal, byte, control, unknown, unused."""
     import sentencepiece

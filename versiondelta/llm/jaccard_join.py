@@ -29,9 +29,8 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
-from .common import table, written
+from .common import release_worker_memory, table, without, written
 from .components import components
 
 
@@ -134,7 +133,7 @@ PROFILE = "doc_id long, digest binary, cls long, n long, sketch binary, shingle
 def profile(docs: DataFrame, spec: JoinSpec) -> DataFrame:
     """A row per document (digest and set size), and rows of shingles seen repeatedly by one task.
 
-    Repeats are counted over stretches of at most four million shingles of distinct documents, so
+    Repeats are counted over stretches of at most two million shingles of distinct documents, so
     the memory of a task is bounded; what is counted only orders shingles, it never decides a link.
     """
 
@@ -142,6 +141,7 @@ def profile(docs: DataFrame, spec: JoinSpec) -> DataFrame:
         import numpy as np
         import pyarrow as pa
 
+        release_worker_memory()
         of, schema = Shingler(spec.width), pa.schema([("doc_id", pa.int64()), ("digest", pa.binary()), ("cls", pa.int64()), ("n", pa.int64()), ("sketch", pa.binary()), ("shingle", pa.int64()), ("seen", pa.int64())])
         held, size, known = [], 0, set()
 
@@ -160,7 +160,7 @@ def profile(docs: DataFrame, spec: JoinSpec) -> DataFrame:
                 if len(s) and d not in known:
                     known.add(d), held.append(s)
                     size += len(s)
-                    if size >= 4_000_000:
+                    if size >= 2_000_000:
                         yield repeated()
                         held, size, known = [], 0, set()
             none = pa.nulls(len(ids), pa.int64())
@@ -179,8 +179,9 @@ def prefixes(docs: DataFrame, frequent, spec: JoinSpec) -> DataFrame:
         import numpy as np
         import pyarrow as pa
 
+        release_worker_memory()
         of, known = Shingler(spec.width), set()
-        for b in batches:
+        for b in (whole.slice(at, 2000) for whole in batches for at in range(0, whole.num_rows, 2000)):
             keys, owners, sizes, rests = [np.empty(0, np.uint64)], [0], [0], [np.empty(0, np.int32)]
             for t in b.column(1):
                 s = of(t)
@@ -263,7 +264,7 @@ def sets_of(docs: DataFrame, wanted, spec: JoinSpec) -> DataFrame:
         import pyarrow as pa
 
         of = Shingler(spec.width)
-        for b in batches:
+        for b in (whole.slice(at, 2000) for whole in batches for at in range(0, whole.num_rows, 2000)):
             b = b.filter(pa.array(member(shared.value, b.column(0).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64), spec.filter_bits)))
             sets = [of(t) for t in b.column(1)]
             arrays = [b.column(0), pa.array([digest(s) for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())]
@@ -402,11 +403,8 @@ def representatives(docs: DataFrame, spec: JoinSpec = JoinSpec(), most_broadcast
     Documents without shingles or without a ``doc_id`` all stay; so does a ``doc_id`` one of whose rows stays.
     """
     found = labelled(docs, spec=spec).filter("component_id is not null")
-    gone = found.groupBy("doc_id").agg(F.max(F.col("doc_id") == F.col("component_id")).alias("stays")).filter("not stays").select(F.col("doc_id").alias("gone_id"))
-    gone = written(gone, "jaccard-gone")
-    if gone.count() <= most_broadcast:
-        gone = F.broadcast(gone)
-    return docs.join(gone, F.col("doc_id") == F.col("gone_id"), "left_anti")
+    gone = found.groupBy("doc_id").agg(F.max(F.col("doc_id") == F.col("component_id")).alias("stays")).filter("not stays").select("doc_id")
+    return without(docs, gone, "doc_id", most_broadcast)
 
 
 _SQL = r"""

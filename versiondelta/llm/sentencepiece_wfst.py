@@ -33,7 +33,7 @@ MARK = "▁"
 
 
 class Transducer:
-    def __init__(self, pieces: list[tuple[str, float, str]], probabilities: bool = False, most_cached: int = 250_000, most_pairs: int = 1_000_000) -> None:
+    def __init__(self, pieces: list[tuple[str, float, str]], probabilities: bool = False, most_cached: int = 150_000, most_pairs: int = 600_000) -> None:
         self.pieces = [p for p, _, _ in pieces]
         self.rank = {p: (score, i) for i, (p, score, kind) in enumerate(pieces) if kind in ("normal", "unused")}
         self.ids = {p: i for p, (_, i) in self.rank.items()}
