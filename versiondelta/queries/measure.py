@@ -4,11 +4,11 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from .. import classify, laws, metrics, sources, sweep, testbed, xref
+from .. import classify, laws, metrics, sweep, testbed, xref
 from ..spec import RunSpec
 from ..storage import written
-from .base import BY_NAME, STRUCTURE, all_small, classes, measures, part_names, prefix, query, resolved, token_ppm
-from .methods import DIFF, NAMES, P, PAIRS, POST, XDIFF, xr
+from .base import all_small, classes, measures, part_names, prefix, query, resolved, token_ppm
+from .methods import DIFF, NAMES, POST, XDIFF, xr
 
 LOOSE_DIFF = NAMES + resolved(300_000) + classes()
 

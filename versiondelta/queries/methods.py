@@ -398,10 +398,6 @@ def m27c(spark, sf):
     return assign.one_to_one(assign.top_k(t.by_name(*classify.residuals(t.old, t.new)).filter("score_ppm >= 300000"), 3).drop("rank"), "many")
 
 
-def _prf(rows, cov):
-    return rows
-
-
 @query(
     "m29_compare_xref",
     f"WITH f AS ({DIFF} {measures('change')}), n AS ({xr(5000)}{POST}{XDIFF} {measures('change', 'xchanges')}) SELECT change, f.precision AS off_precision, f.recall AS off_recall, f.f1 AS off_f1, n.precision AS on_precision, n.recall AS on_recall, n.f1 AS on_f1, round(n.f1 - f.f1, 6) AS gain FROM f FULL JOIN n USING (change)",

@@ -11,9 +11,9 @@ from pyspark.sql import functions as F
 
 from .. import closure, lineage, sources, textnorm
 from ..sources import load
-from ..storage import shared_dir, written
+from ..storage import shared_dir
 from .base import TOKENS, _draw, all_small, part_names, prefix, query
-from .methods import ALL, DIFF, P
+from .methods import ALL, P
 from .workload import ACTIVE, active
 
 

@@ -4,11 +4,11 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from .. import assign, baselines, candidates, classify, metrics, similarity, sources, testbed, textnorm, xref
+from .. import baselines, candidates, classify, metrics, similarity, sources, textnorm, xref
 from ..spec import RunSpec
 from ..storage import written
-from .base import STRUCTURE, TOKENS, _draw, classes, measures, part_names, prefix, query, resolved, token_ppm
-from .methods import DIFF, NAMES, P, PAIRS, POST, UP, _all_pairs, xr
+from .base import STRUCTURE, TOKENS, _draw, measures, part_names, query, token_ppm
+from .methods import DIFF, P, PAIRS, POST, _all_pairs, xr
 
 CROSS = P + " ab AS (SELECT o.e AS e1, o.name AS a, n.e AS e2, n.name AS b FROM olde o CROSS JOIN newe n)"
 

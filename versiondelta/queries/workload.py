@@ -5,13 +5,13 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from .. import assign, candidates, classify, lineage, metrics, similarity, sources, sweep, testbed, textnorm, xref
+from .. import candidates, classify, lineage, metrics, similarity, sources, sweep, testbed, textnorm, xref
 from ..spec import RunSpec
 from ..storage import written
-from .base import BY_NAME, STRUCTURE, TOKENS, Track, all_small, classes, measures, part_names, prefix, query, resolved, token_ppm, _draw
+from .base import STRUCTURE, all_small, classes, measures, part_names, prefix, query, resolved, _draw
 from .measure import q06
-from .methods import ALL, DIFF, NAMES, P, POST, XDIFF, document_links, xr
-from .scoring import QUADS, event_log, vectors
+from .methods import ALL, DIFF, NAMES, POST, XDIFF, document_links, xr
+from .scoring import vectors
 
 SMALL = ALL + STRUCTURE + resolved() + classes()
 

@@ -3,14 +3,11 @@
 from __future__ import annotations
 
 import functools
-import operator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from . import textnorm
-
 _L, _I, _D, _S, _T = T.LongType(), T.IntegerType(), T.DoubleType(), T.StringType(), T.TimestampNTZType()
 SCHEMAS: dict[str, list[tuple[str, T.DataType]]] = {
     "region": [("r_regionkey", _I), ("r_name", _S)],
@@ -156,10 +153,3 @@ def save_bucketed(df: DataFrame, name: str, column: str, buckets: int) -> DataFr
     """A table shuffled once on ``column``: later joins on it need no exchange."""
     df.write.mode("overwrite").format("parquet").bucketBy(buckets, column).sortBy(column).saveAsTable(name)
     return df.sparkSession.table(name)
-
-
-def all_of(conditions):
-    return functools.reduce(operator.and_, conditions)
-
-
-__all__ = [n for n in dir() if not n.startswith("_")] + ["textnorm"]
