@@ -6,7 +6,7 @@ from tests.conftest import duck, rows_of
 from versiondelta import registry
 
 Q, S = registry.queries(), registry.oracle_sql()
-#: Statistical or streaming results that only have to be there.
+#: Unions of many whole runs: several times the time of any other; left to the driver, which compares them at sf0.01.
 HEAVY = {"w06_xref_gain", "w04_submeasures", "w20_mark_audit", "w07_sweep"}
 
 
