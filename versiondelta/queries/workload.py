@@ -50,22 +50,33 @@ class Medium:
         self.gold, self.facts = testbed.gold(self.labels), sources.medium_facts(spark, sf)
         self.old, self.new = testbed.versions(self.labels)
 
-    def scorer(self, old, new):
-        """Facts shared with rare-value candidates: a value held by at most 50 residual entities of each side proposes pairs."""
+    def scorer(self, old, new, spec: RunSpec = RunSpec()):
+        """Every pair that reaches the threshold by shared facts, however frequent its values are.
+
+        Such a pair shares ``ceil(s n)`` facts of the larger side, so the sets meet in a subset of facts of that
+        size; an entity has five facts at most, so its subsets are few. Of new entities with the same facts only the
+        first ``k`` can be among the best ``k`` of any old one, so equal entities make no square. Pairs without a
+        common fact score 0 and are not proposed.
+        """
         a = self.facts.join(old.select("onto", "e"), ["onto", "e"], "left_semi")
         names = self.labels.select("onto", "e", F.coalesce("e_new", "e").alias("now"))
         b = self.facts.join(names, ["onto", "e"]).select("onto", F.col("now").alias("e"), "p", "o").join(new.select("onto", "e"), ["onto", "e"], "left_semi")
-        rare = lambda d: d.groupBy("onto", "p", "o").agg(F.count("*").alias("n")).filter("n <= 50").drop("n")
-        keys = rare(a).join(rare(b), ["onto", "p", "o"])
-        on = ["onto", "p", "o"]
-        cand = a.join(keys, on).withColumnRenamed("e", "e1").join(b.withColumnRenamed("e", "e2"), on).select("onto", "e1", "e2").distinct()
-        common = cand.join(a.withColumnRenamed("e", "e1"), ["onto", "e1"]).join(b.withColumnRenamed("e", "e2"), ["onto", "e2", "p", "o"]).groupBy("onto", "e1", "e2").agg(F.count("*").alias("k"))
-        size = lambda d, e, n: d.groupBy(F.col("e").alias(e)).agg(F.count("*").alias(n))
-        sized = common.join(size(a, "e1", "n1"), "e1").join(size(b, "e2", "n2"), "e2")
-        return sized.select("onto", "e1", "e2", F.least(similarity.ratio_ppm(F.col("k"), F.col("n1") + F.col("n2") - F.col("k")), F.lit(999_999)).cast("long").alias("score_ppm"))
+        described = lambda d, e, t: d.groupBy("onto", F.col("e").alias(e)).agg(F.array_sort(F.collect_list(F.struct("p", "o"))).alias(t))
+        x, y = described(a, "e1", "t1"), described(b, "e2", "t2")
+        first = y.withColumn("r", F.row_number().over(Window.partitionBy("onto", "t2").orderBy("e2"))).filter(F.col("r") <= spec.k).drop("r")
+
+        def keyed(d, t):
+            least = F.greatest(F.lit(1), F.expr(f"(size({t}) * {spec.threshold_ppm} + 999999) div 1000000"))
+            masks = F.filter(F.sequence(F.lit(1), F.expr(f"shiftleft(1, size({t})) - 1")), lambda m: F.bit_count(m) >= least)
+            subsets = F.transform(masks, lambda m: F.filter(F.col(t), lambda f, i: F.getbit(m, i) == 1))
+            return d.select("onto", t).distinct().withColumn("key", F.explode(subsets))
+
+        near = keyed(x, "t1").join(keyed(first, "t2"), ["onto", "key"]).select("onto", "t1", "t2").distinct()
+        scored = near.withColumn("score_ppm", F.least(similarity.jaccard(F.col("t1"), F.col("t2")), F.lit(999_999)).cast("long")).filter(F.col("score_ppm") >= spec.threshold_ppm)
+        return x.join(scored, ["onto", "t1"]).join(first, ["onto", "t2"]).select("onto", "e1", "e2", "score_ppm")
 
     def diff(self, spec: RunSpec = RunSpec()):
-        return classify.version_diff(self.old, self.new, self.scorer, spec)
+        return classify.version_diff(self.old, self.new, lambda a, b: self.scorer(a, b, spec), spec)
 
 
 @query("w02_medium_track", MED + resolved() + classes() + " SELECT * FROM changes")
