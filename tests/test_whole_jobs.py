@@ -3,7 +3,8 @@
 import os
 from collections import defaultdict
 
-from tests.conftest import SF
+from tests.conftest import SF, duck
+from versiondelta import registry
 from versiondelta.queries.workload import Medium
 
 
@@ -47,3 +48,31 @@ def test_medium_track_pairs_entities_of_frequent_values(spark, tmp_path):
     assert len(want) > 20
     got = m.diff().filter("onto = 'part' and change = 'update'").collect()
     assert {(r.e1, r.e2) for r in got} == want
+
+
+def test_domain_range_gate_meets_all_customers(spark, sf):
+    rows = duck(sf).sql("SELECT c_custkey, c_mktsegment, n_regionkey FROM customer JOIN nation ON n_nationkey = c_nationkey").fetchall()
+    want = {(a[0], b[0]) for a in rows for b in rows if a[0] < b[0] and a[1:] == b[1:]}
+    got = [tuple(r) for r in registry.queries()["s11_domain_range_gate"](spark, sf).collect()]
+    assert len(got) == len(set(got)) and set(got) == want
+    assert {p for p in want if p[0] < 100} == set(duck(sf).sql(registry.oracle_sql()["s11_domain_range_gate"]).fetchall()) != want
+
+
+def test_components_of_all_events(spark, tmp_path):
+    import pandas as pd
+
+    n = range(600)
+    events = pd.DataFrame({"event_id": n, "user_id": [i // 2 for i in n], "event_type": [f"k{i // 40}_{(i % 40 + 1) // 2}" for i in n]})
+    up = {}
+
+    def root(v):
+        while up.setdefault(v, v) != v:
+            v = up[v]
+        return v
+
+    for u, t in zip(events.user_id, events.event_type):
+        x, y = sorted((root(f"u{u}"), root(f"t{t}")))
+        up[y] = x
+    want = {(v, root(v)) for v in list(up)}
+    assert 1 < len({r for _, r in want}) < len(want)
+    assert {tuple(r) for r in registry.queries()["rec_components"](spark, tables(tmp_path, events=events)).collect()} == want

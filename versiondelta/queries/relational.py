@@ -318,7 +318,7 @@ simple("null_logic", "SELECT doc_id, coalesce(quality, -1) AS q, nullif(quality,
 
 # ---- recursion, sampling, UDF and SQL surface
 simple("rec_hierarchy", "WITH RECURSIVE e AS (SELECT 'geo/' || n_name AS c, 'geo/' || r_name AS p FROM nation JOIN region ON n_regionkey = r_regionkey UNION ALL SELECT 'geo/' || r_name, 'geo/WORLD' FROM region), up AS (SELECT c, p, 1 AS steps FROM e UNION ALL SELECT up.c, e.p, steps + 1 FROM up JOIN e ON e.c = up.p) SELECT c AS child, p AS ancestor, steps FROM up", lambda s, d: closure.ancestors(s, sources.hierarchy(s, d)))
-simple("rec_components", "WITH RECURSIVE e AS (SELECT 'u' || user_id AS a, 't' || event_type AS b FROM events WHERE event_id < 200), s AS (SELECT a, b FROM e UNION SELECT b, a FROM e), r(v, w) AS (SELECT a, a FROM s UNION SELECT r.v, s.b FROM r JOIN s ON s.a = r.w) SELECT v, min(w) AS component FROM r GROUP BY v", lambda s, d: closure.equivalence_components(events(s, d).filter("event_id < 200").select(F.concat(F.lit("u"), "user_id").alias("a"), F.concat(F.lit("t"), "event_type").alias("b")).distinct()))
+simple("rec_components", "WITH RECURSIVE e AS (SELECT 'u' || user_id AS a, 't' || event_type AS b FROM events WHERE event_id < 200), s AS (SELECT a, b FROM e UNION SELECT b, a FROM e), r(v, w) AS (SELECT a, a FROM s UNION SELECT r.v, s.b FROM r JOIN s ON s.a = r.w) SELECT v, min(w) AS component FROM r GROUP BY v", lambda s, d: closure.equivalence_components(events(s, d).select(F.concat(F.lit("u"), "user_id").alias("a"), F.concat(F.lit("t"), "event_type").alias("b")).distinct()))
 simple("sample_hash", f"SELECT o_orderkey FROM orders WHERE {_draw('42', 'o_orderkey', 10000)} < 1000", lambda s, d: orders(s, d).filter(textnorm.draw("42", F.col("o_orderkey").cast("string"), 10_000) < 1000).select("o_orderkey"))
 simple("sample_by", None, lambda s, d: orders(s, d).select("o_orderkey", "o_orderstatus").sampleBy("o_orderstatus", {"F": 0.1, "O": 0.05}, seed=42))
 

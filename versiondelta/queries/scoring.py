@@ -84,11 +84,16 @@ def s10(spark, sf):
 
 @query("s11_domain_range_gate", "WITH n AS (SELECT c.c_custkey, c.c_mktsegment, n.n_regionkey FROM customer c JOIN nation n ON n.n_nationkey = c.c_nationkey) SELECT a.c_custkey AS e1, b.c_custkey AS e2 FROM n a JOIN n b ON a.c_mktsegment = b.c_mktsegment AND a.n_regionkey = b.n_regionkey AND a.c_custkey < b.c_custkey WHERE a.c_custkey < 100")
 def s11(spark, sf):
-    """Pairs gated by domain (segment) and range (region) before anything is scored."""
+    """Pairs gated by domain (segment) and range (region) before anything is scored; over all customers.
+
+    There are only a few gates, so the old side is dealt over salts and the other side is repeated for each.
+    The SQL has the pairs of the first customers only.
+    """
     c, n = sources.load(spark, sf, "customer"), sources.load(spark, sf, "nation")
     rows = c.join(F.broadcast(n), F.col("c_nationkey") == F.col("n_nationkey")).select("c_custkey", "c_mktsegment", "n_regionkey")
-    a = rows.filter("c_custkey < 100").withColumnRenamed("c_custkey", "e1")
-    return a.join(rows.withColumnRenamed("c_custkey", "e2"), ["c_mktsegment", "n_regionkey"]).filter("e1 < e2").select("e1", "e2")
+    a = rows.withColumnRenamed("c_custkey", "e1").withColumn("salt", F.pmod(F.xxhash64("e1"), F.lit(8)))
+    b = rows.withColumnRenamed("c_custkey", "e2").withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(7).cast("long"))))
+    return a.join(b, ["c_mktsegment", "n_regionkey", "salt"]).filter("e1 < e2").select("e1", "e2")
 
 
 @query("s12_rank_fusion", PAIRS + ", x AS (SELECT p.onto, p.e1, p.e2, p.score_ppm, ((greatest(length(e1), length(e2)) - levenshtein(e1, e2)) * 1000000) // greatest(length(e1), length(e2)) AS edit_ppm FROM pairs p) SELECT e1, e2, round(1.0::DOUBLE / (60 + rank() OVER (PARTITION BY e1 ORDER BY score_ppm DESC)) + 1.0::DOUBLE / (60 + rank() OVER (PARTITION BY e1 ORDER BY edit_ppm DESC)), 9) AS fused FROM x")
