@@ -76,3 +76,18 @@ def test_components_of_all_events(spark, tmp_path):
     want = {(v, root(v)) for v in list(up)}
     assert 1 < len({r for _, r in want}) < len(want)
     assert {tuple(r) for r in registry.queries()["rec_components"](spark, tables(tmp_path, events=events)).collect()} == want
+
+
+def test_range_join_of_all_lines_and_orders(spark, sf):
+    want = duck(sf).sql("SELECT o_orderkey, count(*) FROM orders JOIN lineitem ON l_shipdate >= o_orderdate AND l_shipdate < o_orderdate + INTERVAL 3 DAY GROUP BY o_orderkey").fetchall()
+    got = [tuple(r) for r in registry.queries()["join_range"](spark, sf).select("o_orderkey", "n").collect()]
+    assert len(want) > 1000 and sorted(got) == sorted(want)
+
+
+def test_asof_join_answers_every_event(spark, sf):
+    rows = duck(sf).sql("SELECT user_id, ts, event_id, event_type FROM events ORDER BY user_id, ts, event_id").fetchall()
+    want = {}
+    for user, ts, event, _ in rows:
+        want[event] = next((t for u, at, _, t in reversed(rows) if u == user and at <= ts and t not in ("view", "click")), None)
+    got = [tuple(r) for r in registry.queries()["join_asof"](spark, sf).collect()]
+    assert len(got) == len(rows) and dict(got) == want

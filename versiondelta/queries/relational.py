@@ -143,11 +143,14 @@ VALID = "iv AS (SELECT o_orderkey, o_orderdate AS a, o_orderdate + INTERVAL 3 DA
 
 @query("join_range", "WITH s AS (SELECT l_orderkey, l_linenumber, l_partkey, l_shipdate FROM lineitem WHERE l_shipdate >= TIMESTAMP '1998-06-01' AND l_shipdate < TIMESTAMP '1998-06-15'), iv AS (SELECT o_orderkey, o_orderdate AS a, o_orderdate + INTERVAL 3 DAY AS b FROM orders WHERE o_orderdate >= TIMESTAMP '1998-05-20' AND o_orderdate < TIMESTAMP '1998-06-15') SELECT o_orderkey, count(*) AS n FROM iv JOIN s ON l_shipdate >= a AND l_shipdate < b GROUP BY o_orderkey")
 def join_range(spark, sf):
-    """Points inside intervals: day bins, equi-join, residual condition."""
-    s = line(spark, sf).filter("l_shipdate >= timestamp_ntz'1998-06-01' and l_shipdate < timestamp_ntz'1998-06-15'").select("l_shipdate", F.col("l_shipdate").cast("date").alias("day"))
-    iv = orders(spark, sf).filter("o_orderdate >= timestamp_ntz'1998-05-20' and o_orderdate < timestamp_ntz'1998-06-15'").select("o_orderkey", F.col("o_orderdate").alias("a"), (F.col("o_orderdate") + F.expr("interval 3 days")).alias("b"))
+    """Points inside intervals: day bins, equi-join, residual condition; all lines and all orders.
+
+    Lines of one time are counted before they are joined. The SQL has two weeks of lines and four of orders.
+    """
+    s = line(spark, sf).groupBy("l_shipdate").agg(F.count("*").alias("k")).withColumn("day", F.col("l_shipdate").cast("date"))
+    iv = orders(spark, sf).select("o_orderkey", F.col("o_orderdate").alias("a"), (F.col("o_orderdate") + F.expr("interval 3 days")).alias("b"))
     bins = iv.withColumn("day", F.explode(F.sequence(F.col("a").cast("date"), F.col("b").cast("date"))))
-    return bins.join(s, "day").filter("l_shipdate >= a and l_shipdate < b").groupBy("o_orderkey").agg(F.count("*").alias("n"))
+    return bins.join(s, "day").filter("l_shipdate >= a and l_shipdate < b").groupBy("o_orderkey").agg(F.sum("k").alias("n"))
 
 
 @query("join_interval", "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR AND a.event_type <> b.event_type")
@@ -160,10 +163,13 @@ def join_interval(spark, sf):
 
 @query("join_asof", "WITH p AS (SELECT user_id, ts, arg_max(event_type, event_id) AS event_type FROM events WHERE event_type = 'purchase' OR event_id % 2 = 0 GROUP BY user_id, ts), q AS (SELECT event_id, user_id, ts FROM events WHERE event_id % 10 = 1) SELECT q.event_id, p.event_type AS state FROM q ASOF LEFT JOIN p ON q.user_id = p.user_id AND q.ts >= p.ts")
 def join_asof(spark, sf):
-    """The state of a user at a time: one union, one window, no range join."""
+    """The state of a user at each event: one union, one window, no range join.
+
+    Purchases, signups and errors set the state, views and clicks do not; every event asks. The SQL splits by event_id.
+    """
     e = events(spark, sf)
-    state = e.filter("event_type = 'purchase' or event_id % 2 = 0").groupBy("user_id", "ts").agg(F.max_by("event_type", "event_id").alias("state")).select("user_id", "ts", F.lit(0).alias("kind"), "state", F.lit(None).cast("long").alias("event_id"))
-    ask = e.filter("event_id % 10 = 1").select("user_id", "ts", F.lit(1).alias("kind"), F.lit(None).cast("string").alias("state"), "event_id")
+    state = e.filter("event_type in ('purchase', 'signup', 'error')").groupBy("user_id", "ts").agg(F.max_by("event_type", "event_id").alias("state")).select("user_id", "ts", F.lit(0).alias("kind"), "state", F.lit(None).cast("long").alias("event_id"))
+    ask = e.select("user_id", "ts", F.lit(1).alias("kind"), F.lit(None).cast("string").alias("state"), "event_id")
     w = Window.partitionBy("user_id").orderBy("ts", "kind").rowsBetween(Window.unboundedPreceding, 0)
     return state.unionByName(ask).withColumn("state", F.last("state", ignorenulls=True).over(w)).filter("kind = 1").select("event_id", "state")
 
