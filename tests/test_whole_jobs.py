@@ -5,6 +5,7 @@ from collections import defaultdict
 
 from tests.conftest import SF, duck
 from versiondelta import registry
+from versiondelta.llm import html_extract
 from versiondelta.queries.workload import Medium
 
 
@@ -91,3 +92,15 @@ def test_asof_join_answers_every_event(spark, sf):
         want[event] = next((t for u, at, _, t in reversed(rows) if u == user and at <= ts and t not in ("view", "click")), None)
     got = [tuple(r) for r in registry.queries()["join_asof"](spark, sf).collect()]
     assert len(got) == len(rows) and dict(got) == want
+
+
+def test_main_text_keeps_every_part_of_an_article():
+    a, b, c, d = "a" * 400, "b" * 400, "c" * 300, "d" * 30
+    parts = {
+        f"<body><div><p>{a}<p>{b}</div><div><p>{c}</div></body>": [a, b, c],
+        f"<body><section><p>{a}<p>{d}</section><section><p>{c}</section><nav><p>{b}</nav></body>": [a, d, c],
+        f"<body><article><p>{a}<p>{b}</article><article><p>{c}</article><article><p>{d}</article></body>": [a, b, c, d],
+        f"<body><main><p>{d}<article><p>{a}<p>{b}</article><p>{c}</main></body>": [d, a, b, c],
+    }
+    for page, want in parts.items():
+        assert html_extract.main_text(page) == "\n".join(want)

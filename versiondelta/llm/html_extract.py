@@ -4,9 +4,9 @@ The standard library's parser is fed the page in pieces and its events build one
 a block is what lies between two block-level tags. Each line has a text-to-tag ratio, its
 characters over the tags met in it (one at least). The ratios are smoothed with a Gaussian and
 clustered at a threshold, the standard deviation of the smoothed ratios; lines above it are seeds
-of content. The content region is the nearest sectioning element (``article``, ``main``, else the
-element that encloses most of the seeds' text) around the seeds, and every line in it is kept, however
-short, except lines inside boilerplate elements: menus, headers, footers, sidebars,
+of content. The content region is all the sectioning elements (``article``, ``main``) of the page where
+these hold most of the seeds' text, else the deepest element that encloses every seed, and every line in it
+is kept, however short, except lines inside boilerplate elements: menus, headers, footers, sidebars,
 forms, scripts, styles, templates, and elements whose class, identifier or role names adverts,
 notices, comments or navigation.
 
@@ -164,18 +164,17 @@ def main_text(html: str | None, piece: int = 1 << 16) -> str:
     for i in seeds:
         for n in lines[i][2]:
             weight[n] = weight.get(n, 0) + len(lines[i][0])
-    section = max((n for n in weight if n in parser.sections), key=lambda n: (weight[n], n), default=None)
-    if section is not None and parser.sections[section] == "main":  # an article within it that holds most of it
-        inner = max((n for n in weight if parser.sections.get(n) == "article"), key=lambda n: (weight[n], n), default=None)
-        section = inner if inner is not None and 2 * weight[inner] > weight[section] else section
-    if section is None:
-        # the deepest element that still encloses most of the seeds' text
-        whole = sum(len(lines[i][0]) for i in seeds)
-        section = max((n for n in weight if 2 * weight[n] > whole), default=None)
-        holder = {n for i in seeds for n in lines[i][2]}
-        while section is not None and len([i for i in seeds if section in lines[i][2]]) < 2 and len(seeds) > 1:
-            section = max((n for n in holder if n < section and 2 * weight[n] > whole), default=None)
-    return "\n".join(lines[i][0] for i in usable if section is None or section in lines[i][2])
+    # all articles and mains, if they hold most of the seeds' text; else the deepest element that encloses every seed
+    marked = frozenset(parser.sections)
+    held = sum(len(lines[i][0]) for i in seeds if not marked.isdisjoint(lines[i][2]))
+    if 2 * held > sum(len(lines[i][0]) for i in seeds):
+        keep = marked
+    else:
+        shared = set(lines[seeds[0]][2]).intersection(*[lines[i][2] for i in seeds])
+        if len(seeds) == 1:  # not the one block alone: what holds it
+            shared.discard(max(shared, default=None))
+        keep = frozenset([max(shared)]) if shared else None
+    return "\n".join(lines[i][0] for i in usable if keep is None or not keep.isdisjoint(lines[i][2]))
 
 
 def extracted(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
