@@ -1,8 +1,11 @@
 """Licence scan by sentence rules (operator 10), native expressions only.
 
 A text is cut into sentences (after ``.``, ``!``, ``?`` or ``;`` followed by white space or the
-end, and at line feeds), each sentence is normalised (ASCII letters lower-cased, every run of
-other characters than ``a-z0-9`` one space) and looked up among the known licence sentences. The
+end, and at blank lines, also those that hold only marks such as a comment's star) and normalised
+(ASCII letters lower-cased, every run of other characters than ``a-z0-9`` one space). A known licence
+sentence is found where it starts and ends at a sentence's border or a line feed; within it a line
+feed is white space, so that wrapped notices are found, and a web address may stand in a paragraph of
+its own. Of several that start at one place the longest is taken. The
 identifiers found, in text order, form a sequence in which the ordered rules are matched: leftmost
 first, the longer rule first, without overlap. All work is inside a row: nothing is shuffled.
 
@@ -96,8 +99,11 @@ RULES: tuple[tuple[str, tuple[str, ...]], ...] = (
     ("CC-BY-SA-4.0", ("cc-by-sa-long",)),
 )
 
+#: The SQL's cut, which takes every line feed for the end of a sentence.
 CUT = r"[.!?;]+(?:[\x20\x09-\x0D]+|$)|\n+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+#: Borders, as capitals, which no lower-cased text has: B ends a sentence, P a paragraph, L a line.
+BORDERS = ((r"[.!?;]+(?:[\x20\x09-\x0D]+|$)", "B"), (r"\n[^a-z0-9B]*\n", "P"), (r"\n", "L"), (r"[^a-z0-9BPL]+", " "), (r" ?([BPL]) ?", "$1"))
 #: A sentence is a letter of the private-use area, so that a rule is a plain string.
 LETTER = {name: chr(0xE000 + i) for i, name in enumerate(SENTENCES)}
 
@@ -115,9 +121,13 @@ def _rules() -> tuple[str, dict[str, str]]:
 def recognised(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Every document with its sentence identifiers and licences, in text order, and their number."""
     known = {text: name for name, text in SENTENCES.items()}
-    sentences = F.split(F.translate(F.coalesce(F.col(text_col), F.lit("")), UPPER, LOWER), CUT, -1)
-    normal = F.transform(sentences, lambda s: F.trim(F.regexp_replace(s, "[^a-z0-9]+", " ")))
-    found = F.filter(normal, lambda s: s.isin(list(known)))
+    text = F.translate(F.coalesce(F.col(text_col), F.lit("")), UPPER, LOWER)
+    for pattern, border in BORDERS:
+        text = F.regexp_replace(text, pattern, border)
+    text = F.concat(F.lit("B"), F.trim(text), F.lit("B"))
+    sentences = "|".join(t.replace(" http ", "[ LP]http ").replace(" ", "[ L]").replace("[[ L]LP]", "[ LP]") for t in sorted(known, key=lambda t: (-len(t), t)))
+    hits = F.regexp_extract_all(text, F.lit(f"(?<=[BPL])(?:{sentences})(?=[BPL])"), F.lit(0))
+    found = F.transform(hits, lambda s: F.translate(s, "LP", "  "))
     pattern, licence = _rules()
     rows = docs.select(F.col(id_col).alias("doc_id"), F.transform(found, lambda s: F.element_at(_as_map(known), s)).alias("ids"))
     letters = F.array_join(F.transform("ids", lambda s: F.element_at(_as_map(LETTER), s)), "")
