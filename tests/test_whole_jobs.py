@@ -5,7 +5,7 @@ from collections import defaultdict
 
 from tests.conftest import SF, duck
 from versiondelta import registry
-from versiondelta.llm import html_extract, license_scan
+from versiondelta.llm import decontamination, html_extract, license_scan
 from versiondelta.queries.workload import Medium
 
 
@@ -127,3 +127,10 @@ def test_licence_notices_wrapped_over_lines(spark):
         0: ("apache-1,apache-2,apache-3,apache-4,apache-5", "Apache-2.0"), 1: ("mit-1,mit-2,mit-3", "MIT"), 2: ("gpl-1,gpl-2,gpl-3", "GPL-3.0-or-later"),
         3: ("mit-short", "MIT"), 4: ("", ""), 5: ("", ""),
     }
+
+
+def test_leaks_of_one_gram_and_of_passages_without_id(spark):
+    docs = spark.createDataFrame([(1, "so abcdefgh it is"), (2, "nothing here at all"), (3, "the nameless passage of the benchmark")], "doc_id long, text string")
+    items = spark.createDataFrame([(7, "abcdefgh"), (None, "nameless passage of the")], "item_id long, text string")
+    assert [(r.doc_id, r.item_id, r.edits) for r in decontamination.leaks(docs, items).collect()] == [(1, 7, 0)]
+    assert [r.doc_id for r in decontamination.without_leaks(docs, items).collect()] == [2]

@@ -18,7 +18,8 @@ The passages are sent to the tasks in blocks of at most ``block_chars`` characte
 documents are read once per block; a passage longer than a block is a block of its own. ``k`` is lowered where the bound would fall
 below one; passages shorter than q are looked for as they are, at word borders.
 
-Edge cases: null or empty texts and passages never match; equal passages under several item_ids
+Edge cases: null or empty texts and passages never match; a passage without item_id is not reported, but
+its documents are left out by ``without_leaks``; equal passages under several item_ids
 each report; repeated document rows each report; extra columns are ignored; a document matching
 a passage several times reports the best (fewest edits, then leftmost) stretch.
 """
@@ -162,7 +163,7 @@ class Passages:
                 (place + k >= 0) & (place + k < self.grams[item]) & (seed + k >= 0) & (seed + k < len(every))
                 & (self.flat[np.clip(self.base[item] + place + k, 0, len(self.flat) - 1)] == every[np.clip(seed + k, 0, len(every) - 1)])
             )
-            ok = same(step, seed, item, place)
+            ok = same(step, seed, item, place) | (self.runs[item] <= 1)  # a passage may be due one gram only
             seed, item, place = seed[ok], item[ok], place[ok]
             grown, left, right = np.full(len(seed), step + 1), np.ones(len(seed), bool), np.ones(len(seed), bool)
             for k in range(1, int(self.runs.max()) - step):
@@ -289,7 +290,8 @@ def without_leaks(docs: DataFrame, items: DataFrame, id_col: str = "item_id", te
 
         return run
 
-    for block in blocks(items, spec, id_col, text_col):
+    named = items.select(F.coalesce(F.col(id_col), F.lit(-1)).alias(id_col), text_col)
+    for block in blocks(named, spec, id_col, text_col):
         docs = docs.mapInArrow(run_on(spark.sparkContext.broadcast(block)), docs.schema)
     return docs
 
