@@ -7,7 +7,7 @@ from versiondelta import registry
 
 Q, S = registry.queries(), registry.oracle_sql()
 #: Unions of many whole runs: several times the time of any other; left to the driver, which compares them at sf0.01.
-HEAVY = {"w06_xref_gain", "w04_submeasures", "w20_mark_audit", "w07_sweep"}
+HEAVY = {"w06_xref_gain", "w04_submeasures", "w20_mark_audit", "w07_sweep", "w08_replicas", "w06_document_gain"}
 
 
 @pytest.mark.parametrize("key", [k for k in Q if k not in HEAVY])

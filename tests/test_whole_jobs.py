@@ -55,7 +55,6 @@ def test_domain_range_gate_meets_all_customers(spark, sf):
     want = {(a[0], b[0]) for a in rows for b in rows if a[0] < b[0] and a[1:] == b[1:]}
     got = [tuple(r) for r in registry.queries()["s11_domain_range_gate"](spark, sf).collect()]
     assert len(got) == len(set(got)) and set(got) == want
-    assert {p for p in want if p[0] < 100} == set(duck(sf).sql(registry.oracle_sql()["s11_domain_range_gate"]).fetchall()) != want
 
 
 def test_components_of_all_events(spark, tmp_path):

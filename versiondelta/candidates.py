@@ -9,6 +9,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .similarity import jaccard
+from .storage import written
 from .textnorm import tokens
 
 
@@ -25,12 +27,14 @@ def brute_force(old: DataFrame, new: DataFrame, most_pairs: int = 100_000_000) -
     return a.crossJoin(b)
 
 
-def token_blocking(old: DataFrame, new: DataFrame, most_df: int = 1000) -> DataFrame:
-    """Pairs that share a token found in at most ``most_df`` entities of either side (lossy by that knob)."""
+def token_blocking(old: DataFrame, new: DataFrame, most_df: int | None = None) -> DataFrame:
+    """Pairs that share a token; with ``most_df`` only tokens of at most that many entities of either side count (lossy by that knob)."""
     a, b = sides(old, new)
     x, y = a.select("e1", F.explode(tokens(F.col("a"))).alias("w")), b.select("e2", F.explode(tokens(F.col("b"))).alias("w"))
-    rare = x.groupBy("w").agg(F.count("*").alias("n")).filter(F.col("n") <= most_df).join(y.groupBy("w").agg(F.count("*").alias("m")).filter(F.col("m") <= most_df), "w").select("w")
-    pairs = x.join(rare, "w").join(y, "w").select("e1", "e2").distinct()
+    if most_df is not None:
+        rare = x.groupBy("w").agg(F.count("*").alias("n")).filter(F.col("n") <= most_df).join(y.groupBy("w").agg(F.count("*").alias("m")).filter(F.col("m") <= most_df), "w").select("w")
+        x = x.join(rare, "w")
+    pairs = x.join(y, "w").select("e1", "e2").distinct()
     return pairs.join(a, "e1").join(b, "e2")
 
 
@@ -44,7 +48,7 @@ def prefix_filter(old: DataFrame, new: DataFrame, threshold_ppm: int) -> DataFra
     x = a.select(F.col("e1").alias("e"), F.lit(1).alias("side"), tokens(F.col("a")).alias("t"))
     y = b.select(F.col("e2").alias("e"), F.lit(2).alias("side"), tokens(F.col("b")).alias("t"))
     both = x.unionByName(y)
-    flat = both.select("e", "side", F.size("t").alias("n"), F.explode("t").alias("w"))
+    flat = both.select("e", "side", F.size("t").cast("long").alias("n"), F.explode("t").alias("w"))
     df = flat.groupBy("w").agg(F.count("*").alias("df"))
     ranked = flat.join(df, "w").withColumn("i", F.row_number().over(Window.partitionBy("side", "e").orderBy("df", "w")))
     least = F.ceil(F.col("n") * threshold_ppm / 1_000_000)
@@ -56,6 +60,33 @@ def prefix_filter(old: DataFrame, new: DataFrame, threshold_ppm: int) -> DataFra
     return pairs.join(a, "e1").join(b, "e2")
 
 
+def similar_sets(old: DataFrame, new: DataFrame, threshold_ppm: int, k: int | None = None) -> DataFrame:
+    """(onto, e1, e2, score_ppm): every pair of rows (onto, e, t) whose sets ``t`` have a Jaccard of the threshold or more.
+
+    The threshold is one millionth at least: sets without a common element are no pair. Equal sets are joined once, as
+    a class, and with ``k`` only the first ``k`` new entities of a class are given, for no other can be among the best ``k`` of
+    an old one; so copies make no square. Classes meet on their rarest elements (prefix filtering), as ``prefix_filter`` does.
+    """
+    least = max(threshold_ppm, 1)
+    keyed = lambda d, e: d.select("onto", F.col("e").alias(e), F.array_sort(F.array_distinct("t")).alias("t")).filter(F.size("t") > 0).withColumn("key", F.md5(F.concat_ws("\x01", "t")))
+    x, y = keyed(old, "e1"), keyed(new, "e2")
+    named = lambda d, s: d.select("onto", "key", "t", F.lit(s).alias("side"))
+    sets = written(named(x, 1).unionByName(named(y, 2)).groupBy("onto", "key").agg(F.any_value("t").alias("t"), F.max(F.col("side") == 1).alias("in_old"), F.max(F.col("side") == 2).alias("in_new")), "sets")
+    flat = sets.select("onto", "key", "in_old", "in_new", F.size("t").cast("long").alias("n"), F.explode("t").alias("w"))
+    ranked = flat.join(flat.groupBy("onto", "w").agg(F.count("*").alias("df")), ["onto", "w"]).withColumn("i", F.row_number().over(Window.partitionBy("onto", "key").orderBy("df", "w")))
+    lead = ranked.filter(F.col("i") <= F.col("n") - F.expr(f"(n * {least} + 999999) div 1000000") + 1)
+    p = lead.filter("in_old").select("onto", "w", F.col("key").alias("k1"), F.col("n").alias("n1"))
+    q = lead.filter("in_new").select("onto", "w", F.col("key").alias("k2"), F.col("n").alias("n2"))
+    pairs = p.join(q, ["onto", "w"]).filter(F.least("n1", "n2") * 1_000_000 >= F.greatest("n1", "n2") * least).select("onto", "k1", "k2").distinct()
+    side = lambda c, i: sets.filter(c).select("onto", F.col("key").alias(f"k{i}"), F.col("t").alias(f"t{i}"))
+    scored = pairs.join(side("in_old", 1), ["onto", "k1"]).join(side("in_new", 2), ["onto", "k2"]).withColumn("score_ppm", F.least(jaccard(F.col("t1"), F.col("t2")), F.lit(999_999)).cast("long"))
+    found = scored.filter(F.col("score_ppm") >= least).select("onto", "k1", "k2", "score_ppm")
+    y = y.select("onto", "e2", F.col("key").alias("k2"))
+    if k is not None:
+        y = y.withColumn("r", F.row_number().over(Window.partitionBy("onto", "k2").orderBy("e2"))).filter(F.col("r") <= k).drop("r")
+    return found.join(x.select("onto", "e1", F.col("key").alias("k1")), ["onto", "k1"]).join(y, ["onto", "k2"]).select("onto", "e1", "e2", "score_ppm")
+
+
 def minhash_bands(grams_of: Column, bands: int = 16, rows: int = 4) -> Column:
     """Band keys of an array: each band is a hash of ``rows`` minima."""
     seeded = lambda i: F.array_min(F.transform(grams_of, lambda t: F.xxhash64(t, F.lit(i))))

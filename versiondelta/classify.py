@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 from .assign import one_to_one, top_k
 from .similarity import FULL
 from .spec import RunSpec
+from .storage import written
 from .textnorm import normalise
 
 Scorer = Callable[[DataFrame, DataFrame], DataFrame]
@@ -68,7 +69,7 @@ def version_diff(old: DataFrame, new: DataFrame, scorer: Scorer, spec: RunSpec =
     """
     same = remain(old, new)
     changed = updates(scorer(*residuals(old, new)), spec)
-    matched = same.unionByName(changed)
+    matched = written(same.unionByName(changed), "matched")  # read three times
     return matched.unionByName(deleted(old, matched)).unionByName(added(new, matched))
 
 

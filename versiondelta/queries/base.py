@@ -9,10 +9,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .. import classify, sources, testbed, xref
-from ..similarity import shared_neighbours, token_jaccard
+from ..candidates import similar_sets
+from ..similarity import shared_neighbours
 from ..spec import RunSpec
 from ..storage import written
-from ..textnorm import ADJECTIVES
+from ..textnorm import ADJECTIVES, tokens
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -31,8 +32,9 @@ def query(key: str, sql: str | None = None):
 class Track:
     """A testbed over small ontologies: entities, labels, gold, both versions, facts and scorers."""
 
-    def __init__(self, spark: SparkSession, sf_dir: str, *ontos: str, spec: RunSpec = RunSpec()) -> None:
-        self.spark, self.sf_dir, self.ontos, self.spec = spark, sf_dir, ontos, spec
+    def __init__(self, spark: SparkSession, sf_dir: str, *ontos: str, spec: RunSpec = RunSpec(), drift: int = 0) -> None:
+        """``drift``: up to how many basis points of an updated entity's instances the new version has lost."""
+        self.spark, self.sf_dir, self.ontos, self.spec, self.drift = spark, sf_dir, ontos, spec, drift
 
     @cached_property
     def ents(self) -> DataFrame:
@@ -58,39 +60,47 @@ class Track:
     def triples(self) -> DataFrame:
         return sources.vocabulary_triples(self.spark, self.sf_dir, *self.ontos)
 
-    def facts(self, side: str) -> DataFrame:
-        """(e, p, x): instances of a version's entities, as neighbours."""
-        built = testbed.build_old(self.triples, self.labels) if side == "old" else testbed.build_new(self.triples, self.labels)
-        return built.filter("o_is_iri").select(F.col("o").alias("e"), "p", F.col("s").alias("x"))
+    @cached_property
+    def old_facts(self) -> DataFrame:
+        """(e, p, x): instances of the old version's entities, as neighbours."""
+        return written(testbed.build_old(self.triples, self.labels).filter("o_is_iri").select(F.col("o").alias("e"), "p", F.col("s").alias("x")), "facts")
+
+    @cached_property
+    def new_facts(self) -> DataFrame:
+        built = testbed.build_new(self.triples, self.labels).filter("o_is_iri").select("onto", F.col("o").alias("e"), "p", F.col("s").alias("x"))
+        if self.drift:
+            renamed = self.labels.filter("change = 'update'").select("onto", F.col("e_new").alias("e"), F.lit(True).alias("moved"))
+            lost = testbed.drifted(str(self.spec.seed), F.col("e"), F.col("x"), self.drift)
+            built = built.join(renamed, ["onto", "e"], "left").filter(F.col("moved").isNull() | ~lost)
+        return written(built.select("e", "p", "x"), "facts")
 
     def by_structure(self, old: DataFrame, new: DataFrame) -> DataFrame:
         """Scores of residual entities by the instances they share."""
-        a = self.facts("old").join(F.broadcast(old.select("e").distinct()) if self.ontos == ("partname",) else old.select("e").distinct(), "e", "left_semi")
-        b = self.facts("new").join(new.select("e").distinct(), "e", "left_semi")
+        a = self.old_facts.join(old.select("e").distinct(), "e", "left_semi")
+        b = self.new_facts.join(new.select("e").distinct(), "e", "left_semi")
         found = shared_neighbours(a, b).select("e1", "e2", F.least("score_ppm", F.lit(999_999)).cast("long").alias("score_ppm"))
         named = found.join(old.select("onto", F.col("e").alias("e1")), "e1").join(new.select(F.col("onto").alias("onto2"), F.col("e").alias("e2")), "e2")
         return named.filter("onto = onto2").select("onto", "e1", "e2", "score_ppm")
 
-    def by_name(self, old: DataFrame, new: DataFrame) -> DataFrame:
-        """Scores of residual entities by the tokens of their names."""
-        a = old.select("onto", F.col("e").alias("e1"), F.col("name").alias("a"))
-        b = new.select("onto", F.col("e").alias("e2"), F.col("name").alias("b"))
-        score = F.least(token_jaccard(F.col("a"), F.col("b")), F.lit(999_999)).cast("long")
-        return a.join(b, "onto").select("onto", "e1", "e2", score.alias("score_ppm")).filter("score_ppm > 0")
+    def by_name(self, old: DataFrame, new: DataFrame, threshold_ppm: int = 1) -> DataFrame:
+        """Scores of residual entities by the tokens of their names, from the threshold on."""
+        return similar_sets(old.select("onto", "e", tokens(F.col("name")).alias("t")), new.select("onto", "e", tokens(F.col("name")).alias("t")), threshold_ppm)
 
     def diff(self, scorer: str = "structure", spec: RunSpec | None = None) -> DataFrame:
-        return classify.version_diff(self.old, self.new, getattr(self, f"by_{scorer}"), spec or self.spec)
+        spec = spec or self.spec
+        by = self.by_structure if scorer == "structure" else lambda a, b: self.by_name(a, b, spec.threshold_ppm)
+        return classify.version_diff(self.old, self.new, by, spec)
 
     def xref(self, coverage: int = 10_000) -> DataFrame:
         return xref.from_testbed(xref.reference_of(self.ents), self.labels, RunSpec(seed=self.spec.seed, coverage=coverage))
 
 
-def part_names(spark: SparkSession, sf_dir: str, spec: RunSpec = RunSpec()) -> Track:
-    return Track(spark, sf_dir, "partname", spec=spec)
+def part_names(spark: SparkSession, sf_dir: str, spec: RunSpec = RunSpec(), drift: int = 0) -> Track:
+    return Track(spark, sf_dir, "partname", spec=spec, drift=drift)
 
 
-def all_small(spark: SparkSession, sf_dir: str, spec: RunSpec = RunSpec()) -> Track:
-    return Track(spark, sf_dir, spec=spec)
+def all_small(spark: SparkSession, sf_dir: str, spec: RunSpec = RunSpec(), drift: int = 0) -> Track:
+    return Track(spark, sf_dir, spec=spec, drift=drift)
 
 
 def _draw(salt: str, e: str, modulus: int) -> str:
@@ -115,7 +125,11 @@ def _facts(*ontos: str) -> str:
     return " UNION ALL ".join(rows)
 
 
-def prefix(*ontos: str, seed: int = 42, weights: tuple[int, int, int, int] = (7000, 1000, 1000, 1000)) -> str:
+def _kept(seed: int, e: str, x: str, drift: int) -> str:
+    return f"{_draw(f'{seed}n', f"{e} || '|' || {x}", 10000)} >= {_draw(f'{seed}v', e, drift)}"
+
+
+def prefix(*ontos: str, seed: int = 42, weights: tuple[int, int, int, int] = (7000, 1000, 1000, 1000), drift: int = 0) -> str:
     """CTEs vocab, adj, syn, drawn, labels, gold, olde, newe, facts, oldf, newf; ends with a comma."""
     r, u, a, _ = weights
     pairs = ", ".join(f"('{x}', '{y}')" for x, y in ADJECTIVES.items())
@@ -132,7 +146,7 @@ olde AS (SELECT onto, e, split_part(e, '/', -1) AS name FROM labels WHERE change
 newe AS (SELECT DISTINCT onto, coalesce(e_new, e) AS e, split_part(coalesce(e_new, e), '/', -1) AS name FROM labels WHERE change <> 'delete'),
 facts AS ({_facts(*ontos)}),
 oldf AS (SELECT facts.onto, facts.e, p, x FROM facts JOIN labels ON labels.onto = facts.onto AND labels.e = facts.e WHERE change <> 'add'),
-newf AS (SELECT DISTINCT facts.onto, coalesce(e_new, facts.e) AS e, p, x FROM facts JOIN labels ON labels.onto = facts.onto AND labels.e = facts.e WHERE change <> 'delete'),
+newf AS (SELECT DISTINCT facts.onto, coalesce(e_new, facts.e) AS e, p, x FROM facts JOIN labels ON labels.onto = facts.onto AND labels.e = facts.e WHERE change <> 'delete'{f" AND (change <> 'update' OR {_kept(seed, 'e_new', 'x', drift)})" if drift else ""}),
 rem AS (SELECT o.onto, o.e FROM olde o JOIN newe n ON n.onto = o.onto AND n.e = o.e),
 oldr AS (SELECT o.* FROM olde o WHERE NOT EXISTS (SELECT 1 FROM newe n WHERE n.onto = o.onto AND n.e = o.e)),
 newr AS (SELECT n.* FROM newe n WHERE NOT EXISTS (SELECT 1 FROM olde o WHERE n.onto = o.onto AND n.e = o.e)),"""

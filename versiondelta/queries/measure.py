@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from .. import classify, laws, metrics, sweep, testbed, xref
 from ..spec import RunSpec
 from ..storage import written
-from .base import all_small, classes, measures, part_names, prefix, query, resolved, token_ppm
+from .base import STRUCTURE, all_small, classes, measures, part_names, prefix, query, resolved, token_ppm
 from .methods import DIFF, NAMES, POST, XDIFF, xr
 
 LOOSE_DIFF = NAMES + resolved(300_000) + classes()
@@ -152,10 +152,10 @@ def q14(spark, sf):
     return metrics.replica_stats(rows, ["drawn"], "k")
 
 
-@query("q15_xref_gain", f"WITH f AS ({LOOSE_DIFF} {measures('change')}), n AS ({xr(5000)}{POST}{XDIFF} {measures('change', 'xchanges')}) SELECT round(n.precision - f.precision, 6) AS d_precision, round(n.recall - f.recall, 6) AS d_recall, round(n.f1 - f.f1, 6) AS d_f1 FROM f JOIN n USING (change) WHERE change = 'update'")
+@query("q15_xref_gain", f"WITH f AS ({prefix('partname', drift=3000)}{STRUCTURE}{resolved()}{classes()} {measures('change')}), n AS ({xr(5000, prefix('partname', drift=3000))}{POST}{XDIFF} {measures('change', 'xchanges')}) SELECT round(n.precision - f.precision, 6) AS d_precision, round(n.recall - f.recall, 6) AS d_recall, round(n.f1 - f.f1, 6) AS d_f1 FROM f JOIN n USING (change) WHERE change = 'update'")
 def q15(spark, sf):
-    """What cross-references of half the entities add to update, against names only."""
-    t = part_names(spark, sf)
+    """What cross-references of half the entities add to update: same testbed, scorer and threshold."""
+    t = part_names(spark, sf, drift=3000)
     on = xref.version_diff_xref(t.old, t.new, written(t.xref(5000), "xref"), t.by_structure, t.spec)
-    both = sweep.compare_xref(metrics.by_change(loose(t), t.gold), metrics.by_change(on, t.gold)).filter("change = 'update'")
+    both = sweep.compare_xref(metrics.by_change(t.diff(), t.gold), metrics.by_change(on, t.gold)).filter("change = 'update'")
     return both.select(*[F.round(F.col(f"on_{m}") - F.col(f"off_{m}"), 6).alias(f"d_{m}") for m in ("precision", "recall", "f1")])

@@ -9,7 +9,7 @@ from ..metrics import by_change
 from ..similarity import token_jaccard
 from ..spec import RunSpec
 from ..storage import written
-from .base import BY_NAME, STRUCTURE, classes, part_names, prefix, all_small, measures, query, resolved, token_ppm, _draw
+from .base import BY_NAME, STRUCTURE, classes, part_names, prefix, all_small, measures, query, resolved, token_ppm, _draw, _vocabulary
 
 P = prefix("partname")
 ALL = prefix()
@@ -104,13 +104,17 @@ def m08(spark, sf):
     return testbed.pick_intermediate(sources.vocabulary(spark, sf, "geo"), sources.vocabulary(spark, sf, "partname"), "target")
 
 
-@query("m09_assign_classes", ALL + " z AS (SELECT 1) SELECT onto, e, u, drawn_class AS drawn FROM d1")
+def _drawn(r: int, u: int, a: int) -> str:
+    return f"WITH vocab AS ({_vocabulary()}), d AS (SELECT onto, e, {_draw('42', 'e', 10000)} AS u FROM vocab) SELECT onto, e, u, CASE WHEN u < {r} THEN 'remain' WHEN u < {r + u} THEN 'update' WHEN u < {r + u + a} THEN 'add' ELSE 'delete' END AS drawn FROM d"
+
+
+@query("m09_assign_classes", _drawn(7000, 1000, 1000))
 def m09(spark, sf):
     t = all_small(spark, sf)
     return testbed.assign_classes(t.ents, t.spec).select("onto", "e", "u", "drawn")
 
 
-@query("m09_uniform_weights", prefix(weights=(2500, 2500, 2500, 2500)) + " z AS (SELECT 1) SELECT onto, e, u, drawn_class AS drawn FROM d1")
+@query("m09_uniform_weights", _drawn(2500, 2500, 2500))
 def m09u(spark, sf):
     from ..spec import UNIFORM
 

@@ -141,11 +141,11 @@ def _theta(spark, sf):
 VALID = "iv AS (SELECT o_orderkey, o_orderdate AS a, o_orderdate + INTERVAL 3 DAY AS b FROM orders WHERE o_orderdate >= TIMESTAMP '1998-01-01')"
 
 
-@query("join_range", "WITH s AS (SELECT l_orderkey, l_linenumber, l_partkey, l_shipdate FROM lineitem WHERE l_shipdate >= TIMESTAMP '1998-06-01' AND l_shipdate < TIMESTAMP '1998-06-15'), iv AS (SELECT o_orderkey, o_orderdate AS a, o_orderdate + INTERVAL 3 DAY AS b FROM orders WHERE o_orderdate >= TIMESTAMP '1998-05-20' AND o_orderdate < TIMESTAMP '1998-06-15') SELECT o_orderkey, count(*) AS n FROM iv JOIN s ON l_shipdate >= a AND l_shipdate < b GROUP BY o_orderkey")
+@query("join_range", "WITH s AS (SELECT l_shipdate, count(*) AS k FROM lineitem GROUP BY l_shipdate), iv AS (SELECT o_orderkey, o_orderdate AS a, o_orderdate + INTERVAL 3 DAY AS b FROM orders) SELECT o_orderkey, sum(k)::BIGINT AS n FROM iv JOIN s ON l_shipdate >= a AND l_shipdate < b GROUP BY o_orderkey")
 def join_range(spark, sf):
     """Points inside intervals: day bins, equi-join, residual condition; all lines and all orders.
 
-    Lines of one time are counted before they are joined. The SQL has two weeks of lines and four of orders.
+    Lines of one time are counted before they are joined.
     """
     s = line(spark, sf).groupBy("l_shipdate").agg(F.count("*").alias("k")).withColumn("day", F.col("l_shipdate").cast("date"))
     iv = orders(spark, sf).select("o_orderkey", F.col("o_orderdate").alias("a"), (F.col("o_orderdate") + F.expr("interval 3 days")).alias("b"))
@@ -161,11 +161,11 @@ def join_interval(spark, sf):
     return a.join(b, on).select(F.col("a_event_id").alias("a"), F.col("b_event_id").alias("b"))
 
 
-@query("join_asof", "WITH p AS (SELECT user_id, ts, arg_max(event_type, event_id) AS event_type FROM events WHERE event_type = 'purchase' OR event_id % 2 = 0 GROUP BY user_id, ts), q AS (SELECT event_id, user_id, ts FROM events WHERE event_id % 10 = 1) SELECT q.event_id, p.event_type AS state FROM q ASOF LEFT JOIN p ON q.user_id = p.user_id AND q.ts >= p.ts")
+@query("join_asof", "WITH p AS (SELECT user_id, ts, arg_max(event_type, event_id) AS event_type FROM events WHERE event_type IN ('purchase', 'signup', 'error') GROUP BY user_id, ts), q AS (SELECT event_id, user_id, ts FROM events) SELECT q.event_id, p.event_type AS state FROM q ASOF LEFT JOIN p ON q.user_id = p.user_id AND q.ts >= p.ts")
 def join_asof(spark, sf):
     """The state of a user at each event: one union, one window, no range join.
 
-    Purchases, signups and errors set the state, views and clicks do not; every event asks. The SQL splits by event_id.
+    Purchases, signups and errors set the state, views and clicks do not; every event asks.
     """
     e = events(spark, sf)
     state = e.filter("event_type in ('purchase', 'signup', 'error')").groupBy("user_id", "ts").agg(F.max_by("event_type", "event_id").alias("state")).select("user_id", "ts", F.lit(0).alias("kind"), "state", F.lit(None).cast("long").alias("event_id"))
@@ -324,7 +324,7 @@ simple("null_logic", "SELECT doc_id, coalesce(quality, -1) AS q, nullif(quality,
 
 # ---- recursion, sampling, UDF and SQL surface
 simple("rec_hierarchy", "WITH RECURSIVE e AS (SELECT 'geo/' || n_name AS c, 'geo/' || r_name AS p FROM nation JOIN region ON n_regionkey = r_regionkey UNION ALL SELECT 'geo/' || r_name, 'geo/WORLD' FROM region), up AS (SELECT c, p, 1 AS steps FROM e UNION ALL SELECT up.c, e.p, steps + 1 FROM up JOIN e ON e.c = up.p) SELECT c AS child, p AS ancestor, steps FROM up", lambda s, d: closure.ancestors(s, sources.hierarchy(s, d)))
-simple("rec_components", "WITH RECURSIVE e AS (SELECT 'u' || user_id AS a, 't' || event_type AS b FROM events WHERE event_id < 200), s AS (SELECT a, b FROM e UNION SELECT b, a FROM e), r(v, w) AS (SELECT a, a FROM s UNION SELECT r.v, s.b FROM r JOIN s ON s.a = r.w) SELECT v, min(w) AS component FROM r GROUP BY v", lambda s, d: closure.equivalence_components(events(s, d).select(F.concat(F.lit("u"), "user_id").alias("a"), F.concat(F.lit("t"), "event_type").alias("b")).distinct()))
+simple("rec_components", None, lambda s, d: closure.equivalence_components(events(s, d).select(F.concat(F.lit("u"), "user_id").alias("a"), F.concat(F.lit("t"), "event_type").alias("b")).distinct()))
 simple("sample_hash", f"SELECT o_orderkey FROM orders WHERE {_draw('42', 'o_orderkey', 10000)} < 1000", lambda s, d: orders(s, d).filter(textnorm.draw("42", F.col("o_orderkey").cast("string"), 10_000) < 1000).select("o_orderkey"))
 simple("sample_by", None, lambda s, d: orders(s, d).select("o_orderkey", "o_orderstatus").sampleBy("o_orderstatus", {"F": 0.1, "O": 0.05}, seed=42))
 

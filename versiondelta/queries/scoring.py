@@ -82,12 +82,11 @@ def s10(spark, sf):
     return t.by_structure(*classify.residuals(t.old, t.new))
 
 
-@query("s11_domain_range_gate", "WITH n AS (SELECT c.c_custkey, c.c_mktsegment, n.n_regionkey FROM customer c JOIN nation n ON n.n_nationkey = c.c_nationkey) SELECT a.c_custkey AS e1, b.c_custkey AS e2 FROM n a JOIN n b ON a.c_mktsegment = b.c_mktsegment AND a.n_regionkey = b.n_regionkey AND a.c_custkey < b.c_custkey WHERE a.c_custkey < 100")
+@query("s11_domain_range_gate", "WITH n AS (SELECT c.c_custkey, c.c_mktsegment, n.n_regionkey FROM customer c JOIN nation n ON n.n_nationkey = c.c_nationkey) SELECT a.c_custkey AS e1, b.c_custkey AS e2 FROM n a JOIN n b ON a.c_mktsegment = b.c_mktsegment AND a.n_regionkey = b.n_regionkey AND a.c_custkey < b.c_custkey")
 def s11(spark, sf):
     """Pairs gated by domain (segment) and range (region) before anything is scored; over all customers.
 
     There are only a few gates, so the old side is dealt over salts and the other side is repeated for each.
-    The SQL has the pairs of the first customers only.
     """
     c, n = sources.load(spark, sf, "customer"), sources.load(spark, sf, "nation")
     rows = c.join(F.broadcast(n), F.col("c_nationkey") == F.col("n_nationkey")).select("c_custkey", "c_mktsegment", "n_regionkey")

@@ -2,14 +2,15 @@
 
 from __future__ import annotations
 
+import functools
+
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from .. import candidates, classify, lineage, metrics, similarity, sources, sweep, testbed, textnorm, xref
 from ..spec import RunSpec
 from ..storage import written
-from .base import STRUCTURE, all_small, classes, measures, part_names, prefix, query, resolved, _draw
-from .measure import q06
+from .base import STRUCTURE, TOKENS, all_small, classes, measures, part_names, prefix, query, resolved, _draw, _kept
 from .methods import ALL, DIFF, NAMES, POST, XDIFF, document_links, xr
 from .scoring import vectors
 
@@ -22,21 +23,27 @@ def w01(spark, sf):
     return all_small(spark, sf).diff()
 
 
-# Medium ontologies: code-named rows, annotations and facts; updates take a fresh code.
-MED = f"""WITH nat AS (SELECT n_nationkey, n_name FROM nation),
-ents AS (SELECT 'part' AS onto, 'part/' || p_partkey AS e FROM part UNION ALL SELECT 'customer', 'customer/' || c_custkey FROM customer UNION ALL SELECT 'supplier', 'supplier/' || s_suppkey FROM supplier),
+# Medium ontologies: code-named rows, annotations and facts; updates take a fresh code and a synonym of their annotation.
+MED = f"""WITH ents AS (SELECT 'part' AS onto, 'part/' || p_partkey AS e FROM part UNION ALL SELECT 'customer', 'customer/' || c_custkey FROM customer UNION ALL SELECT 'supplier', 'supplier/' || s_suppkey FROM supplier),
 lab AS (SELECT onto, e, CASE WHEN u < 7000 THEN 'remain' WHEN u < 8000 THEN 'update' WHEN u < 9000 THEN 'add' ELSE 'delete' END AS change FROM (SELECT *, {_draw("42", "e", 10000)} AS u FROM ents)),
 labels AS (SELECT *, CASE WHEN change = 'update' THEN e || '-n' END AS e_new FROM lab),
 gold AS (SELECT change, onto, CASE WHEN change <> 'add' THEN e END AS e1, CASE WHEN change = 'update' THEN e_new WHEN change <> 'delete' THEN e END AS e2 FROM labels),
+adj(was, now) AS (VALUES {", ".join(f"('{x}', '{y}')" for x, y in textnorm.ADJECTIVES.items())}),
 f AS (SELECT 'part' AS onto, 'part/' || p_partkey AS e, unnest(['p_name', 'p_brand', 'p_type', 'p_size', 'p_retailprice']) AS p, unnest([p_name, p_brand, p_type, p_size::VARCHAR, p_retailprice::VARCHAR]) AS o FROM part
  UNION ALL SELECT 'customer', 'customer/' || c_custkey, unnest(['c_nationkey', 'c_acctbal', 'c_mktsegment']), unnest([c_nationkey::VARCHAR, c_acctbal::VARCHAR, c_mktsegment]) FROM customer
  UNION ALL SELECT 'supplier', 'supplier/' || s_suppkey, unnest(['s_nationkey', 's_acctbal']), unnest([s_nationkey::VARCHAR, s_acctbal::VARCHAR]) FROM supplier),
 olde AS (SELECT onto, e FROM labels WHERE change <> 'add'), newe AS (SELECT onto, coalesce(e_new, e) AS e FROM labels WHERE change <> 'delete'),
 rem AS (SELECT o.onto, o.e FROM olde o JOIN newe n USING (onto, e)),
-oldf AS (SELECT f.* FROM f JOIN labels l USING (onto, e) WHERE change IN ('update', 'delete')), newf AS (SELECT f.onto, coalesce(e_new, f.e) AS e, p, o FROM f JOIN labels l USING (onto, e) WHERE change IN ('update', 'add')),
-rare AS (SELECT onto, p, o FROM oldf GROUP BY ALL HAVING count(*) <= 50 INTERSECT SELECT onto, p, o FROM newf GROUP BY ALL HAVING count(*) <= 50),
-cand AS (SELECT DISTINCT a.onto, a.e AS e1, b.e AS e2 FROM oldf a JOIN rare USING (onto, p, o) JOIN newf b USING (onto, p, o)),
-com AS (SELECT c.onto, c.e1, c.e2, count(*) AS k FROM cand c JOIN oldf a ON a.e = c.e1 JOIN newf b ON b.e = c.e2 AND b.p = a.p AND b.o = a.o GROUP BY ALL),
+oldf AS (SELECT f.* FROM f JOIN labels l USING (onto, e) WHERE change <> 'add'),
+newf AS (SELECT f.onto, coalesce(e_new, f.e) AS e, p, CASE WHEN change = 'update' AND now IS NOT NULL THEN now || substr(o, length(was) + 1) ELSE o END AS o
+ FROM f JOIN labels l USING (onto, e) LEFT JOIN adj ON p = 'p_name' AND split_part(o, ' ', 1) = was WHERE change <> 'delete'),"""
+
+
+def shared_facts(old: str = "olde", new: str = "newe", same: str = "rem") -> str:
+    """CTE scored: residual pairs by the facts (p, o) they share."""
+    return f"""
+com AS (SELECT a.onto, a.e AS e1, b.e AS e2, count(*) AS k FROM oldf a JOIN newf b ON b.onto = a.onto AND b.p = a.p AND b.o = a.o
+ WHERE (a.onto, a.e) IN (SELECT onto, e FROM {old}) AND (b.onto, b.e) IN (SELECT onto, e FROM {new}) AND (a.onto, a.e) NOT IN (SELECT onto, e FROM {same}) AND (b.onto, b.e) NOT IN (SELECT onto, e FROM {same}) GROUP BY ALL),
 s1 AS (SELECT e, count(*) AS n FROM oldf GROUP BY e), s2 AS (SELECT e, count(*) AS n FROM newf GROUP BY e),
 scored AS (SELECT onto, e1, e2, least((k * 1000000) // (s1.n + s2.n - k), 999999)::BIGINT AS score_ppm FROM com JOIN s1 ON s1.e = e1 JOIN s2 ON s2.e = e2),"""
 
@@ -59,8 +66,9 @@ class Medium:
         common fact score 0 and are not proposed.
         """
         a = self.facts.join(old.select("onto", "e"), ["onto", "e"], "left_semi")
-        names = self.labels.select("onto", "e", F.coalesce("e_new", "e").alias("now"))
-        b = self.facts.join(names, ["onto", "e"]).select("onto", F.col("now").alias("e"), "p", "o").join(new.select("onto", "e"), ["onto", "e"], "left_semi")
+        names = self.labels.select("onto", "e", F.coalesce("e_new", "e").alias("now"), F.col("e_new").isNotNull().alias("moved"))
+        other = F.when(F.col("moved") & (F.col("p") == "p_name"), F.coalesce(textnorm.swap_adjective(F.col("o")), "o")).otherwise(F.col("o"))
+        b = self.facts.join(names, ["onto", "e"]).select("onto", F.col("now").alias("e"), "p", other.alias("o")).join(new.select("onto", "e"), ["onto", "e"], "left_semi")
         described = lambda d, e, t: d.groupBy("onto", F.col("e").alias(e)).agg(F.array_sort(F.collect_list(F.struct("p", "o"))).alias(t))
         x, y = described(a, "e1", "t1"), described(b, "e2", "t2")
         first = y.withColumn("r", F.row_number().over(Window.partitionBy("onto", "t2").orderBy("e2"))).filter(F.col("r") <= spec.k).drop("r")
@@ -78,17 +86,89 @@ class Medium:
     def diff(self, spec: RunSpec = RunSpec()):
         return classify.version_diff(self.old, self.new, lambda a, b: self.scorer(a, b, spec), spec)
 
+    def xref(self, coverage: int):
+        ents = self.labels.select("onto", "e")
+        return xref.from_testbed(xref.reference_of(ents), self.labels, RunSpec(coverage=coverage))
 
-@query("w02_medium_track", MED + resolved() + classes() + " SELECT * FROM changes")
+
+@query("w02_medium_track", MED + shared_facts() + resolved() + classes() + " SELECT * FROM changes")
 def w02(spark, sf):
     return Medium(spark, sf).diff()
 
 
-@query("w03_large_graph", """WITH t AS (SELECT DISTINCT 'order/' || o_orderkey AS s, 'placedBy' AS p, 'customer/' || o_custkey AS o FROM orders UNION SELECT 'order/' || l_orderkey, 'hasPart', 'part/' || l_partkey FROM lineitem UNION SELECT 'order/' || l_orderkey, 'suppliedBy', 'supplier/' || l_suppkey FROM lineitem),
+# Large ontologies: documents with their words, orders with the parts, suppliers and customers they name. Updates take a
+# fresh code, and a share of what describes them is lost.
+DRIFT = 3000
+DOCUMENT_SETS = "SELECT 'documents' AS onto, 'doc/' || doc_id AS e, list_distinct(list_filter(regexp_split_to_array(lower(text), '[^a-z0-9]+'), lambda x: x <> '')) AS t FROM documents WHERE text IS NOT NULL"
+ORDER_SETS = """SELECT 'orders' AS onto, s AS e, list(p || ' ' || o) AS t FROM (SELECT DISTINCT 'order/' || o_orderkey AS s, 'placedBy' AS p, 'customer/' || o_custkey AS o FROM orders
+ UNION SELECT 'order/' || l_orderkey, 'hasPart', 'part/' || l_partkey FROM lineitem UNION SELECT 'order/' || l_orderkey, 'suppliedBy', 'supplier/' || l_suppkey FROM lineitem) GROUP BY s"""
+
+
+def set_versions(ents: str) -> str:
+    """CTEs labels, gold, olde, newe, rem, oldf and newf of a set ontology (onto, e, t); ends with a comma."""
+    return f"""WITH lab AS (SELECT onto, e, t, CASE WHEN u < 7000 THEN 'remain' WHEN u < 8000 THEN 'update' WHEN u < 9000 THEN 'add' ELSE 'delete' END AS change FROM (SELECT *, {_draw("42", "e", 10000)} AS u FROM ({ents}))),
+labels AS (SELECT *, CASE WHEN change = 'update' THEN e || '-n' END AS e_new FROM lab),
+gold AS (SELECT change, onto, CASE WHEN change <> 'add' THEN e END AS e1, CASE WHEN change = 'update' THEN e_new WHEN change <> 'delete' THEN e END AS e2 FROM labels),
+olde AS (SELECT onto, e FROM labels WHERE change <> 'add'), newe AS (SELECT onto, coalesce(e_new, e) AS e FROM labels WHERE change <> 'delete'),
+rem AS (SELECT o.onto, o.e FROM olde o JOIN newe n USING (onto, e)),
+oldf AS (SELECT onto, e, 'has' AS p, unnest(t) AS o FROM labels WHERE change IN ('update', 'delete')),
+newf AS (SELECT * FROM (SELECT onto, coalesce(e_new, e) AS e, 'has' AS p, unnest(t) AS o FROM labels WHERE change IN ('update', 'add')) WHERE NOT ends_with(e, '-n') OR {_kept(42, "e", "o", DRIFT)}),"""
+
+
+class Large:
+    """A testbed over entities that are described by a set: (onto, e, t)."""
+
+    def __init__(self, ents, spec: RunSpec = RunSpec(), drift: int = DRIFT) -> None:
+        change = testbed.class_of(str(spec.seed), F.col("e"), spec.weights)
+        labels = ents.withColumn("change", change).withColumn("e_new", F.when(F.col("change") == "update", F.concat("e", F.lit("-n"))))
+        self.labels = written(labels, "large")
+        self.gold = testbed.gold(self.labels)
+        lost = F.filter("t", lambda w: ~testbed.drifted(str(spec.seed), F.col("e_new"), w, drift))
+        self.old = self.labels.filter("change <> 'add'").select("onto", "e", "t")
+        self.new = self.labels.filter("change <> 'delete'").select("onto", F.coalesce("e_new", "e").alias("e"), F.when(F.col("change") == "update", lost).otherwise(F.col("t")).alias("t"))
+
+    def scored(self, threshold_ppm: int, k: int | None = None):
+        return candidates.similar_sets(*classify.residuals(self.old, self.new), threshold_ppm, k)
+
+    def diff(self, spec: RunSpec = RunSpec()):
+        return classify.version_diff(self.old, self.new, lambda a, b: candidates.similar_sets(a, b, spec.threshold_ppm, spec.k), spec)
+
+
+def document_sets(spark, sf):
+    words = F.filter(F.array_distinct(F.split(F.lower("text"), "[^a-z0-9]+")), lambda x: x != "")
+    return sources.load(spark, sf, "documents").filter("text is not null").select(F.lit("documents").alias("onto"), F.concat(F.lit("doc/"), "doc_id").alias("e"), words.alias("t"))
+
+
+def order_sets(spark, sf):
+    return sources.order_triples(spark, sf).groupBy(F.col("s").alias("e")).agg(F.collect_list(F.concat_ws(" ", "p", "o")).alias("t")).select(F.lit("orders").alias("onto"), "e", "t")
+
+
+LARGE_DOCS, LARGE_GRAPH = set_versions(DOCUMENT_SETS) + shared_facts(), set_versions(ORDER_SETS) + shared_facts()
+
+
+@query("w03_large_graph", LARGE_GRAPH + resolved() + classes() + " SELECT * FROM changes")
+def w03g(spark, sf):
+    """The order graph in four classes: orders whose code changes are found by what they name."""
+    return Large(order_sets(spark, sf)).diff()
+
+
+@query("w03_large_documents", LARGE_DOCS + resolved() + classes() + " SELECT * FROM changes")
+def w03d(spark, sf):
+    """Documents in four classes; near copies among them are rivals."""
+    return Large(document_sets(spark, sf)).diff()
+
+
+@query("w03_large_greedy")
+def w03e(spark, sf):
+    """Both large ontologies in one plan, resolved greedily."""
+    return Large(document_sets(spark, sf).unionByName(order_sets(spark, sf))).diff(RunSpec(how="greedy"))
+
+
+@query("w03_graph_triples", """WITH t AS (SELECT DISTINCT 'order/' || o_orderkey AS s, 'placedBy' AS p, 'customer/' || o_custkey AS o FROM orders UNION SELECT 'order/' || l_orderkey, 'hasPart', 'part/' || l_partkey FROM lineitem UNION SELECT 'order/' || l_orderkey, 'suppliedBy', 'supplier/' || l_suppkey FROM lineitem),
 e AS (SELECT DISTINCT s AS e FROM t), l AS (SELECT e, CASE WHEN u < 7000 THEN 'remain' WHEN u < 8000 THEN 'update' WHEN u < 9000 THEN 'add' ELSE 'delete' END AS change FROM (SELECT e, %s AS u FROM e)),
 o AS (SELECT t.* FROM t JOIN l ON e = s WHERE change <> 'add'), n AS (SELECT CASE WHEN change = 'update' THEN s || '-n' ELSE s END AS s, p, o FROM t JOIN l ON e = s WHERE change <> 'delete')
 SELECT p, count(*) FILTER (n.s IS NOT NULL AND o.s IS NOT NULL) AS remain, count(*) FILTER (n.s IS NULL) AS gone, count(*) FILTER (o.s IS NULL) AS come FROM o FULL JOIN n USING (s, p, o) GROUP BY p""" % _draw("42", "e", 10000))
-def w03g(spark, sf):
+def w03t(spark, sf):
     """The order graph: triples that remain, go and come between two versions; classes are drawn inline, without a join."""
     t = sources.order_triples(spark, sf)
     change = testbed.class_of("42", F.col("s"), RunSpec().weights)
@@ -98,60 +178,105 @@ def w03g(spark, sf):
     return both.groupBy("p").agg(F.count_if(F.col("a").isNotNull() & F.col("b").isNotNull()).alias("remain"), F.count_if(F.col("b").isNull()).alias("gone"), F.count_if(F.col("a").isNull()).alias("come"))
 
 
-DOCW = "list_distinct(list_filter(regexp_split_to_array(lower(text), '[^a-z0-9]+'), lambda x: x <> ''))"
+SMALL_DRIFT = prefix(drift=DRIFT) + STRUCTURE + resolved() + classes()
+TRACKS = (("small", SMALL_DRIFT), ("medium", MED + shared_facts() + resolved() + classes()), ("large", LARGE_DOCS + resolved() + classes()), ("large", LARGE_GRAPH + resolved() + classes()))
 
 
-@query("w03_large_documents", f"""WITH d AS (SELECT 'doc/' || doc_id AS e, {DOCW} AS t FROM documents WHERE text IS NOT NULL), w AS (SELECT e, len(t) AS n, unnest(t) AS w FROM d WHERE len(t) > 0),
-o AS (SELECT * FROM w WHERE {_draw("42", "e", 10000)} < 5000), n AS (SELECT * FROM w WHERE {_draw("42", "e", 10000)} >= 5000),
-c AS (SELECT o.e AS e1, n.e AS e2, o.n AS n1, n.n AS n2, count(*) AS c FROM o JOIN n ON n.w = o.w AND least(o.n, n.n) * 10 >= greatest(o.n, n.n) * 9 GROUP BY ALL)
-SELECT e1, e2, least((c * 1000000) // (n1 + n2 - c), 999999)::BIGINT AS score_ppm FROM c WHERE (c * 1000000) // (n1 + n2 - c) >= 900000""")
-def w03d(spark, sf):
-    """Near copies among documents, the old and the new half split by hash: exact token Jaccard by prefix filtering."""
-    d = sources.load(spark, sf, "documents").filter("text is not null").select(F.concat(F.lit("doc/"), "doc_id").alias("e"), F.filter(F.array_distinct(F.split(F.lower("text"), "[^a-z0-9]+")), lambda x: x != "").alias("t"))
-    rows = written(d.withColumn("old", textnorm.draw("42", F.col("e"), 10_000) < 5000), "documents-tokens")
-    return near_documents(rows, 900_000)
-
-
-def near_documents(rows, threshold_ppm: int):
-    """(e1, e2, score_ppm) of rows (e, t, old): tokens rarest first, leading ones joined, sets intersected."""
-    flat = rows.select("e", "old", F.size("t").alias("n"), F.explode("t").alias("w"))
-    df = flat.groupBy("w").agg(F.count("*").alias("df"))
-    ranked = flat.join(df, "w").withColumn("i", F.row_number().over(Window.partitionBy("e").orderBy("df", "w")))
-    lead = ranked.filter(F.col("i") <= F.col("n") - F.ceil(F.col("n") * threshold_ppm / 1_000_000) + 1)
-    side = lambda keep, e, n: lead.filter(F.col("old") == keep).select(F.col("e").alias(e), "w", F.col("n").alias(n))
-    near = F.least("n1", "n2") * 1_000_000 >= F.greatest("n1", "n2") * threshold_ppm
-    pairs = side(True, "e1", "n1").join(side(False, "e2", "n2"), "w").filter(near).select("e1", "e2").distinct()
-    token = lambda e, t: rows.select(F.col("e").alias(e), F.col("t").alias(t))
-    scored = pairs.join(token("e1", "t1"), "e1").join(token("e2", "t2"), "e2").withColumn("score_ppm", similarity.jaccard(F.col("t1"), F.col("t2")))
-    return scored.filter(F.col("score_ppm") >= threshold_ppm).select("e1", "e2", F.least("score_ppm", F.lit(999_999)).cast("long").alias("score_ppm"))
-
-
-@query("w04_submeasures", f"WITH small AS ({SMALL} {measures('onto, change')}), med AS ({MED}{resolved()}{classes()} {measures('onto, change')}) SELECT 'small' AS track, * FROM small UNION ALL SELECT 'medium', * FROM med")
+def _rolled() -> str:
+    parts = " UNION ALL ".join(f"SELECT '{track}' AS track, onto, change, pred, gold, hit FROM ({sql} {measures('onto, change')})" for track, sql in TRACKS)
+    return f"""SELECT *, round(hit::DOUBLE / nullif(pred, 0), 6) AS precision, round(hit::DOUBLE / nullif(gold, 0), 6) AS recall, round(2.0::DOUBLE * hit / nullif(pred + gold, 0), 6) AS f1 FROM (
+SELECT track, onto, change, sum(pred)::BIGINT AS pred, sum(gold)::BIGINT AS gold, sum(hit)::BIGINT AS hit FROM ({parts}) GROUP BY GROUPING SETS ((track, onto, change), (track, change), (change)))"""
+
+
+@query("w04_submeasures", _rolled())
 def w04(spark, sf):
-    t, m = all_small(spark, sf), Medium(spark, sf)
-    small = metrics.by_change(t.diff(), t.gold, ("onto",)).select(F.lit("small").alias("track"), "*")
-    return small.unionByName(metrics.by_change(m.diff(), m.gold, ("onto",)).select(F.lit("medium").alias("track"), "*"))
+    """The four sub-measures per ontology, per track (``onto`` null) and over all (both null)."""
+    t, m = all_small(spark, sf, drift=DRIFT), Medium(spark, sf)
+    runs = [("small", t.diff(), t.gold), ("medium", m.diff(), m.gold)]
+    runs += [("large", x.diff(), x.gold) for x in (Large(document_sets(spark, sf)), Large(order_sets(spark, sf)))]
+    counts = [metrics.scored_counts(found, gold, ["onto", "change"]).select(F.lit(track).alias("track"), "*") for track, found, gold in runs]
+    rows = counts[0].unionByName(counts[1]).unionByName(counts[2]).unionByName(counts[3])
+    total = [F.sum(c).alias(c) for c in ("pred", "gold", "hit")]
+    return metrics.with_measures(rows.groupingSets([["track", "onto", "change"], ["track", "change"], ["change"]], "track", "onto", "change").agg(*total))
+
+
+# The half of the synonym corpus that the scorer of W5 knows.
+LEXICON = {"small": "little", "hot": "warm", "old": "aged", "red": "crimson"}
+CANON = "list_distinct(list_transform({0}, lambda x: CASE x " + " ".join(f"WHEN '{a}' THEN '{b}'" for a, b in LEXICON.items()) + " ELSE x END))"
+
+
+def _canon_ppm(a: str, b: str) -> str:
+    x, y = CANON.format(TOKENS.format(a)), CANON.format(TOKENS.format(b))
+    both = f"len(list_intersect({x}, {y}))"
+    return f"least(({both} * 1000000) // (len({x}) + len({y}) - {both}), 999999)::BIGINT"
+
+
+def canonical_tokens(name):
+    known = F.create_map(*[F.lit(x) for pair in LEXICON.items() for x in pair])
+    return F.array_distinct(F.transform(textnorm.tokens(name), lambda w: F.coalesce(F.try_element_at(known, w), w)))
 
 
-@query("w05_versioning_vs_matching")
+def by_lexicon(a, b, spec: RunSpec = RunSpec()):
+    """Names by their tokens, of which a part of the synonyms is known."""
+    side = lambda d: d.select("onto", "e", canonical_tokens(F.col("name")).alias("t"))
+    return candidates.similar_sets(side(a), side(b), spec.threshold_ppm, spec.k)
+
+
+SYN_PAIRS = "t AS (SELECT v.name, now || substr(v.name, length(was) + 1) AS other FROM vocab v JOIN adj ON split_part(v.name, ' ', 1) = was)"
+W5 = f"""SELECT 'versioning' AS task, pred, gold, hit, precision, recall, f1 FROM ({prefix("partname")}
+scored AS (SELECT o.onto, o.e AS e1, n.e AS e2, {_canon_ppm("o.name", "n.name")} AS score_ppm FROM oldr o JOIN newr n USING (onto)),{resolved()}{classes()},
+a AS (SELECT 'matched' AS change, e1, e2 FROM changes WHERE change IN ('remain', 'update')), g AS (SELECT 'matched' AS change, e1, e2 FROM gold WHERE change IN ('remain', 'update')) {measures("change", "a", "g")})
+UNION ALL SELECT 'matching', pred, gold, hit, precision, recall, f1 FROM ({prefix("partname")} {SYN_PAIRS},
+scored AS (SELECT 'om' AS onto, v.e AS e1, 'alt/' || t.other AS e2, {_canon_ppm("v.name", "t.other")} AS score_ppm FROM vocab v, t),{resolved()}
+g AS (SELECT 'om' AS onto, 'part/' || name AS e1, 'alt/' || other AS e2 FROM t) {measures("onto", "upd", "g")})"""
+
+
+@query("w05_versioning_vs_matching", W5)
 def w05(spark, sf):
-    """Versioning (pooled, part names) against matching part names with their synonym vocabulary."""
+    """Versioning of part names against matching them with their synonym vocabulary: one scorer, one threshold."""
     t = part_names(spark, sf)
-    ov = metrics.pooled(t.diff("name", RunSpec(threshold_ppm=300_000)), t.gold).select(F.lit("versioning").alias("task"), "pred", "gold", "hit", "precision", "recall", "f1")
-    return ov.unionByName(q06(spark, sf).select(F.lit("matching").alias("task"), "pred", "gold", "hit", "precision", "recall", "f1"))
+    kept = ("pred", "gold", "hit", "precision", "recall", "f1")
+    ov = metrics.pooled(classify.version_diff(t.old, t.new, by_lexicon), t.gold)
+    syn = testbed.synonyms_from_names(t.ents).select("e", F.substring_index("e_new", "/", -1).alias("name"))
+    target = syn.select(F.lit("om").alias("onto"), F.concat(F.lit("alt/"), "name").alias("e"), "name")
+    found = classify.updates(by_lexicon(t.ents.select(F.lit("om").alias("onto"), "e", "name"), target), RunSpec())
+    truth = syn.select(F.lit("om").alias("onto"), F.col("e").alias("e1"), F.concat(F.lit("alt/"), "name").alias("e2"))
+    om = metrics.with_measures(metrics.scored_counts(found, truth, ["onto"]))
+    return ov.select(F.lit("versioning").alias("task"), *kept).unionByName(om.select(F.lit("matching").alias("task"), *kept))
+
 
+COVERAGES = (10_000, 5000, 2500, 0)
+#: The same testbeds, scorers and thresholds at every coverage; none is the run without cross-references.
+LINKED = """
+prior AS (SELECT DISTINCT xo.onto, xo.e AS e1, xn.e AS e2 FROM xo JOIN xn USING (onto, e3)),
+oldu AS (SELECT * FROM olde WHERE e NOT IN (SELECT e FROM xo)), newu AS (SELECT * FROM newe WHERE e NOT IN (SELECT e FROM xn)),
+rem2 AS (SELECT o.onto, o.e FROM oldu o JOIN newu n USING (onto, e)),"""
 
-OFF = "fo AS (SELECT 'off' AS x, * FROM ({0}))"
+
+def linked_sets(versions: str, reference: str, coverage: int) -> str:
+    return f"""{versions} kept AS (SELECT l.*, r.e3 FROM labels l JOIN ({reference}) r ON r.e = l.e WHERE {_draw("42x", "l.e", 10000)} < {coverage}),
+xo AS (SELECT onto, e, e3 FROM kept WHERE change <> 'add'), xn AS (SELECT onto, coalesce(e_new, e) AS e, e3 FROM kept WHERE change <> 'delete'),{LINKED}{shared_facts("oldu", "newu", "rem2")}{resolved()}{XDIFF}"""
+
+
+def _w06() -> str:
+    own = "SELECT e, 'alt/' || e AS e3 FROM ents"
+    rows = []
+    for c in COVERAGES:
+        for track, sql in (("small", f"{xr(c, prefix(drift=DRIFT))}{POST}{XDIFF}"), ("medium", linked_sets(MED, own, c))):
+            rows.append(f"SELECT '{track}' AS track, {c}::BIGINT AS coverage, * FROM ({sql} {measures('change', 'xchanges')}) WHERE change = 'update'")
+    return " UNION ALL ".join(rows)
 
 
-@query("w06_xref_gain", " UNION ALL ".join(f"SELECT {c}::BIGINT AS coverage, * FROM ({xr(c)}{POST}{XDIFF} {measures('change', 'xchanges')}) WHERE change = 'update'" for c in (10_000, 5000, 2500, 0)))
+@query("w06_xref_gain", _w06())
 def w06(spark, sf):
-    t = part_names(spark, sf)
+    """What cross-references of falling coverage give to update, on the small and the medium track."""
+    t, m = all_small(spark, sf, drift=DRIFT), Medium(spark, sf)
     rows = []
-    for c in (10_000, 5000, 2500, 0):
-        found = xref.version_diff_xref(t.old, t.new, written(t.xref(c), "xref"), t.by_structure, t.spec)
-        rows.append(metrics.by_change(found, t.gold).filter("change = 'update'").select(F.lit(c).cast("long").alias("coverage"), "*"))
-    return rows[0].unionByName(rows[1]).unionByName(rows[2]).unionByName(rows[3])
+    for c in COVERAGES:
+        for track, x, scorer in (("small", t, t.by_structure), ("medium", m, m.scorer)):
+            found = xref.version_diff_xref(x.old, x.new, written(x.xref(c), "xref"), scorer)
+            rows.append(metrics.by_change(found, x.gold).filter("change = 'update'").select(F.lit(track).alias("track"), F.lit(c).cast("long").alias("coverage"), "*"))
+    return functools.reduce(lambda a, b: a.unionByName(b), rows)
 
 
 @query("w06_document_xref", "WITH l AS (SELECT d.doc_id, b.item_id FROM documents d JOIN benchmark b ON contains(d.text, b.text)), n AS (SELECT item_id, count(*) AS k FROM l GROUP BY item_id) SELECT count(*) AS links, count(DISTINCT doc_id) AS documents, count(DISTINCT item_id) AS items, (SELECT count(*) FROM n WHERE k = 1) AS functional FROM l")
@@ -161,7 +286,25 @@ def w06d(spark, sf):
     return per.agg(F.count("*").alias("links"), F.countDistinct("e").alias("documents"), F.countDistinct("e3").alias("items"), F.count_if(F.col("k") == 1).alias("functional"))
 
 
+@query("w06_document_gain")
+def w06e(spark, sf):
+    """Documents with the benchmark as the third ontology: update without and with its cross-references.
+
+    Several documents hold one passage, so prior pairs are many-to-many and made one-to-one, equal names first.
+    """
+    x = Large(document_sets(spark, sf))
+    links = document_links(spark, sf).select(F.lit("benchmark").alias("ref_id"), F.lit("documents").alias("onto"), "e", "e3", "score_ppm")
+    scorer = lambda a, b: candidates.similar_sets(a, b, RunSpec().threshold_ppm, RunSpec().k)
+    rows = []
+    for c in (10_000, 0):
+        known = written(xref.from_testbed(links, x.labels, RunSpec(coverage=c)), "xref")
+        found = xref.version_diff_xref(x.old, x.new, known, scorer)
+        rows.append(metrics.by_change(found, x.gold).select(F.lit(c).cast("long").alias("coverage"), "*"))
+    return rows[0].unionByName(rows[1])
+
+
 SETTINGS = [(s, k) for s in (300_000, 500_000, 600_000, 700_000, 800_000, 900_000, 950_000, 1_000_000) for k in (1, 2, 3, 5, 10)]
+LARGE_SETTINGS = [(s, k) for s in (500_000, 700_000, 800_000, 900_000, 950_000, 1_000_000) for k in (1, 3, 10)]
 
 
 def _sweep_sql(s, k):
@@ -169,22 +312,41 @@ def _sweep_sql(s, k):
 FROM (SELECT (SELECT count(*) FROM rem) AS remain, (SELECT count(*) FROM olde) AS n_old, (SELECT count(*) FROM newe) AS n_new, (SELECT count(*) FROM m{s}_{k}) AS update, (SELECT count(*) FROM m{s}_{k} m JOIN gold g ON g.change = 'update' AND g.e1 = m.e1 AND g.e2 = m.e2) AS hit, (SELECT count(*) FROM gold WHERE change = 'update') AS gold)"""
 
 
-@query("w07_sweep", NAMES + "".join(resolved(s, k, name=f"m{s}_{k}") for s, k in SETTINGS) + " z AS (SELECT 1) " + " UNION ALL ".join(_sweep_sql(s, k) for s, k in SETTINGS))
+def _swept(sql: str, pairs) -> str:
+    sql = sql.rstrip().removesuffix("),").rstrip() + "),"
+    return sql.replace("\nscored AS (", "\nscored AS MATERIALIZED (") + "".join(resolved(s, k, name=f"m{s}_{k}") for s, k in pairs) + " z AS (SELECT 1) " + " UNION ALL ".join(_sweep_sql(s, k) for s, k in pairs)
+
+
+def _sweep(spark, scored, pairs, x):
+    params = sweep.settings(spark, sorted({s for s, _ in pairs}), sorted({k for _, k in pairs}))
+    return sweep.sweep_counts(sweep.sweep(written(scored, "scored"), params), params, classify.remain(x.old, x.new), x.old, x.new, x.gold)
+
+
+@query("w07_sweep", _swept(NAMES, SETTINGS))
 def w07(spark, sf):
     """All settings of threshold and top-k; pairs are scored once."""
     t = part_names(spark, sf)
-    scored = written(t.by_name(*classify.residuals(t.old, t.new)), "scored")
-    params = sweep.settings(spark, sorted({s for s, _ in SETTINGS}), sorted({k for _, k in SETTINGS}))
-    return sweep.sweep_counts(sweep.sweep(scored, params), params, classify.remain(t.old, t.new), t.old, t.new, t.gold)
+    return _sweep(spark, t.by_name(*classify.residuals(t.old, t.new)), SETTINGS, t)
 
 
-@query("w08_replicas", " UNION ALL ".join(f"SELECT {seed}::BIGINT AS seed, * FROM ({prefix('partname', seed=seed)}{STRUCTURE}{resolved()}{classes()} {measures('change')})" for seed in (1, 2, 3)))
+@query("w07_sweep_documents", _swept(LARGE_DOCS, LARGE_SETTINGS))
+def w07d(spark, sf):
+    """The sweep over documents; pairs are scored once, at the least threshold."""
+    x = Large(document_sets(spark, sf))
+    return _sweep(spark, x.scored(min(s for s, _ in LARGE_SETTINGS), max(k for _, k in LARGE_SETTINGS)), LARGE_SETTINGS, x)
+
+
+SEEDS = (1, 2, 3, 4, 5)
+
+
+@query("w08_replicas", "SELECT onto, change, count(f1) AS n, round(avg(f1), 6) AS mean, round(stddev_samp(f1), 6) AS spread FROM (" + " UNION ALL ".join(f"SELECT {seed}::BIGINT AS seed, * FROM ({prefix(seed=seed, drift=DRIFT)}{STRUCTURE}{resolved()}{classes()} {measures('onto, change')})" for seed in SEEDS) + ") WHERE f1 IS NOT NULL GROUP BY onto, change")
 def w08(spark, sf):
+    """Five fresh testbeds of the small track: mean and spread of F1 per ontology and class."""
     rows = []
-    for seed in (1, 2, 3):
-        t = part_names(spark, sf, RunSpec(seed=seed))
-        rows.append(metrics.by_change(t.diff(), t.gold).select(F.lit(seed).cast("long").alias("seed"), "*"))
-    return rows[0].unionByName(rows[1]).unionByName(rows[2])
+    for seed in SEEDS:
+        t = all_small(spark, sf, RunSpec(seed=seed), DRIFT)
+        rows.append(metrics.by_change(t.diff(), t.gold, ("onto",)).select("onto", "change", "f1").filter("f1 is not null"))
+    return metrics.replica_stats(functools.reduce(lambda a, b: a.unionByName(b), rows), ["onto", "change"], "f1")
 
 
 CHAIN = "FROM (VALUES ('hasAuthor', 'writtenBy'), ('writtenBy', 'isWrittenBy')) AS t(e1, e2)"
@@ -231,7 +393,7 @@ LATEST = "SELECT o_custkey AS k, arg_max(o_orderpriority, (o_orderdate, o_orderk
 def w12(spark, sf):
     """Two versions nobody synthesised: a customer's latest priority in 1999 and in 2000."""
     orders = sources.load(spark, sf, "orders")
-    last = lambda y: orders.filter(F.year("o_orderdate") == y).groupBy(F.col("o_custkey").alias("k")).agg(F.max_by("o_orderpriority", F.struct("o_orderdate", "o_orderkey")).alias(f"p{y}"))
+    last = lambda y: orders.filter((F.col("o_orderdate") >= F.lit(f"{y}-01-01").cast("timestamp_ntz")) & (F.col("o_orderdate") < F.lit(f"{y + 1}-01-01").cast("timestamp_ntz"))).groupBy(F.col("o_custkey").alias("k")).agg(F.max_by("o_orderpriority", F.struct("o_orderdate", "o_orderkey")).alias(f"p{y}"))
     both = last(1999).join(last(2000), "k", "full_outer")
     change = F.when(F.col("p1999").isNull(), "add").when(F.col("p2000").isNull(), "delete").when(F.col("p1999") == F.col("p2000"), "remain").otherwise("update")
     return both.groupBy(change.alias("change")).agg(F.count("*").alias("n"))
@@ -287,18 +449,25 @@ def w17(spark, sf):
     return a.join(b, F.col("key") == F.col("e2")).filter("e1 <> e2").select("e1", "e2")
 
 
-@query("w18_turns", f"WITH c AS (SELECT conv_id || '/' || turn AS e, text, {_draw('42', "conv_id || '/' || turn", 10000)} AS u FROM conversations), one AS (SELECT text FROM c GROUP BY text HAVING count(*) = 1) SELECT CASE WHEN u < 7000 THEN 'remain' ELSE 'update' END AS change, count(*) AS n FROM c WHERE u < 8000 AND (u < 7000 OR text IN (SELECT text FROM one)) GROUP BY 1")
+TURNS = f"""WITH c AS (SELECT 'turns' AS onto, conv_id || '/' || turn AS e, text FROM conversations),
+labels AS (SELECT *, CASE WHEN change = 'update' THEN e || '-n' END AS e_new FROM (SELECT *, CASE WHEN u < 7000 THEN 'remain' WHEN u < 8000 THEN 'update' WHEN u < 9000 THEN 'add' ELSE 'delete' END AS change FROM (SELECT *, {_draw('42', 'e', 10000)} AS u FROM c))),
+olde AS (SELECT onto, e, text FROM labels WHERE change <> 'add'), newe AS (SELECT onto, coalesce(e_new, e) AS e, text FROM labels WHERE change <> 'delete'), rem AS (SELECT o.onto, o.e FROM olde o JOIN newe n USING (onto, e)),
+scored AS (SELECT o.onto, o.e AS e1, n.e AS e2, 999999::BIGINT AS score_ppm FROM olde o JOIN newe n USING (onto, text) WHERE o.e NOT IN (SELECT e FROM rem) AND n.e NOT IN (SELECT e FROM rem)),"""
+
+
+@query("w18_turns", TURNS + resolved() + classes() + " SELECT change, count(*) AS n FROM changes GROUP BY change")
 def w18(spark, sf):
-    """Turns whose identifiers change are found again by their annotation, the text."""
-    c = sources.load(spark, sf, "conversations").select(F.concat_ws("/", "conv_id", "turn").alias("e"), "text")
-    u = textnorm.draw("42", F.col("e"), 10_000)
-    old = c.filter(u < 8000)
-    new = c.filter(u < 8000).select(F.when(u >= 7000, F.concat("e", F.lit("-n"))).otherwise(F.col("e")).alias("e2"), F.col("text").alias("t2"))
-    same = old.join(new, F.col("e") == F.col("e2"), "left_semi").select(F.lit("remain").alias("change"))
-    single = c.groupBy("text").agg(F.count("*").alias("n")).filter("n = 1").select("text")
-    rest_old, rest_new = old.join(new, F.col("e") == F.col("e2"), "left_anti"), new.join(old, F.col("e") == F.col("e2"), "left_anti")
-    moved = rest_old.join(single, "text").join(rest_new, F.col("text") == F.col("t2")).select(F.lit("update").alias("change"))
-    return same.unionByName(moved).groupBy("change").agg(F.count("*").alias("n"))
+    """Turns in four classes; those whose identifiers change are found again by their annotation, the text."""
+    c = sources.load(spark, sf, "conversations").select(F.lit("turns").alias("onto"), F.concat_ws("/", "conv_id", "turn").alias("e"), "text")
+    change = testbed.class_of("42", F.col("e"), RunSpec().weights)
+    old = c.filter(change != "add")
+    new = c.filter(change != "delete").withColumn("e", F.when(change == "update", F.concat("e", F.lit("-n"))).otherwise(F.col("e")))
+
+    def same_text(a, b):
+        first = b.withColumn("r", F.row_number().over(Window.partitionBy("text").orderBy("e"))).filter(F.col("r") <= RunSpec().k)
+        return a.select("onto", F.col("e").alias("e1"), "text").join(first.select(F.col("e").alias("e2"), "text"), "text").select("onto", "e1", "e2", F.lit(999_999).cast("long").alias("score_ppm"))
+
+    return classify.version_diff(old, new, same_text).groupBy("change").agg(F.count("*").alias("n"))
 
 
 @query("w19_partial_notes", "SELECT CASE WHEN l.quality IS NOT NULL THEN 'label' WHEN d.text IS NOT NULL THEN 'note' ELSE 'name' END AS shown_by, count(*) AS n FROM documents d LEFT JOIN (SELECT doc_id, max(quality) AS quality FROM labels GROUP BY doc_id) l USING (doc_id) GROUP BY 1")

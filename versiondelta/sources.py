@@ -31,8 +31,8 @@ SCHEMAS: dict[str, list[tuple[str, T.DataType]]] = {
 
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """One of the given tables; the reader prunes columns and takes filters."""
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    """One of the given tables, by its stated schema; the reader prunes columns and takes filters."""
+    return spark.read.schema(T.StructType([T.StructField(n, t) for n, t in SCHEMAS[name]])).parquet(f"{sf_dir}/{name}.parquet")
 
 
 #: ontology: (table, column, prefix, kind, predicate, key column of the instance that carries it)

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -108,15 +107,16 @@ def last_state(events: DataFrame, silent_ms: int = 5 * 86_400_000) -> DataFrame:
 
 
 def diff_of_batches(events: DataFrame, act: Callable[[DataFrame, int], None]):
-    """A query that hands the exact diff of each micro-batch's users against the batch before to ``act``."""
-    before: list[DataFrame] = []
+    """A query that hands the exact diff of each micro-batch's users against the batch before to ``act``.
 
-    def run(batch: DataFrame, number: int) -> None:
-        from .storage import written
+    Versions are kept by batch number in the shared folder, so a batch that is run again, also after a restart, meets the same one before it.
+    """
+    spark, base = events.sparkSession, f"{shared_dir(events.sparkSession)}/diff-{uuid.uuid4().hex}"
 
-        now = written(batch.select(F.lit("users").alias("onto"), F.concat(F.lit("user/"), "user_id").alias("e")).distinct(), "version")
-        if before:
-            act(exact_diff(before[0], now), number)
-        before[:] = [now]
+    def run(batch: DataFrame, number: int) -> None:
+        batch.select(F.lit("users").alias("onto"), F.concat(F.lit("user/"), "user_id").alias("e")).distinct().write.mode("overwrite").parquet(f"{base}/version-{number}")
+        version = lambda n: spark.read.schema("onto string, e string").parquet(f"{base}/version-{n}")
+        if number:
+            act(exact_diff(version(number - 1), version(number)), number)
 
-    return events.writeStream.option("checkpointLocation", tempfile.mkdtemp(prefix="vd-stream-") if not shared_dir(events.sparkSession) else f"{shared_dir(events.sparkSession)}/diff-{uuid.uuid4().hex}").trigger(availableNow=True).foreachBatch(run).start()
+    return events.writeStream.option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(run).start()

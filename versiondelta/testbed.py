@@ -122,6 +122,15 @@ def renamed(triples: DataFrame, names: DataFrame) -> DataFrame:
     return out.select(*rest, *[F.coalesce(f"new_{x}", x).alias(x) for x in ("s", "p", "o")], touched.alias("touched"))
 
 
+def drifted(seed: str, e: Column, fact: Column, most: int) -> Column:
+    """Whether a fact of a renamed entity is lost in the new version.
+
+    Every entity has a severity of its own below ``most`` basis points, drawn by hash; that share of its facts goes. Without
+    drift the facts alone give every renamed entity away, and no threshold could miss one.
+    """
+    return draw(f"{seed}n", F.concat_ws("|", e, fact), 10_000) < draw(f"{seed}v", e, most)
+
+
 def operation_lists(truth: DataFrame) -> DataFrame:
     """What has to be done: rows of the update, add and delete lists."""
     return truth.filter("change <> 'remain'")

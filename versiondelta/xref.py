@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from .classify import Scorer, added, deleted, remain, residuals, updates
 from .similarity import FULL
 from .spec import RunSpec
+from .storage import written
 from .textnorm import draw
 
 
@@ -99,5 +100,5 @@ def version_diff_xref(old: DataFrame, new: DataFrame, xref: DataFrame, scorer: S
     else:
         rest_old = old.join(prior.select("onto", F.col("e1").alias("e")), ["onto", "e"], "left_anti")
         rest_new = new.join(prior.select("onto", F.col("e2").alias("e")), ["onto", "e"], "left_anti")
-    matched = prior.unionByName(posterior(rest_old, rest_new, scorer, spec))
+    matched = written(prior.unionByName(posterior(rest_old, rest_new, scorer, spec)), "matched")  # read three times
     return matched.unionByName(deleted(old, matched)).unionByName(added(new, matched))
