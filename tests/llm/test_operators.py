@@ -52,7 +52,7 @@ def labels_of(spark, *rows):
 # 1 ------------------------------------------------------------------------------------------------
 
 
-def fewest_edits(pattern: bytes, text: bytes) -> int:
+def fewest_edits(pattern: str, text: str) -> int:
     row = [0] * (len(text) + 1)
     for i, p in enumerate(pattern, 1):
         before, row = row, [i]
@@ -91,6 +91,43 @@ def test_decontamination_brute_force(spark):
     assert {r.doc_id for r in kept.collect()} == set(range(len(texts))) - {d for d, _ in want}
 
 
+def test_decontamination_of_typographic_variants_and_repeats(spark):
+    plain = "the teacher said don't go - it's the old road, and the river - wide and cold - runs by the mill at noon"
+    curly = plain.replace("'", "\u2019").replace(" - ", "\u2014").replace("old", "\u00f6ld")
+    greek = "\u0393\u03bd\u1ff6\u03b8\u03b9 \u03c3\u03b5\u03b1\u03c5\u03c4\u03cc\u03bd \u03ba\u03b1\u03b9 \u03bc\u03b7\u03b4\u03ad\u03bd \u1f04\u03b3\u03b1\u03bd"
+    docs = docs_of(spark, [f"so \u00ab{curly}\u00bb he wrote", "a\0b " + greek.title() + "\u2026 and so on", "\u00ab nothing \u00bb", f"x {plain}", f"x {plain}"])
+    docs = docs.unionByName(docs.filter("doc_id = 3")).unionByName(docs.filter("doc_id = 3").withColumn("doc_id", F.lit(None).cast("long")))
+    items = spark.createDataFrame([(1, plain), (2, greek), (3, plain)], "item_id long, text string")
+    got = sorted(((r.doc_id, r.item_id, r.edits) for r in decontamination.leaks(docs, items).collect()), key=str)
+    assert got == sorted([(0, 1, 2), (0, 3, 2), (1, 2, 0), *[(d, i, 0) for d in (3, 3, 4, None) for i in (1, 3)]], key=str)
+
+
+def test_banded_alignment_in_its_band():
+    import time
+
+    import numpy as np
+
+    rng = random.Random(4)
+    points = lambda s: np.frombuffer(s.encode("utf-32-le"), np.uint32)
+    for _ in range(60):
+        p = "".join(rng.choice("ab\u00e9") for _ in range(rng.randint(8, 40)))
+        own = list(p)
+        for _ in range(rng.randint(0, 4)):
+            at = rng.randrange(len(own))
+            own[at : at + rng.randint(0, 1)] = rng.choice(["", "a", "zz"])
+        before = "".join(rng.choice("ab") for _ in range(rng.randint(0, 9)))
+        t = before + "".join(own) + "".join(rng.choice("ab") for _ in range(5))
+        want = fewest_edits(p, t)
+        got = decontamination.banded(points(p), points(t), 0, len(t), 4)
+        assert (got[0] if got else None) == (want if want <= 4 else None)
+        if got:
+            assert fewest_edits(p, t[got[1] : got[2]]) == got[0]
+    long = "".join(rng.choice("abcd") for _ in range(20_000))
+    began = time.time()
+    assert decontamination.banded(points(long), points("x" * 500 + long[:9000] + "q" + long[9000:]), 495, 505, 20)[0] == 1
+    assert time.time() - began < 3
+
+
 def test_decontamination_blocks_and_empties(spark, sf):
     docs, items = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/benchmark.parquet")
     whole = rows_of(decontamination.leaks(docs, items))

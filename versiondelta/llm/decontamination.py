@@ -1,7 +1,7 @@
 """Benchmark decontamination by q-gram lemma filtering (operator 1).
 
-A benchmark passage of m characters (normal form: lower case, every run of other characters than
-letters and digits one space) leaks into a document if some stretch of the document is within
+A benchmark passage of m characters (code points of the normal form: lower case, every run of other
+characters than letters and digits, of any script, one space) leaks into a document if some stretch of the document is within
 ``k = floor(rate * m)`` edits of it. By the q-gram lemma such a stretch shares at least
 ``m - q + 1 - q * k`` of the passage's q-grams, all on neighbouring diagonals. So
 
@@ -12,7 +12,7 @@ letters and digits one space) leaks into a document if some stretch of the docum
 2. the hits left are put on diagonals (place in the document minus place in the passage), which
    are cut into bands of width ``2 (k + 1)`` that overlap by half; a band keeps its passage only
    if it holds enough distinct q-grams of it;
-3. each region left is verified by banded alignment (only cells within the band are computed).
+3. each region left is verified by banded alignment: a row has the region's diagonals and k on either side, no more.
 
 The passages are sent to the tasks in blocks of at most ``block_chars`` characters, the
 documents are read once per block; a passage longer than a block is a block of its own. ``k`` is lowered where the bound would fall
@@ -33,7 +33,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import once_per_worker, table, written
 
 HIT = "doc_id long, item_id long, start long, stop long, edits long"
 
@@ -46,13 +46,47 @@ class LeakSpec:
     block_chars: int = 4_000_000
 
 
-Q = 8  # characters of a gram; eight bytes are one 64-bit number
+Q = 8  # characters of a gram, one byte each; eight bytes are one 64-bit number
 
 
-def normal(text: str | None) -> bytes:
-    """The normal form as bytes; characters outside ASCII keep their UTF-8 bytes."""
-    keep = bytes(b if b >= 128 or chr(b).isalnum() else 32 for b in range(256))
-    return b" ".join((text or "").lower().encode("utf-8", "surrogatepass").translate(keep).split())
+def letters():
+    """For each code point the byte that stands for it in grams: itself or, outside ASCII, one of the upper 128; 32 for what is no
+    letter or digit, 0 for the mark between texts. Equal texts have equal bytes and an edit of a character is one of a byte, so the
+    lemma holds; alignment compares code points."""
+    import numpy as np
+
+    table = np.full(0x110000, 32, np.uint8)
+    known = np.fromiter((c for c in range(0x110000) if chr(c).isalnum()), np.int64)
+    table[known] = np.where(known < 128, known, 128 + known % 128)
+    table[0] = 0
+    return table
+
+
+def normalised(texts: list[str | None]):
+    """All texts in normal form, one after the other with a mark between: code points, their bytes, and where each text starts and stops."""
+    import numpy as np
+
+    joined = "\0".join((t or "").replace("\0", " ") for t in texts).lower()
+    points = np.frombuffer(joined.encode("utf-32-le", "surrogatepass"), np.uint32)
+    data = once_per_worker(("letters",), letters)[points]
+    solid = np.flatnonzero(data != 32)
+    points, data = points[solid], data[solid]
+    gap = (np.diff(solid) > 1) & (data[:-1] != 0) & (data[1:] != 0)
+    at = np.arange(len(solid)) + np.concatenate(([0], np.cumsum(gap))) if len(solid) else solid
+    size = int(at[-1]) + 1 if len(solid) else 0
+    out, codes = np.full(size, 32, np.uint32), np.full(size, 32, np.uint8)
+    out[at], codes[at] = points, data
+    marks = np.flatnonzero(codes == 0)
+    return out, codes, np.concatenate(([0], marks + 1)), np.concatenate((marks, [size]))
+
+
+def text_of(points) -> str:
+    return points.tobytes().decode("utf-32-le", "surrogatepass")
+
+
+def normal(text: str | None) -> str:
+    """The normal form of one text."""
+    return text_of(normalised([text])[0])
 
 
 def grams(data: bytes):
@@ -63,29 +97,38 @@ def grams(data: bytes):
     return np.ndarray((max(n, 0),), "<u8", data, strides=(1,)).astype(np.uint64) if n > 0 else np.empty(0, np.uint64)
 
 
-def banded(pattern: bytes, text: bytes, most: int) -> tuple[int, int, int] | None:
-    """Fewest edits (at most ``most``) of ``pattern`` against a stretch of ``text``: (edits, start, stop).
+def banded(pattern, text, low: int, high: int, most: int) -> tuple[int, int, int] | None:
+    """Fewest edits (at most ``most``) of ``pattern`` against a stretch of ``text`` (code points): (edits, start, stop).
 
-    ``text`` is the region around one diagonal band, so only cells within ``len(text) - len(pattern)
-    + most`` of the band are met; a row whose least value exceeds ``most`` ends the search.
+    Only alignments that start on a diagonal from ``low`` to ``high`` are asked for; with ``most`` edits they stay within ``most``
+    diagonals of it, so a row has ``high - low + 2 most + 1`` cells, whatever the lengths. A row whose least value exceeds
+    ``most`` ends the search.
     """
     import numpy as np
 
-    p, t = np.frombuffer(pattern, np.uint8), np.frombuffer(text, np.uint8)
-    n = len(t)
-    row, begin, steps = np.zeros(n + 1, np.int64), np.arange(n + 1), np.arange(n + 1)
-    for i in range(1, len(p) + 1):
-        diagonal, above = row[:-1] + (t != p[i - 1]), row[1:] + 1
+    first, width, n, far = low - most, high - low + 2 * most + 1, len(text), most + 1
+    steps = np.arange(width)
+    padded = np.full(len(pattern) + width + 1, 0xFFFFFFFF, np.uint32)  # text from column first - 1 on, nothing outside
+    a, z = max(0, first - 1), min(n, first + len(pattern) + width)
+    if z > a:
+        padded[a - first + 1 : z - first + 1] = text[a:z]
+    begin = first + steps
+    row = np.where((begin >= 0) & (begin <= n), 0, far)
+    for i in range(1, len(pattern) + 1):
+        diagonal = row + (padded[i : i + width] != pattern[i - 1])
+        above = np.append(row[1:] + 1, far)
         take = diagonal <= above
-        best = np.concatenate(([i], np.where(take, diagonal, above)))
-        origin = np.concatenate(([0], np.where(take, begin[:-1], begin[1:])))
-        low = np.minimum.accumulate(best - steps)  # insertions run to the right
-        source = np.maximum.accumulate(np.where(best - steps == low, steps, 0))
-        row, begin = low + steps, origin[source]
+        best = np.where(take, diagonal, above)
+        origin = np.where(take, begin, np.append(begin[1:], 0))
+        column = first + i + steps
+        best[(column < 0) | (column > n)] = far
+        lowest = np.minimum.accumulate(best - steps)  # insertions run to the right
+        source = np.maximum.accumulate(np.where(best - steps == lowest, steps, 0))
+        row, begin = np.minimum(lowest + steps, far), origin[source]
         if row.min() > most:
             return None
-    j = int(np.lexsort((steps, row))[0])
-    return (int(row[j]), int(begin[j]), j) if row[j] <= most else None
+    j = int(np.argmin(row))
+    return (int(row[j]), int(begin[j]), first + len(pattern) + j) if row[j] <= most else None
 
 
 class Passages:
@@ -94,14 +137,15 @@ class Passages:
     def __init__(self, items: list[tuple[int, str]], rate: float) -> None:
         import numpy as np
 
-        own = [(i, normal(t)) for i, t in items]
-        self.short = [(i, p) for i, p in own if 0 < len(p) < Q]
-        own = [(i, p) for i, p in own if len(p) >= Q]
-        self.ids, self.text = [i for i, _ in own], [p for _, p in own]
+        points, data, starts, stops = normalised([t for _, t in items])
+        own = [(i, points[a:z], data[a:z].tobytes()) for (i, _), a, z in zip(items, starts, stops)]
+        self.short = [(i, text_of(p)) for i, p, _ in own if 0 < len(p) < Q]
+        own = [x for x in own if len(x[1]) >= Q]
+        self.ids, self.text = [i for i, _, _ in own], [p for _, p, _ in own]
         size = np.array([len(p) for p in self.text], np.int64)
         self.budget = np.minimum((size * rate).astype(np.int64), (size - Q) // Q)
         self.bound = size - Q + 1 - Q * self.budget
-        codes = np.concatenate([grams(p) for p in self.text] or [np.empty(0, np.uint64)])
+        codes = np.concatenate([grams(d) for _, _, d in own] or [np.empty(0, np.uint64)])
         item = np.repeat(np.arange(len(own)), size - Q + 1)
         place = np.concatenate([np.arange(n - Q + 1) for n in size] or [np.empty(0, np.int64)])
         order = np.argsort(codes, kind="stable")
@@ -144,7 +188,7 @@ class Passages:
             seeds = seeds[grown >= self.run]
         return seeds
 
-    def find(self, buffer: bytes, starts):
+    def find(self, buffer: bytes, starts, stops):
         """(document number, item number, low and high diagonal) of every region that keeps its passage's bound."""
         import numpy as np
 
@@ -174,7 +218,7 @@ class Passages:
             seed, item, place = seed[ok], item[ok], place[ok]
             doc = np.searchsorted(starts, seed, "right") - 1
             found.update(zip(doc.tolist(), item.tolist(), ((seed - starts[doc] - place) // (self.budget[item] + 1)).tolist()))
-        return [r for d, i, band in sorted(found) if (r := self.region(every, starts, d, i, band))]
+        return [r for d, i, band in sorted(found) if (r := self.region(every, int(starts[d]), int(stops[d]), d, i, band))]
 
     @staticmethod
     def parts(ends, most: int = 2_000_000):
@@ -186,14 +230,13 @@ class Passages:
             yield lo, hi
             lo = hi
 
-    def region(self, every, starts, d: int, i: int, band: int):
+    def region(self, every, begin: int, stop: int, d: int, i: int, band: int):
         """The lemma's count for one band and its two halves of overlap: the region, or None below the bound."""
         import numpy as np
 
         half, size = int(self.budget[i]) + 1, int(self.grams[i])
         low, high = (band - 1) * half, (band + 2) * half - 1
-        begin, end = int(starts[d]), int(starts[d + 1]) - Q if d + 1 < len(starts) else len(every)
-        first, last = max(begin, begin + low), min(end, begin + high + size)
+        first, last = max(begin, begin + low), min(stop - Q + 1, begin + high + size)
         own = self.flat[self.base[i] : self.base[i + 1]]
         order = np.argsort(own, kind="stable")
         codes = every[first:last].astype(np.uint64)
@@ -208,21 +251,15 @@ class Passages:
 
     def leaks(self, texts: list[str | None]):
         """(document number, item_id, start, stop, edits) of every leaking passage, positions in the normal form."""
-        import numpy as np
-
-        forms = [normal(t) for t in texts]
-        starts = np.cumsum([0, *(len(f) + Q for f in forms[:-1])])
+        points, data, starts, stops = normalised(texts)
         best: dict[tuple[int, int], tuple[int, int, int]] = {}
-        for d, i, low, high in self.find((b"\0" * Q).join(forms), starts):
-            pattern, k = self.text[i], int(self.budget[i])
-            begin, end = max(0, low - k), high + len(pattern) + k
-            if got := banded(pattern, forms[d][begin:end], k):
-                found = (got[0], begin + got[1], begin + got[2])
+        for d, i, low, high in self.find(data.tobytes(), starts, stops):
+            if found := banded(self.text[i], points[starts[d] : stops[d]], low, high, int(self.budget[i])):
                 best[d, self.ids[i]] = min(best.get((d, self.ids[i]), found), found)
-        for d, form in enumerate(forms):
-            padded = b" " + form + b" " if self.short else b""
+        for d in range(len(texts)) if self.short else ():
+            padded = f" {text_of(points[starts[d] : stops[d]])} "
             for i, p in self.short:
-                if (at := padded.find(b" " + p + b" ")) >= 0:
+                if (at := padded.find(f" {p} ")) >= 0:
                     best[d, i] = (0, at, at + len(p))
         return [(d, i, start, stop, edits) for (d, i), (edits, start, stop) in sorted(best.items())]
 
@@ -291,7 +328,9 @@ def without_leaks(docs: DataFrame, items: DataFrame, id_col: str = "item_id", te
         return run
 
     named = items.select(F.coalesce(F.col(id_col), F.lit(-1)).alias(id_col), text_col)
-    for block in blocks(named, spec, id_col, text_col):
+    for n, block in enumerate(blocks(named, spec, id_col, text_col)):
+        if n:  # one block's worker a task at a time
+            docs = written(docs, "unleaked")
         docs = docs.mapInArrow(run_on(spark.sparkContext.broadcast(block)), docs.schema)
     return docs
 
