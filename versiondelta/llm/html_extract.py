@@ -4,9 +4,9 @@ The standard library's parser is fed the page in pieces and its events build one
 a block is what lies between two block-level tags. Each line has a text-to-tag ratio, its
 characters over the tags met in it (one at least). The ratios are smoothed with a Gaussian and
 clustered at a threshold, the standard deviation of the smoothed ratios; lines above it are seeds
-of content. The content region is all the sectioning elements (``article``, ``main``) of the page where
-these hold most of the seeds' text, else the deepest element that encloses every seed, and every line in it
-is kept, however short, except lines inside boilerplate elements: menus, headers, footers, sidebars,
+of content; a page without one has no main text. The content region is what the seeds select: the
+sectioning elements (``article``, ``main``) that hold a seed where these hold most of the seeds' text, else the
+deepest element that encloses every seed; and every line in it is kept, however short, except lines inside boilerplate elements: menus, headers, footers, sidebars,
 forms, scripts, styles, templates, and elements whose class, identifier or role names adverts,
 notices, comments or navigation.
 
@@ -159,13 +159,11 @@ def main_text(html: str | None, piece: int = 1 << 16) -> str:
     smooth = smoothed([0.0 if bad else len(text) / max(1, tags) for text, tags, _, bad in lines])
     mean = sum(smooth) / len(smooth)
     threshold = (sum((x - mean) ** 2 for x in smooth) / len(smooth)) ** 0.5
-    seeds = [i for i in usable if smooth[i] >= threshold] or usable
-    weight: dict[int, int] = {}
-    for i in seeds:
-        for n in lines[i][2]:
-            weight[n] = weight.get(n, 0) + len(lines[i][0])
-    # all articles and mains, if they hold most of the seeds' text; else the deepest element that encloses every seed
-    marked = frozenset(parser.sections)
+    seeds = [i for i in usable if smooth[i] >= threshold and smooth[i] > 0]
+    if not seeds:
+        return ""
+    # the articles and mains with a seed, if they hold most of the seeds' text; else the deepest element that encloses every seed
+    marked = frozenset(parser.sections).intersection(*[{n for i in seeds for n in lines[i][2]}])
     held = sum(len(lines[i][0]) for i in seeds if not marked.isdisjoint(lines[i][2]))
     if 2 * held > sum(len(lines[i][0]) for i in seeds):
         keep = marked
