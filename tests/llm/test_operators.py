@@ -419,6 +419,19 @@ def test_html_against_construction(spark, sf):
     assert {r.page_id: r.text for r in got} == want and all(r.n_chars == len(r.text) for r in got)
 
 
+def test_html_region_comes_from_the_ratios(spark, sf, monkeypatch):
+    """Pages whose article is an unnamed element or none at all give the same text; without ratios there is no region."""
+    rows = spark.read.parquet(f"{sf}/pages.parquet").collect()
+    want = [html_extract.main_text(r.html) for r in rows]
+    bare = [r.html.replace("<article>", "").replace("</article>", "") for r in rows]
+    boxed = [r.html.replace("<article>", "<div class='c17'>").replace("</article>", "</div>") for r in rows]
+    assert [html_extract.main_text(h) for h in bare] == want == [html_extract.main_text(h) for h in boxed] and all(want)
+    again = spark.createDataFrame([(1, "u", rows[0].html), (1, "u", rows[0].html), (None, None, rows[0].html), (2, "u", None)], "page_id long, url string, html string")
+    assert [r.text for r in html_extract.extracted(again).collect()] == [want[0]] * 3 + [""]
+    monkeypatch.setattr(html_extract, "smoothed", lambda ratios, sigma=1.0: [0.0] * len(ratios))
+    assert not any(html_extract.main_text(r.html) for r in rows)
+
+
 PAGES = {
     "": "",
     "plain &amp; <b>bold</b>\n text": "plain & bold text",
@@ -442,6 +455,67 @@ def test_html_cases(spark):
 # 10 -----------------------------------------------------------------------------------------------
 
 
+NOTICES = {
+    "GPL-2.0-or-later": """/* frob.c -- part of Frob
+ *
+ * This program is free software; you can redistribute it and/or modify
+ * it under the terms of the GNU General Public License as published by
+ * the Free Software Foundation; either version 2 of the License, or
+ * (at your option) any later version.
+ *
+ * This program is distributed in the hope that it will be useful,
+ * but WITHOUT ANY WARRANTY; without even the implied warranty of
+ * MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.  See the
+ * GNU General Public License for more details.
+ */""",
+    "LGPL-2.1-or-later": """    This library is free software; you can redistribute it and/or
+    modify it under the terms of the GNU Lesser General Public
+    License as published by the Free Software Foundation; either
+    version 2.1 of the License, or (at your option) any later version.
+
+    This library is distributed in the hope that it will be useful,
+    but WITHOUT ANY WARRANTY; without even the implied warranty of
+    MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.  See the GNU
+    Lesser General Public License for more details.""",
+    "MIT": """# Permission is hereby granted, free of charge, to any person obtaining a copy
+# of this software and associated documentation files (the "Software"), to deal
+# in the Software without restriction, including without limitation the rights
+# to use, copy, modify, merge, publish, distribute, sublicense, and/or sell
+# copies of the Software, and to permit persons to whom the Software is
+# furnished to do so, subject to the following conditions:
+#
+# The above copyright notice and this permission notice shall be included in all
+# copies or substantial portions of the Software.
+#
+# THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR
+# IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY,
+# FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT.""",
+    "BSD-2-Clause": """Redistribution and use in source and binary forms, with or without
+modification, are permitted provided that the following conditions are met:
+1. Redistributions of source code must retain the above copyright notice,
+   this list of conditions and the following disclaimer.
+2. Redistributions in binary form must reproduce the above copyright notice,
+   this list of conditions and the following disclaimer in the documentation
+   and/or other materials provided with the distribution.""",
+    "MPL-2.0": """This Source Code Form is subject to the terms of the Mozilla Public
+License, v. 2.0. If a copy of the MPL was not distributed with this
+file, You can obtain one at https://mozilla.org/MPL/2.0/.""",
+}
+
+
+def test_license_notices_as_they_are_written(spark):
+    far = "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met. " + "Some words. " * 9
+    apart = far + "Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer."
+    texts = [*NOTICES.values(), apart, apart, "; ".join(["Licensed under the MIT license", "see: Released under the MIT License"]), None]
+    docs = docs_of(spark, texts, **CLASH).unionByName(docs_of(spark, texts, **CLASH).filter("doc_id = 0").withColumn("doc_id", F.lit(None).cast("long")))
+    got = rows_of(license_scan.recognised(docs))
+    frame = pd.DataFrame({"doc_id": pd.array([*range(len(texts)), None], "Int64"), "text": [*texts, texts[0]]})
+    assert got == rows_of(duck(documents=frame).sql(S["op10_license_scan"]))
+    by = {r.doc_id: r.licences for r in license_scan.recognised(docs).collect()}
+    assert [by[i] for i in range(len(NOTICES))] == list(NOTICES) and by[None] == by[0]
+    assert by[len(NOTICES)] == "" and by[len(NOTICES) + 2] == "MIT"
+
+
 def test_license_sequences(spark):
     text = {n: t for n, t in license_scan.SENTENCES.items()}
     mit = "\n".join([text["mit-1"].capitalize() + ":", "", text["mit-2"] + ".", text["mit-3"] + "!"])
