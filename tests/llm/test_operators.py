@@ -302,6 +302,30 @@ def test_sentencepiece_equals_library(spark, sf):
     assert sentencepiece_wfst.encoded(empty(spark)).count() == 0
 
 
+def test_compiled_machine_is_the_composition():
+    """On small models the compiled relaxation gives the shortest path of the plain composition, arc by arc."""
+    rng, M = random.Random(9), sentencepiece_wfst
+    for trial in range(12):
+        made = ["\u2581", "a", "b", "c"]
+        while len(made) < 16:
+            p = rng.choice(made) + rng.choice(made)
+            if p not in made and len(p) < 6 and "\u2581" not in p[1:]:
+                made.append(p)
+        pieces = [("<unk>", 0.0, "unknown"), *[(p, -float(i) - rng.random() / 2, "normal") for i, p in enumerate(made)], *[(f"<0x{i:02X}>", 0.0, "byte") for i in range(256)]]
+        for probabilities in (False, True):
+            fast = M.Transducer(pieces, probabilities=probabilities, most_chars=60, most_pairs=40)
+            plain = fast.with_fallback(fast.machine(), {"\u00e9", "d"})
+            for _ in range(12):
+                text = "".join(rng.choice("aabbcc \u00e9d") for _ in range(rng.randint(1, 14)))
+                lattice = M.compose(M.compose(M.linear(text), M.normaliser(set(text))), plain)
+                got, want = fast.encode(text), M.shortest(lattice)
+                if probabilities:  # equal weight is what counts: ties may fall either way
+                    weigh = lambda ids: sum(fast.far / len(fast.fallback("\u00e9" if i in fast.fallback("\u00e9") else "d")) if i > 16 else -fast.rank[fast.pieces[i]][0] for i in ids)
+                    assert weigh(got) == pytest.approx(weigh(want)) and fast.decode(got) == text
+                else:
+                    assert got == want and fast.decode(got) == text
+
+
 def test_shortest_path_by_probabilities():
     pieces = [("<unk>", 0.0, "unknown"), ("▁a", -1.0, "normal"), ("▁", -2.0, "normal"), ("a", -1.5, "normal"), ("b", -1.0, "normal"), ("ab", -1.2, "normal"), *[(f"<0x{i:02X}>", 0.0, "byte") for i in range(256)]]
     machine = sentencepiece_wfst.Transducer(pieces, probabilities=True)
