@@ -417,6 +417,45 @@ def test_sparse_sites_shrink(spark):
     assert got["bad"].path_posterior < 0.05 < 0.2 < got["one"].path_posterior < got["big"].path_posterior
 
 
+def test_sparse_sites_end_to_end(spark):
+    """One doubtful text on dense good, dense bad and one-page sites; a site of one page has only the prior, not its own word."""
+    good = "the quiet road runs by the mill and the people walk there every day with their dogs until evening comes again"
+    bad = "### $$$ win | win | win !!! ### $$$ %%% | | buy !!! now ### now ### $$$"
+    doubtful = "win the quiet road now !!! by the mill | people walk ### there every day"
+    rows, labels, i = [], [], 0
+
+    def put(text, host, quality=None, times=1):
+        nonlocal i
+        for _ in range(times):
+            rows.append((i, f"https://{host}/a/{i}", text))
+            labels.extend([(i, quality, 0)] if quality is not None else [])
+            i += 1
+
+    for h in range(12):
+        put(good + f" {h}", f"www.fine{h}.example", 1, 30)
+        put(bad + f" {h}", f"poor{h}.example", 0, 30)
+    put(good, "fine0.example", 0, 4), put(bad, "poor0.example", 1, 4)
+    marks = {}
+    for host in ("fine3.example", "poor3.example", "lone.example"):
+        marks[host] = i
+        put(doubtful, host)
+    docs = spark.createDataFrame(rows, "doc_id long, url string, text string")
+    got = {r.doc_id: r for r in quality_classifier.decided(docs, labels_of(spark, *labels), *quality_classifier.url_site()).collect()}
+    fine, poor, lone = (got[marks[h]] for h in marks)
+    assert fine.evidence == poor.evidence == lone.evidence and poor.p_good < lone.p_good < fine.p_good
+    share = sum(q for _, q, _ in labels) / len(labels)
+    assert poor.path_posterior < 0.1 and fine.path_posterior > 0.9 and abs(lone.path_posterior - share) < 0.05
+    assert got[0].host_key == "fine0.example" and got[0].path_key == "/a"
+
+
+def test_strength_is_net_of_sampling_noise(spark):
+    rng = random.Random(8)
+    same = [(f"h{h}", "p", float(rng.random() < 0.7)) for h in range(200) for _ in range(5)]
+    apart = [(f"h{h}", "p", float(rng.random() < (0.95 if h % 2 else 0.05))) for h in range(200) for _ in range(5)]
+    k = lambda rows: quality_classifier.sites(spark.createDataFrame(rows, "host_key string, path_key string, p double"), quality_classifier.BayesSpec()).first().host_k
+    assert k(same) > 20 and k(apart) < 2
+
+
 def test_classifier_edges(spark):
     docs, site = clashing(spark), quality_classifier.document_site()
     got = quality_classifier.decided(docs, labels_of(spark), *site)

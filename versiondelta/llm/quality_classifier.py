@@ -3,12 +3,12 @@
 1. Document evidence: every text's features are cut into bins; the log-likelihood ratio of good
    against bad of each bin is counted over all labelled documents (additive smoothing).
 2. A document's own probability is its label where it has one, else evidence plus global log odds.
-3. Those probabilities are summed per path and, from the paths, per host (grouped aggregation).
-   Prior strengths come from the data: the spread of the host means about the global mean and of the
-   path means about their host's gives, by moments, how many documents a prior is worth. A host's
+3. Those probabilities are summed per path and, from the paths, per host (grouped aggregation). How many documents a
+   prior is worth comes from the data, by analysis of variance: the variance of documents within their path over that of host
+   means about the global mean, and over that of path means about their host's, both net of what sampling alone would show. A host's
    posterior is shrunk toward the global mean, a path's toward its host: sparse sites keep the prior.
-4. The verdict combines evidence and the path's posterior log odds; documents whose probability of
-   being good is under ``threshold`` are rejected.
+4. The verdict combines evidence and the log odds of the path's posterior without the document itself, at both levels, so that
+   no document speaks twice; documents whose probability of being good is under ``threshold`` are rejected.
 
 Edge cases: null or empty text has feature bins of its own (zero words); a null host or path is a
 site of its own; without labels every document keeps probability one half and stays; repeated
@@ -110,38 +110,59 @@ def logistic(x: Column) -> Column:
     return 1 / (1 + F.exp(-x))
 
 
-def _strength(spread: Column, mean: Column, spec: BayesSpec) -> Column:
-    """Documents a prior is worth, by moments: mean * (1 - mean) / between-group variance - 1, within bounds."""
-    return F.greatest(F.lit(spec.weakest_prior), F.least(F.lit(spec.strongest_prior), F.coalesce(F.try_divide(mean * (1 - mean), spread) - 1, F.lit(spec.strongest_prior))))
+def _strength(between: Column, within: Column, spec: BayesSpec) -> Column:
+    """Documents a prior is worth: variance within over variance between, within bounds; without any between, the strongest."""
+    ratio = F.when(between > 0, within / between).otherwise(F.lit(spec.strongest_prior))
+    return F.greatest(F.lit(spec.weakest_prior), F.least(F.lit(spec.strongest_prior), ratio))
+
+
+def _net(spread: Column, groups: Column, within: Column, size: Column) -> Column:
+    """Variance between groups: their sum of squares less that of ``groups`` degrees of freedom of sampling, per effective row."""
+    return F.coalesce(F.try_divide(spread - groups * within, size), F.lit(0.0))
 
 
 def sites(own: DataFrame, spec: BayesSpec) -> DataFrame:
-    """(site_host, site_path, host_posterior, path_posterior) from rows of host_key, path_key, p."""
-    paths = own.groupBy("host_key", "path_key").agg(F.count("*").alias("n"), F.sum("p").alias("s"))
-    hosts = paths.groupBy("host_key").agg(F.sum("n").alias("hn"), F.sum("s").alias("hs"))
-    whole = hosts.agg((F.sum("hs") / F.sum("hn")).alias("mu")).select("mu").scalar()
-    host_spread = hosts.agg(F.sum(F.col("hn") * F.pow(F.col("hs") / F.col("hn") - whole, 2)) / F.sum("hn")).scalar()
-    shrunk = hosts.select("host_key", "hn", "hs", whole.alias("mu"), host_spread.alias("spread")).withColumn("k", _strength(F.col("spread"), F.col("mu"), spec))
-    shrunk = shrunk.select(F.col("host_key").alias("site_host"), ((F.col("hs") + F.col("k") * F.col("mu")) / (F.col("hn") + F.col("k"))).alias("host_posterior"), "mu")
-    both = paths.join(shrunk, F.col("host_key").eqNullSafe(F.col("site_host")))
-    path_spread = both.agg(F.sum(F.col("n") * F.pow(F.col("s") / F.col("n") - F.col("host_posterior"), 2)) / F.sum("n")).scalar()
-    kept = both.select("site_host", F.col("path_key").alias("site_path"), "n", "s", "host_posterior", "mu", path_spread.alias("spread")).withColumn("k", _strength(F.col("spread"), F.col("mu"), spec))
-    return kept.select("site_host", "site_path", "host_posterior", ((F.col("s") + F.col("k") * F.col("host_posterior")) / (F.col("n") + F.col("k"))).alias("path_posterior"))
+    """(site_host, site_path, n, s, hn, hs, mu, host_k, path_k, host_posterior, path_posterior) from rows of host_key, path_key, p."""
+    paths = own.groupBy("host_key", "path_key").agg(F.count("*").alias("n"), F.sum("p").alias("s"), F.sum(F.col("p") * F.col("p")).alias("q"))
+    hosts = paths.groupBy("host_key").agg(F.sum("n").alias("hn"), F.sum("s").alias("hs"), F.sum(F.col("n") * F.col("n") / F.lit(1.0)).alias("nn"), F.sum(F.col("s") * F.col("s") / F.col("n")).alias("sm"), F.sum("q").alias("q"), F.count("*").alias("paths"))
+    total = hosts.agg(
+        F.sum("hn").alias("rows"), (F.sum("hs") / F.sum("hn")).alias("mu"), F.count("*").alias("hosts"), F.sum("paths").alias("paths"), F.sum("q").alias("q"), F.sum("sm").alias("sm"),
+        F.sum(F.col("hs") * F.col("hs") / F.col("hn")).alias("hm"), F.sum(F.col("hn") * F.col("hn") / F.lit(1.0)).alias("hh"), F.sum(F.col("nn") / F.col("hn")).alias("nh"), F.sum("hs").alias("all"),
+    )
+    c = F.col
+    within = F.greatest(F.lit(0.0), F.coalesce(F.try_divide(c("q") - c("sm"), (c("rows") - c("paths")).cast("double")), F.lit(0.0)))
+    of_hosts = _net(c("hm") - c("all") * c("mu"), c("hosts") - 1, c("within"), c("rows") - c("hh") / c("rows"))
+    of_paths = _net(c("sm") - c("hm"), c("paths") - c("hosts"), c("within"), c("rows") - c("nh"))
+    known = written(total.withColumn("within", within).select("mu", _strength(of_hosts, c("within"), spec).alias("host_k"), _strength(of_paths, c("within"), spec).alias("path_k")), "bayes-strength")
+    value = {x: known.select(x).scalar() for x in ("mu", "host_k", "path_k")}
+    both = paths.join(hosts.select(c("host_key").alias("site_host"), "hn", "hs"), c("host_key").eqNullSafe(c("site_host")))
+    both = both.select("site_host", c("path_key").alias("site_path"), "n", "s", "hn", "hs", *[v.alias(x) for x, v in value.items()])
+    return both.withColumn("host_posterior", host_posterior(F.lit(0.0), 0)).withColumn("path_posterior", path_posterior(F.lit(0.0), 0))
+
+
+def host_posterior(p: Column, documents: int) -> Column:
+    """The host's share of good documents, shrunk toward the global one, without ``documents`` documents of sum ``p``."""
+    return (F.col("hs") - p + F.col("host_k") * F.col("mu")) / (F.col("hn") - documents + F.col("host_k"))
+
+
+def path_posterior(p: Column, documents: int) -> Column:
+    return (F.col("s") - p + F.col("path_k") * host_posterior(p, documents)) / (F.col("n") - documents + F.col("path_k"))
 
 
 def decided(docs: DataFrame, labels: DataFrame, host: Column, path: Column, spec: BayesSpec = BayesSpec()) -> DataFrame:
     """(doc_id, host_key, path_key, evidence, host_posterior, path_posterior, p_good, kept) of every row; texts are read once."""
-    rows = written(binned(docs, host, path), "bayes-bins")
-    marked = written(rows.join(known_quality(labels), F.col("doc_id") == F.col("label_id"), "left").select("host_key", "path_key", "bins", "good"), "bayes-marked")
-    odds, ratios = evidence_table(marked, spec)
+    good = known_quality(labels)
+    rows = written(binned(docs, host, path).join(good, F.col("doc_id") == F.col("label_id"), "left").drop("label_id"), "bayes-bins")
+    odds, ratios = evidence_table(rows.select("bins", "good"), spec)
     p = F.when(F.col("good"), F.lit(1.0)).when(~F.col("good"), F.lit(0.0)).otherwise(logistic(evidence(ratios) + odds))
-    posteriors = written(sites(marked.withColumn("p", p), spec), "bayes-sites")
+    posteriors = written(sites(rows.select("host_key", "path_key", p.alias("p")), spec), "bayes-sites")
     if posteriors.count() <= spec.most_broadcast:
         posteriors = F.broadcast(posteriors)
-    both = rows.join(posteriors, F.col("host_key").eqNullSafe(F.col("site_host")) & F.col("path_key").eqNullSafe(F.col("site_path")), "left")
+    site = posteriors.drop("host_posterior", "path_posterior")
+    both = rows.join(site, F.col("host_key").eqNullSafe(F.col("site_host")) & F.col("path_key").eqNullSafe(F.col("site_path")), "left").withColumn("own", p)
+    scored = both.select("doc_id", "host_key", "path_key", evidence(ratios).alias("evidence"), host_posterior(F.col("own"), 1).alias("host_posterior"), path_posterior(F.col("own"), 1).alias("path_posterior"))
     prior = F.least(F.greatest(F.col("path_posterior"), F.lit(1e-6)), F.lit(1 - 1e-6))
-    scored = both.withColumn("evidence", evidence(ratios)).withColumn("p_good", logistic(F.col("evidence") + F.log(prior / (1 - prior))))
-    return scored.withColumn("kept", F.col("p_good") >= spec.threshold).drop("site_host", "site_path", "bins")
+    return scored.withColumn("p_good", logistic(F.col("evidence") + F.log(prior / (1 - prior)))).withColumn("kept", F.col("p_good") >= spec.threshold)
 
 
 def accepted(docs: DataFrame, labels: DataFrame, host: Column, path: Column, spec: BayesSpec = BayesSpec()) -> DataFrame:
@@ -156,6 +177,13 @@ def document_site() -> tuple[Column, Column]:
     return F.col("source"), F.col("lang")
 
 
+def url_site(url: str = "url") -> tuple[Column, Column]:
+    """Host and path of tables with web addresses: the host without ``www.`` or ``m.``, and the first step of the path within it."""
+    whole = F.regexp_extract(F.col(url), r"^[a-z]+://(?:www\.|m\.)?([^/?#]*)(/[^/?#]*)?", 0)
+    part = lambda k: F.when(whole != "", F.regexp_extract(F.col(url), r"^[a-z]+://(?:www\.|m\.)?([^/?#]*)(/[^/?#]*)?", k))
+    return part(1), part(2)
+
+
 def op8_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = decided(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), *document_site())
     return found.select("doc_id", *[F.round(c, 6).alias(c) for c in ("evidence", "host_posterior", "path_posterior", "p_good")], "kept")
@@ -173,7 +201,8 @@ def _sql(spec: BayesSpec = BayesSpec()) -> str:
     widths = ", ".join(f"('b{i}', {len(points) + 1})" for i, points in enumerate(FEATURES.values()))
     only = lambda keep: f"len(regexp_replace(text, '[^{keep}]', '', 'g'))"
     a, lo, hi = spec.smoothing, spec.weakest_prior, spec.strongest_prior
-    strength = lambda spread: f"greatest({lo}, least({hi}, coalesce(mu * (1 - mu) / nullif({spread}, 0) - 1, {hi})))"
+    strength = lambda between: f"greatest({lo}, least({hi}, CASE WHEN {between} > 0 THEN within / ({between}) ELSE {hi} END))"
+    net = lambda spread, groups, size: f"coalesce(({spread} - ({groups}) * within) / nullif({size}, 0), 0)"
     return rf"""
 WITH src AS (SELECT row_number() OVER () AS rid, doc_id, lang, source, coalesce(text, '') AS text FROM documents),
 w AS (SELECT *, list_filter(regexp_split_to_array(text, '[\x20\x09-\x0D]+'), lambda x: x <> '') AS words FROM src),
@@ -186,16 +215,15 @@ cnt AS (SELECT f, bin, count(*) FILTER (good) AS g, count(*) FILTER (NOT good) A
 ratio AS (SELECT cnt.f, bin, ln((cnt.g + {a}) / (tot.g + {a} * k)) - ln((cnt.x + {a}) / (tot.x + {a} * k)) AS r FROM cnt JOIN (VALUES {widths}) AS wd(f, k) ON wd.f = cnt.f, tot),
 ev AS (SELECT rid, sum(r) AS evidence FROM long JOIN ratio USING (f, bin) GROUP BY rid),
 p AS (SELECT b.rid, b.doc_id, lang, source, evidence, CASE WHEN good THEN 1.0::DOUBLE WHEN NOT good THEN 0.0::DOUBLE ELSE 1 / (1 + exp(-(evidence + ln((tot.g + {a}) / (tot.x + {a}))))) END AS p FROM b JOIN ev ON ev.rid = b.rid, tot),
-paths AS (SELECT source, lang, count(*) AS n, sum(p) AS s FROM p GROUP BY source, lang),
-hosts AS (SELECT source, sum(n)::BIGINT AS hn, sum(s) AS hs FROM paths GROUP BY source),
-mu AS (SELECT sum(hs) / sum(hn) AS mu FROM hosts),
-hv AS (SELECT sum(hn * (hs / hn - mu) ** 2) / sum(hn) AS v FROM hosts, mu),
-hp AS (SELECT source, (hs + {strength("v")} * mu) / (hn + {strength("v")}) AS host_posterior, mu FROM hosts, mu, hv),
-pb AS (SELECT paths.*, host_posterior, mu FROM paths JOIN hp ON hp.source IS NOT DISTINCT FROM paths.source),
-pv AS (SELECT sum(n * (s / n - host_posterior) ** 2) / sum(n) AS v FROM pb),
-pp AS (SELECT source, lang, host_posterior, (s + {strength("v")} * host_posterior) / (n + {strength("v")}) AS path_posterior FROM pb, pv),
-o AS (SELECT p.doc_id, evidence, host_posterior, path_posterior, 1 / (1 + exp(-(evidence + ln(least(greatest(path_posterior, 1e-6), 1 - 1e-6) / (1 - least(greatest(path_posterior, 1e-6), 1 - 1e-6)))))) AS p_good
-      FROM p JOIN pp ON pp.source IS NOT DISTINCT FROM p.source AND pp.lang IS NOT DISTINCT FROM p.lang)
+paths AS (SELECT source, lang, count(*) AS n, sum(p) AS s, sum(p * p) AS q FROM p GROUP BY source, lang),
+hosts AS (SELECT source, sum(n)::BIGINT AS hn, sum(s) AS hs, sum(n::DOUBLE * n) AS nn, sum(s * s / n) AS sm, sum(q) AS q, count(*) AS paths FROM paths GROUP BY source),
+t AS (SELECT sum(hn)::DOUBLE AS rows, sum(hs) / sum(hn) AS mu, count(*) AS hosts, sum(paths)::DOUBLE AS paths, sum(q) AS q, sum(sm) AS sm, sum(hs * hs / hn) AS hm, sum(hn::DOUBLE * hn) AS hh, sum(nn / hn) AS nh, sum(hs) AS total FROM hosts),
+tw AS (SELECT *, greatest(0, coalesce((q - sm) / nullif(rows - paths, 0), 0)) AS within FROM t),
+k AS (SELECT mu, {strength(net("hm - total * mu", "hosts - 1", "rows - hh / rows"))} AS hk, {strength(net("sm - hm", "paths - hosts", "rows - nh"))} AS pk FROM tw),
+lo AS (SELECT p.doc_id, evidence, p, n, s, pk, (hs - p + hk * mu) / (hn - 1 + hk) AS host_posterior FROM p JOIN paths ON paths.source IS NOT DISTINCT FROM p.source AND paths.lang IS NOT DISTINCT FROM p.lang
+      JOIN hosts ON hosts.source IS NOT DISTINCT FROM p.source, k),
+pp AS (SELECT *, (s - p + pk * host_posterior) / (n - 1 + pk) AS path_posterior FROM lo),
+o AS (SELECT doc_id, evidence, host_posterior, path_posterior, 1 / (1 + exp(-(evidence + ln(least(greatest(path_posterior, 1e-6), 1 - 1e-6) / (1 - least(greatest(path_posterior, 1e-6), 1 - 1e-6)))))) AS p_good FROM pp)
 SELECT doc_id, round(evidence, 6) AS evidence, round(host_posterior, 6) AS host_posterior, round(path_posterior, 6) AS path_posterior, round(p_good, 6) AS p_good, p_good >= {spec.threshold} AS kept FROM o"""
 
 
