@@ -382,6 +382,39 @@ def test_jaccard_join_brute_force(spark, seed):
     assert [(r.n_shingles, r.component_id) for r in got] == components_by_hand(texts)
 
 
+def large_groups(seed):
+    """Groups of variants of one text, some near, some just too far, with the same leading words; and their copies."""
+    rng = random.Random(seed)
+    texts = []
+    for g in range(3):
+        base = [f"g{g}w{i}" for i in range(70)]
+        for _ in range(45):
+            own = list(base)
+            for _ in range(rng.choice((0, 1, 2, 3, 4, 6))):
+                own[rng.randrange(len(own))] = f"x{rng.randrange(500)}"
+            texts.append(" ".join(own))
+    return texts + texts[:9] + EDGE
+
+
+@pytest.mark.parametrize("spec", [dict(leaf=6, pivots=3, parts=3, levels=4), dict(leaf=2, pivots=2, parts=2, levels=2), dict(leaf=16, pivots=4, levels=1), dict(filter_bits=1 << 9)])
+def test_jaccard_join_divides_large_regions(spark, spec):
+    texts = large_groups(len(spec))
+    got = jaccard_join.labelled(docs_of(spark, texts), spec=jaccard_join.JoinSpec(**spec)).orderBy("doc_id").collect()
+    assert [(r.n_shingles, r.component_id) for r in got] == components_by_hand(texts)
+
+
+def test_jaccard_regions_of_a_shingle_beyond_a_stretch(spark):
+    rng = random.Random(6)
+    rows = [(s, rng.randrange(1 << 40), 50 + rng.randrange(3), 50) for s, times in ((3, 40), (5, 2), (8, 700), (9, 3), (11, 1)) for _ in range(times)]
+    leads = spark.createDataFrame(rows, "shingle long, cls long, n int, rest int").repartition(1)
+    got = jaccard_join.regions(leads, jaccard_join.JoinSpec(), chunk=50).collect()
+    cells = {}
+    for r in got:
+        cells.setdefault(r.cell, set()).add(r.cls)
+    want = [{c for s, c, _, _ in rows if s == k} for k in (3, 5, 8, 9)]
+    assert sorted(map(sorted, cells.values())) == sorted(map(sorted, want))
+
+
 def test_jaccard_join_edges(spark):
     got = jaccard_join.labelled(clashing(spark)).collect()
     assert len(got) == len(EDGE) + 2

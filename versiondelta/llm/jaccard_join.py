@@ -9,13 +9,17 @@ not divide them; the coarse regions therefore come from the sets themselves and
 fixed total order of shingles, two linked sets of n and m shingles share one among the first
 ``n - ceil(0.8 n) + 1`` and ``m - ceil(0.8 m) + 1``; the sets that show a shingle there form its
 region, and every linked pair meets in that of its first common shingle, where what both sets hold from
-that shingle on bounds their overlap and drops members without a possible partner. Shingles found often (kept in a Bloom filter of fixed
-size; a false positive only moves a shingle in the order, for all documents alike) come last in
-that order, so shared passages open no region. Each region then chooses a pivot (the class least in a fixed
-order), all distances to the pivot are computed, its Voronoi cell (distance at most 0.2) is one
-component and needs no further pair, and the rest of the region is joined recursively: classes in
-other components meet those whose distance to the pivot lies in the triangle-inequality window of
-0.2, boundary members of the cell included.
+that shingle on bounds their overlap and drops members without a possible partner. Shingles found often (kept in a Bloom filter;
+a false positive only moves a shingle in the order, for all documents alike) come last in
+that order, so shared passages open no region.
+
+Within a region the join is one in metric space. A region of at most ``leaf`` classes takes one pivot, a larger one several, at whose
+distances its members are measured; members within the radius of a pivot are linked to it. A region whose members are all in
+one component is done. Else a larger region falls into the Voronoi cells of its pivots: a member is at home in the cell of its nearest
+pivot and is also sent to every later cell whose pivot is at most twice the radius farther than the nearest, for only there
+can partners be at home (triangle inequality). Cells are joined in the same way, with other pivots, until they are small, of one
+component, or no smaller than what they came from. Members of what is left meet in blocks of at most ``leaf`` by ``leaf``: pairs of
+different components, one at home, whose distances to all pivots lie in windows of the radius and whose sketches allow a link are measured.
 
 Shingles are told apart by 64-bit hashes, sets by 128-bit digests. Null text, or text without
 words, gives the empty set, linked with nothing; fewer than five words are one shingle; rows with
@@ -26,6 +30,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -36,12 +41,17 @@ from .components import components
 
 @dataclass(frozen=True)
 class JoinSpec:
-    """Shingle width, threshold in per cent, count from which a shingle is frequent, filter bits."""
+    """Shingle width, threshold in per cent, count from which a shingle is frequent, most filter bits; classes of a cell that is
+    not divided further, pivots of a larger one, parts in which a larger one meets its pivots, and levels of cells."""
 
     width: int = 5
     percent: int = 80
     frequent: int = 8
-    filter_bits: int = 1 << 26
+    filter_bits: int = 1 << 28
+    leaf: int = 128
+    pivots: int = 12
+    parts: int = 16
+    levels: int = 6
 
 
 class Shingler:
@@ -99,8 +109,13 @@ def bit_places(keys, bits: int):
     return (k >> np.uint64(20)) % np.uint64(bits), (k ^ (k >> np.uint64(33))) * np.uint64(0xA24BAED4963EE407) % np.uint64(bits)
 
 
+def filter_size(n: int, most: int) -> int:
+    """Filter bits for ``n`` keys: sixteen a key, a power of two, 2**22 at least and ``most`` at most."""
+    return min(most, 1 << max(22, (16 * n - 1).bit_length()))
+
+
 def bloom(keys: DataFrame, bits: int):
-    """A Bloom filter of a fixed number of bits over one long column, built by a grouped bit-or."""
+    """A Bloom filter of ``bits`` bits over one long column, built by a grouped bit-or."""
     import numpy as np
 
     name = keys.columns[0]
@@ -118,10 +133,10 @@ def bloom(keys: DataFrame, bits: int):
     return out.view(np.uint8)
 
 
-def member(filled, keys, bits: int):
+def member(filled, keys):
     import numpy as np
 
-    found = np.ones(len(keys), bool)
+    found, bits = np.ones(len(keys), bool), 8 * len(filled)
     for p in bit_places(keys, bits):
         found &= (filled[p >> np.uint64(3)] >> (p & np.uint64(7)).astype(np.uint8)) & np.uint8(1) == 1
     return found
@@ -191,7 +206,7 @@ def prefixes(docs: DataFrame, frequent, spec: JoinSpec) -> DataFrame:
                     known.clear()
                 known.add(d)
                 lead = len(s) - -(-len(s) * spec.percent // 100) + 1
-                often = member(shared.value, s, spec.filter_bits)
+                often = member(shared.value, s)
                 first = s[~often][:lead]
                 keys.append(first if len(first) == lead else np.concatenate((first, s[often][: lead - len(first)]))), owners.append(key(d)), sizes.append(len(s)), rests.append(np.arange(len(s), len(s) - lead, -1, dtype=np.int32))
             times = [len(k) for k in keys]
@@ -207,28 +222,23 @@ def viable(n, rest, other_n, other_rest, percent: int):
     return (rest * (100 + percent) >= need) & (other_rest * (100 + percent) >= need)
 
 
-def regions(leads: DataFrame, percent: int) -> DataFrame:
-    """(region, cls, n, rest) of every region with two classes or more that may be linked, equal regions once.
+def regions(leads: DataFrame, spec: JoinSpec, chunk: int = 1_000_000) -> DataFrame:
+    """(cell, cls, n, rest, size) of every region with two classes or more that may be linked, equal regions once.
 
     A pair is judged in the region of its first common shingle, so a member without a viable partner
-    leaves; regions of the same members are merged, the larger ``rest`` kept.
+    leaves; regions of the same members are merged, the larger ``rest`` kept. Rows come sorted and are taken in stretches of whole
+    shingles; a shingle of more than ``chunk`` rows is passed on as it is, as one large region.
     """
+    percent = spec.percent
 
-    def run(batches: Iterator) -> Iterator:
+    def found(s, c, n, rest):
         import numpy as np
         import pyarrow as pa
         import xxhash
 
-        got = [b for b in batches if b.num_rows]
-        if not got:
-            return
-        t = pa.Table.from_batches(got)
-        s, c, n, rest = (t[x].to_numpy() for x in ("shingle", "cls", "n", "rest"))
-        order = np.lexsort((c, n, s))
-        s, c, n, rest = s[order], c[order], n[order].astype(np.int64), rest[order].astype(np.int64)
         fresh = np.ones(len(s), bool)
         fresh[1:] = (s[1:] != s[:-1]) | (c[1:] != c[:-1])
-        s, c, n, rest = s[fresh], c[fresh], n[fresh], rest[fresh]
+        s, c, n, rest = s[fresh], c[fresh], n[fresh].astype(np.int64), rest[fresh].astype(np.int64)
         # sets of sizes too far apart can not be linked: a gap in size ends the region
         gap = n[:-1] * 100 < n[1:] * percent
         first = np.flatnonzero(np.r_[True, (s[1:] != s[:-1]) | gap])
@@ -246,17 +256,48 @@ def regions(leads: DataFrame, percent: int) -> DataFrame:
                 m, r, k = m[keep], r[keep], k[keep]
             d = xxhash.xxh64_intdigest(k.tobytes())
             known[d] = (k, m, np.maximum(r, known[d][2]) if d in known else r)
-        if known:
-            names = np.repeat(np.array(list(known), np.uint64), [len(x[0]) for x in known.values()]).view(np.int64)
-            k, m, r = (np.concatenate([x[j] for x in known.values()]) for j in range(3))
-            yield pa.RecordBatch.from_arrays([pa.array(names), pa.array(k), pa.array(m), pa.array(r)], names=["region", "cls", "n", "rest"])
+        if not known:
+            return None
+        sizes = np.array([len(x[0]) for x in known.values()], np.int64)
+        names = np.repeat(np.array(list(known), np.uint64), sizes).view(np.int64)
+        k, m, r = (np.concatenate([x[j] for x in known.values()]) for j in range(3))
+        return pa.RecordBatch.from_arrays([pa.array(names), pa.array(k), pa.array(m), pa.array(r), pa.array(np.repeat(sizes, sizes))], names=["cell", "cls", "n", "rest", "size"])
+
+    def run(batches: Iterator) -> Iterator:
+        import numpy as np
+        import pyarrow as pa
 
-    merged = leads.repartition("shingle").mapInArrow(run, "region long, cls long, n long, rest long")
-    return merged.groupBy("region", "cls", "n").agg(F.max("rest").alias("rest"))
+        def passed(s, c, n, rest):
+            name, size = np.full(len(s), s[0] ^ 0x5DEECE66D), np.full(len(s), chunk)
+            return pa.RecordBatch.from_arrays([pa.array(x.astype(np.int64)) for x in (name, c, n, rest, size)], names=["cell", "cls", "n", "rest", "size"])
+
+        held, size, hot = [], 0, None  # hot: a shingle that filled a stretch; all its rows are passed on
+        for b in chain(batches, [None]):
+            if b is not None:
+                held.append(b)
+                size += b.num_rows
+                if size < chunk:
+                    continue
+            if not size:
+                continue
+            t = pa.Table.from_batches(held)
+            columns = [t[x].to_numpy() for x in ("shingle", "cls", "n", "rest")]
+            end = int(np.searchsorted(columns[0], columns[0][-1])) if b is not None else size  # the last shingle may go on
+            if not end:
+                hot = columns[0][0]
+            begin = int(np.searchsorted(columns[0], hot, "right")) if hot is not None and columns[0][0] == hot else 0
+            if begin:
+                yield passed(*[x[:begin] for x in columns])
+            if end > begin and (out := found(*[x[begin:end] for x in columns])) is not None:
+                yield out
+            held, size = t.slice(max(begin, end)).to_batches(), size - max(begin, end)
+
+    merged = leads.repartition("shingle").sortWithinPartitions("shingle", "n", "cls").mapInArrow(run, "cell long, cls long, n long, rest long, size long")
+    return merged.groupBy("cell", "cls", "n", "size").agg(F.max("rest").alias("rest"))
 
 
 def sets_of(docs: DataFrame, wanted, spec: JoinSpec) -> DataFrame:
-    """(doc_id, digest, shingles) of the documents whose id is in the filter ``wanted`` (a few others may come along)."""
+    """(doc_id, digest, shingles) of the documents whose id is in the filter ``wanted`` (a few others may come along), of all without one."""
     shared = docs.sparkSession.sparkContext.broadcast(wanted)
 
     def run(batches: Iterator) -> Iterator:
@@ -265,7 +306,8 @@ def sets_of(docs: DataFrame, wanted, spec: JoinSpec) -> DataFrame:
 
         of = Shingler(spec.width)
         for b in (whole.slice(at, 2000) for whole in batches for at in range(0, whole.num_rows, 2000)):
-            b = b.filter(pa.array(member(shared.value, b.column(0).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64), spec.filter_bits)))
+            if shared.value is not None:
+                b = b.filter(pa.array(member(shared.value, b.column(0).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64))))
             sets = [of(t) for t in b.column(1)]
             arrays = [b.column(0), pa.array([digest(s) for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())]
             yield pa.RecordBatch.from_arrays(arrays, names=["doc_id", "digest", "shingles"])
@@ -273,32 +315,46 @@ def sets_of(docs: DataFrame, wanted, spec: JoinSpec) -> DataFrame:
     return docs.mapInArrow(run, "doc_id long, digest binary, shingles binary")
 
 
-def possible(pairs: DataFrame, classes: DataFrame, spec: JoinSpec) -> DataFrame:
-    """Pairs of class keys (a, b) with both classes' columns and ``least``, a lower bound of their distance from the sketches."""
+def apart(x, y, sizes):
+    """Lower bounds of the distances of sets with the sketches ``x`` and ``y`` (rows of counts) and sizes that add up to ``sizes``."""
+    import numpy as np
+
+    differ = np.abs(x - y).sum(axis=1).astype(float)
+    return 2 * differ / np.maximum(sizes + differ, 1)
+
+
+def possible(pairs: DataFrame, classes: DataFrame) -> DataFrame:
+    """Pairs of class keys (a, b, whole) with both classes' columns and ``least``, a lower bound of their distance from the sketches."""
     side = lambda x: classes.select(F.col("cls").alias(x), *[F.col(c).alias(f"{c}_{x}") for c in ("rep", "digest", "n", "sketch")])
-    both = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "rep_a", "digest_a", "n_a", "rep_b", "digest_b", "n_b", "sketch_a", "sketch_b")
+    both = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "rep_a", "digest_a", "n_a", "rep_b", "digest_b", "n_b", "whole", "sketch_a", "sketch_b")
 
-    names = [*both.columns[:8], "least"]
+    names = [*both.columns[:9], "least"]
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
         import pyarrow as pa
 
-        for t in batches:
-            grid = lambda x: np.frombuffer(b"".join(x.to_pylist()), np.uint8).reshape(-1, 256).astype(np.int16)
-            apart = np.abs(grid(t.column(8)) - grid(t.column(9))).sum(axis=1).astype(float)
-            size = t.column(4).to_numpy() + t.column(7).to_numpy()
-            yield pa.RecordBatch.from_arrays([*t.columns[:8], pa.array(2 * apart / np.maximum(size + apart, 1))], names=names)
+        for whole in batches:
+            for t in (whole.slice(at, 4000) for at in range(0, whole.num_rows, 4000)):
+                grid = lambda x: np.frombuffer(b"".join(x.to_pylist()), np.uint8).reshape(-1, 256).astype(np.int16)
+                least = apart(grid(t.column(9)), grid(t.column(10)), t.column(4).to_numpy() + t.column(7).to_numpy())
+                yield pa.RecordBatch.from_arrays([*t.columns[:9], pa.array(least)], names=names)
 
-    return both.mapInArrow(run, "a long, b long, rep_a long, digest_a binary, n_a long, rep_b long, digest_b binary, n_b long, least double")
+    return both.mapInArrow(run, "a long, b long, rep_a long, digest_a binary, n_a long, rep_b long, digest_b binary, n_b long, whole boolean, least double")
 
 
 def measured(pairs: DataFrame, docs: DataFrame, spec: JoinSpec) -> DataFrame:
-    """``pairs`` (as ``possible`` gives them) whose bound allows a link: a, b, vertices, distance and whether they are linked."""
+    """``pairs`` (as ``possible`` gives them) whose bound allows a link, or whose distance is wanted anyway (``whole``): a, b, vertices, distance and whether they are linked."""
     radius = 1 - spec.percent / 100
-    close = pairs.filter(F.col("least") <= radius + 1e-9)
-    ends = close.select(F.col("rep_a").alias("rep")).unionAll(close.select("rep_b"))
-    sets = written(sets_of(docs, bloom(ends, spec.filter_bits), spec), "jaccard-sets")
+    close = pairs.filter((F.col("least") <= radius + 1e-9) | F.col("whole"))
+    ends = written(close.select(F.col("rep_a").alias("rep")).unionAll(close.select("rep_b")).distinct(), "jaccard-ends")
+    n = ends.count()
+    wanted = docs if 16 * n > spec.filter_bits else None
+    if wanted is None:
+        sets = sets_of(docs, bloom(ends, filter_size(n, spec.filter_bits)), spec)
+    else:  # too many for a filter of bounded size: a shuffle on the identifier
+        sets = sets_of(docs.join(ends, F.col("doc_id") == F.col("rep"), "left_semi"), None, spec)
+    sets = written(sets, "jaccard-sets")
     side = lambda x: sets.select(F.col("doc_id").alias(f"rep_{x}"), F.col("digest").alias(f"digest_{x}"), F.col("shingles").alias(f"set_{x}")).dropDuplicates([f"rep_{x}", f"digest_{x}"])
     both = close.join(side("a"), ["rep_a", "digest_a"]).join(side("b"), ["rep_b", "digest_b"]).select("a", "b", "rep_a", "rep_b", "set_a", "set_b")
 
@@ -326,60 +382,151 @@ def joined(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", spec
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     seen = written(profile(source, spec), "jaccard-profile")
     rows = seen.filter("digest is not null").select("doc_id", "digest", "n")
-    common = seen.filter("shingle is not null").groupBy("shingle").agg(F.sum("seen").alias("times")).filter(F.col("times") >= spec.frequent)
     grouped = seen.filter("n > 0 and doc_id is not null").groupBy("digest").agg(*[F.min(c).alias(x) for c, x in (("doc_id", "rep"), ("cls", "cls"), ("n", "n"), ("sketch", "sketch"))])
     classes = written(grouped, "jaccard-classes")
     named = source.filter("doc_id is not null")
-    found = written(regions(prefixes(named, bloom(common.select("shingle"), spec.filter_bits), spec), spec.percent), "jaccard-regions")
-    pivot = found.groupBy("region").agg(F.min(F.struct("cls", "n", "rest")).alias("p"))
-    may = viable(F.col("n"), F.col("rest"), F.col("p.n"), F.col("p.rest"), spec.percent)
-    stars = found.join(pivot, "region").filter((F.col("p.cls") != F.col("cls")) & may)
-    asked = written(possible(stars.select(F.col("p.cls").alias("a"), F.col("cls").alias("b")).distinct(), classes, spec), "jaccard-asked")
-    first = written(measured(asked, named, spec), "jaccard-stars")
-    links = first.filter("linked").select(F.col("rep_a").alias("a"), F.col("rep_b").alias("b"))
-    cell = classes.join(components(links), F.col("rep") == F.col("v")).select("cls", "component")
-    known = asked.select("a", "b", "least").join(first.select("a", "b", "distance").distinct(), ["a", "b"], "left")
-    rest = written(possible(windows(found, pivot, known, cell, spec), classes, spec).filter(F.col("least") <= 1 - spec.percent / 100 + 1e-9), "jaccard-rest")
-    if not rest.isEmpty():
-        links = links.unionByName(written(measured(rest, named, spec).filter("linked").select(F.col("rep_a").alias("a"), F.col("rep_b").alias("b")), "jaccard-more"))
+    counted = written(seen.filter("shingle is not null").groupBy("shingle").agg(F.sum("seen").alias("times")), "jaccard-common")
+    often = spec.frequent
+    while 16 * (n := counted.filter(F.col("times") >= often).count()) > spec.filter_bits:
+        often *= 2  # which shingles count as frequent only orders them
+    common = bloom(counted.filter(F.col("times") >= often).select("shingle"), filter_size(n, spec.filter_bits))
+    cells = written(regions(prefixes(named, common, spec), spec).select("*", F.lit(True).alias("home"), F.lit(0).cast("long").alias("before")), "jaccard-regions")
+    links, rest = None, None
+    for level in range(spec.levels):
+        if cells.isEmpty():
+            break
+        found, placed = stars(cells, classes, named, level, spec)
+        links = found if links is None else written(links.unionByName(found), "jaccard-links")
+        open_ = written(unsettled(placed, classes, links), "jaccard-open")
+        cells, left = divided(open_, level, spec)
+        rest = left if rest is None else rest.unionByName(left)
+    if links is None:
+        return rows, classes, named.sparkSession.createDataFrame([], "a long, b long")
+    pairs = written(possible(blocks(rest, classes, spec), classes).filter(F.col("least") <= 1 - spec.percent / 100 + 1e-9), "jaccard-rest")
+    if not pairs.isEmpty():
+        more = measured(pairs, named, spec).filter("linked").select(F.col("rep_a").alias("a"), F.col("rep_b").alias("b"))
+        links = links.unionByName(written(more, "jaccard-more"))
     return rows, classes, links
 
 
-def windows(found: DataFrame, pivot: DataFrame, known: DataFrame, cell: DataFrame, spec: JoinSpec) -> DataFrame:
-    """Pairs (a, b) of a region, in different components, that the distances to its pivot do not tell apart.
+def large(spec: JoinSpec):
+    return F.col("size") > spec.leaf
 
-    A member's distance to the pivot is known exactly, or lies between the sketches' bound and one;
-    two members whose intervals are more than the radius apart are not linked (triangle inequality).
+
+def stars(cells: DataFrame, classes: DataFrame, named: DataFrame, level: int, spec: JoinSpec) -> tuple[DataFrame, DataFrame]:
+    """Links of all members of ``cells`` with their pivots, and the members with bounds of their distances to these, by slot.
+
+    The pivots of a cell are the least members, by a hash of the level, of each slot; equal members of several regions so have the
+    same pivots. A large cell meets its pivots in parts, so that none is one task's.
+    """
+    order = F.xxhash64("cls", F.lit(level))
+    slot = F.when(large(spec), F.pmod(F.xxhash64("cls", F.lit(-1 - level)), F.lit(spec.pivots))).otherwise(F.lit(0)).cast("long")
+    pivots = cells.groupBy("cell", slot.alias("slot")).agg(F.min(F.struct(order.alias("o"), "cls", "n", "rest")).alias("p"), F.max("size").alias("size"))
+    parts = F.when(large(spec), F.sequence(F.lit(0), F.lit(spec.parts - 1))).otherwise(F.array(F.lit(0)))
+    dealt = pivots.select("cell", "slot", "p", F.explode(parts).alias("part"))
+    part = F.when(large(spec), F.pmod(F.xxhash64("cls"), F.lit(spec.parts)).cast("int")).otherwise(F.lit(0))
+    met = cells.withColumn("part", part).join(dealt, ["cell", "part"])
+    own = F.col("p.cls") == F.col("cls")
+    may = viable(F.col("n"), F.col("rest"), F.col("p.n"), F.col("p.rest"), spec.percent)
+    met = written(met.select("cell", "cls", "n", "rest", "size", "home", "before", "slot", F.col("p.cls").alias("pivot"), own.alias("own"), (~own & (may | large(spec))).alias("asked")), "jaccard-met")
+    asked = met.filter("asked").groupBy(F.col("pivot").alias("a"), F.col("cls").alias("b")).agg(F.max(large(spec)).alias("whole"))
+    bounded = written(possible(asked, classes), "jaccard-asked")
+    known = written(measured(bounded, named, spec), "jaccard-stars")
+    exact = known.groupBy("a", "b").agg(F.max("distance").alias("distance"))
+    star = bounded.select("a", "b", "least").join(exact, ["a", "b"], "left").select(F.col("a").alias("pivot"), F.col("b").alias("cls"), F.coalesce("distance", "least").alias("low"), F.coalesce("distance", F.lit(1.0)).alias("high"))
+    far = met.join(star, ["pivot", "cls"], "left").withColumn("low", F.when(F.col("own"), 0.0).otherwise(F.coalesce("low", F.lit(0.0)))).withColumn("high", F.when(F.col("own"), 0.0).otherwise(F.coalesce("high", F.lit(1.0))))
+    placed = far.groupBy("cell", "cls", "n", "rest", "size", "home", "before").agg(F.array_sort(F.collect_list(F.struct("slot", "low", "high"))).alias("far"))
+    return known.filter("linked").select(F.col("rep_a").alias("a"), F.col("rep_b").alias("b")), placed
+
+
+def unsettled(placed: DataFrame, classes: DataFrame, links: DataFrame) -> DataFrame:
+    """``placed`` with the component of each class, without the cells that are of one component."""
+    linked = classes.join(components(links), F.col("rep") == F.col("v"), "left").select("cls", F.coalesce("component", "rep").alias("component")).groupBy("cls").agg(F.min("component").alias("component"))
+    named = placed.join(linked, "cls")
+    mixed = named.groupBy("cell").agg(F.min("component").alias("first"), F.max("component").alias("last"), F.max("home").alias("homes")).filter("first < last and homes").select("cell")
+    return named.join(hinted(mixed), "cell", "left_semi")
+
+
+def hinted(rows: DataFrame, most: int = 200_000) -> DataFrame:
+    """``rows`` as a broadcast side where they are few, so that a large cell's members stay where they are."""
+    rows = written(rows, "jaccard-few")
+    return F.broadcast(rows) if rows.count() <= most else rows
+
+
+def divided(open_: DataFrame, level: int, spec: JoinSpec) -> tuple[DataFrame, DataFrame]:
+    """The Voronoi cells of the large open cells that are to be divided again, and the members of all others, with what ``blocks`` needs."""
+    radius = 1 - spec.percent / 100 + 1e-9
+    small = open_.filter(~large(spec))
+    near = F.array_min(F.transform("far", lambda x: F.struct(x["high"].alias("high"), x["slot"].alias("slot"))))
+    sent = open_.filter(large(spec)).withColumn("near", near)
+    sent = sent.withColumn("to", F.explode(F.filter("far", lambda x: (x["slot"] == F.col("near.slot")) | ((x["slot"] > F.col("near.slot")) & (x["low"] <= F.col("near.high") + 2 * radius)))))
+    child = sent.select(
+        F.xxhash64("cell", "to.slot", F.lit(level)).alias("cell"), "cls", "n", "rest", F.col("size").alias("before"),
+        (F.col("to.slot") == F.col("near.slot")).alias("home"), "far", "component",
+    )
+    child = written(child, "jaccard-cells")
+    sizes = child.groupBy("cell").agg(F.count("*").alias("size"), F.min("component").alias("first"), F.max("component").alias("last"), F.max("home").alias("homes"))
+    sized = child.join(hinted(sizes.filter("first < last and homes").select("cell", "size")), "cell")
+    # a cell that is hardly smaller than what it came from is not divided again
+    again = large(spec) & (F.col("size") * 10 <= F.col("before") * 9) & F.lit(level < spec.levels - 1)
+    columns = ["cell", "cls", "n", "rest", "size", "home", "before"]
+    left = small.select(*columns, "far", "component").unionByName(sized.filter(~again).select(*columns, "far", "component"))
+    return written(sized.filter(again).select(*columns), "jaccard-cells"), left
+
+
+def blocks(rest: DataFrame, classes: DataFrame, spec: JoinSpec) -> DataFrame:
+    """Pairs (a, b, whole) of members of a cell that may be linked, met in blocks of at most about ``leaf`` by ``leaf`` members.
+
+    A member's distance to a pivot is known exactly, or lies between the sketches' bound and one;
+    two members whose intervals for any pivot are more than the radius apart are not linked (triangle inequality), nor are
+    two whose own sketches are; two of one component need no link; and two that are both only visitors of a cell meet elsewhere.
     """
-    star = known.select(F.col("a").alias("pa"), F.col("b").alias("xb"), F.coalesce("distance", "least").alias("low"), F.coalesce("distance", F.lit(1.0)).alias("high"))
-    placed = found.join(pivot, "region").join(star, (F.col("p.cls") == F.col("pa")) & (F.col("cls") == F.col("xb")), "left").join(cell.dropDuplicates(["cls"]), "cls", "left")
-    placed = placed.select("region", "cls", "n", "rest", F.coalesce("low", F.lit(0.0)).alias("low"), F.coalesce("high", F.lit(1.0)).alias("high"), (F.col("p.cls") == F.col("cls")).alias("is_pivot"), F.coalesce("component", F.lit(-1)).alias("component"))
-    mixed = placed.groupBy("region").agg(F.count("*").alias("size"), F.count_if(F.col("component") == -1).alias("alone"), F.countDistinct("component").alias("cells"))
-    open_ = placed.join(mixed.filter("size > 2 and (alone > 0 or cells > 1)").select("region"), "region").filter("not is_pivot")
     radius = 1 - spec.percent / 100 + 1e-9
+    many = F.ceil(F.col("size") / spec.leaf).cast("int")
+    own = F.pmod(F.xxhash64("cls", F.lit(7)), many).cast("int")
+    sketched = classes.groupBy("cls").agg(F.min("sketch").alias("sketch"))
+    rows = rest.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), many - 1)))
+    rows = rows.select("cell", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "cls", "n", "rest", "home", "component", F.transform("far", lambda x: x["low"]).alias("low"), F.transform("far", lambda x: x["high"]).alias("high"))
+    rows = rows.join(sketched, "cls")
+
+    def met(group):
+        import numpy as np
+        import pyarrow as pa
+
+        n, r, k, c, home, own = (group[x].to_numpy() for x in ("n", "rest", "component", "cls", "home", "own"))
+        order = np.argsort(n, kind="stable")
+        n, r, k, c, home, own = (x[order] for x in (n, r, k, c, home, own))
+        grid = np.frombuffer(b"".join(group["sketch"].to_pylist()), np.uint8).reshape(-1, 256).astype(np.int16)[order]
+        low, high = (np.array(group[x].to_pylist(), float).reshape(len(n), -1)[order] for x in ("low", "high"))
+        one_block = bool((own == own[0]).all())
+        for i in range(len(n) - 1):
+            j = np.arange(i + 1, i + 1 + int(np.searchsorted(n[i + 1 :], n[i] * 100 // spec.percent, "right")))
+            j = j[(home[j] | home[i]) & (k[j] != k[i]) & (one_block | (own[j] != own[i])) & viable(n[i], r[i], n[j], r[j], spec.percent)]
+            j = j[((low[j] - high[i] <= radius) & (low[i] - high[j] <= radius)).all(axis=1)]
+            j = j[apart(grid[j], grid[i], n[j] + n[i]) <= radius]
+            if len(j):
+                x = np.full(len(j), c[i])
+                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x, c[j])), pa.array(np.maximum(x, c[j]))], names=["a", "b"])
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
         import pyarrow as pa
 
-        got = [b for b in batches if b.num_rows]
-        if not got:
-            return
-        t = pa.Table.from_batches(got)
-        r, c, n, rest, k, low, high = (t[x].to_numpy() for x in ("region", "cls", "n", "rest", "component", "low", "high"))
-        order = np.lexsort((n, r))
-        r, c, n, rest, k, low, high = (x[order] for x in (r, c, n, rest, k, low, high))
-        ends = np.flatnonzero(np.r_[r[1:] != r[:-1], True]) + 1
-        for a, z in zip(np.r_[0, ends[:-1]], ends):
-            for i in range(a, z - 1):
-                j = np.arange(i + 1, i + 1 + int(np.searchsorted(n[i + 1 : z], n[i] * 100 // spec.percent, "right")))
-                j = j[viable(n[i], rest[i], n[j], rest[j], spec.percent)]
-                j = j[(low[j] - high[i] <= radius) & (low[i] - high[j] <= radius) & ((k[j] != k[i]) | (k[j] == -1))]
-                if len(j):
-                    x = np.full(len(j), c[i])
-                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x, c[j])), pa.array(np.maximum(x, c[j]))], names=["a", "b"])
-
-    return open_.select("region", "cls", "n", "rest", "component", "low", "high").repartition("region").mapInArrow(run, "a long, b long").distinct()
+        held = None
+        for b in chain(batches, [None]):
+            t = held if b is None else pa.Table.from_batches([b]) if held is None else pa.concat_tables([held, pa.Table.from_batches([b])])
+            if t is None or not t.num_rows:
+                continue
+            key = np.stack([t[x].to_numpy() for x in ("cell", "i", "j")])
+            ends = np.flatnonzero((key[:, 1:] != key[:, :-1]).any(axis=0)) + 1
+            cuts = [0, *ends.tolist()] + ([t.num_rows] if b is None else [])
+            for a, z in zip(cuts, cuts[1:]):
+                if z - a > 1:
+                    yield from met(t.slice(a, z - a).combine_chunks())
+            held = t.slice(cuts[-1])
+
+    dealt = rows.repartition("cell", "i", "j").sortWithinPartitions("cell", "i", "j")
+    return dealt.mapInArrow(run, "a long, b long").distinct().withColumn("whole", F.lit(False))
 
 
 def op6_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
