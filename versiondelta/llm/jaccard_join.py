@@ -15,11 +15,12 @@ that order, so shared passages open no region.
 
 Within a region the join is one in metric space. A region of at most ``leaf`` classes takes one pivot, a larger one several, at whose
 distances its members are measured; members within the radius of a pivot are linked to it. A region whose members are all in
-one component is done. Else a larger region falls into the Voronoi cells of its pivots: a member is at home in the cell of its nearest
-pivot and is also sent to every later cell whose pivot is at most twice the radius farther than the nearest, for only there
-can partners be at home (triangle inequality). Cells are joined in the same way, with other pivots, until they are small, of one
-component, or no smaller than what they came from. Members of what is left meet in blocks of at most ``leaf`` by ``leaf``: pairs of
-different components, one at home, whose distances to all pivots lie in windows of the radius and whose sketches allow a link are measured.
+one component is done. Else a larger region falls into the Voronoi cells of its pivots, if that at least halves the pairs: a member is at home
+in the cell of its nearest pivot and is also sent to every later cell whose pivot is at most twice the radius farther than the nearest,
+for only there can partners be at home (triangle inequality). A region of near copies, whose members are all near to each
+other, can not be divided so; it meets new pivots from outside its largest component, as long as these halve what is outside. Cells are joined in the same
+way until they are small or of one component. What is left outside the largest component of a cell then meets the whole cell in blocks of at most ``leaf`` by ``leaf``: pairs of
+different components whose distances to all pivots lie in windows of the radius and whose sketches allow a link are measured.
 
 Shingles are told apart by 64-bit hashes, sets by 128-bit digests. Null text, or text without
 words, gives the empty set, linked with nothing; fewer than five words are one shingle; rows with
@@ -323,10 +324,24 @@ def apart(x, y, sizes):
     return 2 * differ / np.maximum(sizes + differ, 1)
 
 
+def spread(pairs: DataFrame, side: DataFrame, on: list[str], other: str, parts: int = 16) -> DataFrame:
+    """``pairs`` joined with ``side`` on a pivot; the rows of the pivots of large cells (``whole``) are dealt over parts by the other end."""
+    hot = hinted(pairs.filter("whole").select(*on).distinct().withColumn("hot", F.lit(True)))
+    many = side.join(hot, on, "left").withColumn("part", F.explode(F.when(F.col("hot"), F.sequence(F.lit(0), F.lit(parts - 1))).otherwise(F.array(F.lit(0))))).drop("hot")
+    part = F.when(F.col("whole"), F.pmod(F.xxhash64(other), F.lit(parts)).cast("int")).otherwise(F.lit(0))
+    return pairs.withColumn("part", part).join(many, [*on, "part"]).drop("part")
+
+
+def hinted(rows: DataFrame, most: int = 200_000) -> DataFrame:
+    """``rows`` as a broadcast side where they are few, so that a large cell's members stay where they are."""
+    rows = written(rows, "jaccard-few")
+    return F.broadcast(rows) if rows.count() <= most else rows
+
+
 def possible(pairs: DataFrame, classes: DataFrame) -> DataFrame:
     """Pairs of class keys (a, b, whole) with both classes' columns and ``least``, a lower bound of their distance from the sketches."""
     side = lambda x: classes.select(F.col("cls").alias(x), *[F.col(c).alias(f"{c}_{x}") for c in ("rep", "digest", "n", "sketch")])
-    both = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "rep_a", "digest_a", "n_a", "rep_b", "digest_b", "n_b", "whole", "sketch_a", "sketch_b")
+    both = spread(pairs, side("a"), ["a"], "b").join(side("b"), "b").select("a", "b", "rep_a", "digest_a", "n_a", "rep_b", "digest_b", "n_b", "whole", "sketch_a", "sketch_b")
 
     names = [*both.columns[:9], "least"]
 
@@ -356,7 +371,7 @@ def measured(pairs: DataFrame, docs: DataFrame, spec: JoinSpec) -> DataFrame:
         sets = sets_of(docs.join(ends, F.col("doc_id") == F.col("rep"), "left_semi"), None, spec)
     sets = written(sets, "jaccard-sets")
     side = lambda x: sets.select(F.col("doc_id").alias(f"rep_{x}"), F.col("digest").alias(f"digest_{x}"), F.col("shingles").alias(f"set_{x}")).dropDuplicates([f"rep_{x}", f"digest_{x}"])
-    both = close.join(side("a"), ["rep_a", "digest_a"]).join(side("b"), ["rep_b", "digest_b"]).select("a", "b", "rep_a", "rep_b", "set_a", "set_b")
+    both = spread(close, side("a"), ["rep_a", "digest_a"], "b").join(side("b"), ["rep_b", "digest_b"]).select("a", "b", "rep_a", "rep_b", "set_a", "set_b")
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
@@ -390,7 +405,7 @@ def joined(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", spec
     while 16 * (n := counted.filter(F.col("times") >= often).count()) > spec.filter_bits:
         often *= 2  # which shingles count as frequent only orders them
     common = bloom(counted.filter(F.col("times") >= often).select("shingle"), filter_size(n, spec.filter_bits))
-    cells = written(regions(prefixes(named, common, spec), spec).select("*", F.lit(True).alias("home"), F.lit(0).cast("long").alias("before")), "jaccard-regions")
+    cells = written(regions(prefixes(named, common, spec), spec).select("*", F.lit(True).alias("out"), F.col("size").alias("before")), "jaccard-regions")
     links, rest = None, None
     for level in range(spec.levels):
         if cells.isEmpty():
@@ -416,92 +431,93 @@ def large(spec: JoinSpec):
 def stars(cells: DataFrame, classes: DataFrame, named: DataFrame, level: int, spec: JoinSpec) -> tuple[DataFrame, DataFrame]:
     """Links of all members of ``cells`` with their pivots, and the members with bounds of their distances to these, by slot.
 
-    The pivots of a cell are the least members, by a hash of the level, of each slot; equal members of several regions so have the
+    The pivots of a cell are the least members outside its largest component, by a hash of the level, of each slot; equal members of several regions so have the
     same pivots. A large cell meets its pivots in parts, so that none is one task's.
     """
     order = F.xxhash64("cls", F.lit(level))
     slot = F.when(large(spec), F.pmod(F.xxhash64("cls", F.lit(-1 - level)), F.lit(spec.pivots))).otherwise(F.lit(0)).cast("long")
-    pivots = cells.groupBy("cell", slot.alias("slot")).agg(F.min(F.struct(order.alias("o"), "cls", "n", "rest")).alias("p"), F.max("size").alias("size"))
+    pivots = cells.filter("out").groupBy("cell", slot.alias("slot")).agg(F.min(F.struct(order.alias("o"), "cls", "n", "rest")).alias("p"), F.max("size").alias("size"))
     parts = F.when(large(spec), F.sequence(F.lit(0), F.lit(spec.parts - 1))).otherwise(F.array(F.lit(0)))
     dealt = pivots.select("cell", "slot", "p", F.explode(parts).alias("part"))
     part = F.when(large(spec), F.pmod(F.xxhash64("cls"), F.lit(spec.parts)).cast("int")).otherwise(F.lit(0))
     met = cells.withColumn("part", part).join(dealt, ["cell", "part"])
     own = F.col("p.cls") == F.col("cls")
     may = viable(F.col("n"), F.col("rest"), F.col("p.n"), F.col("p.rest"), spec.percent)
-    met = written(met.select("cell", "cls", "n", "rest", "size", "home", "before", "slot", F.col("p.cls").alias("pivot"), own.alias("own"), (~own & (may | large(spec))).alias("asked")), "jaccard-met")
+    met = written(met.select("cell", "cls", "n", "rest", "size", "before", "slot", F.col("p.cls").alias("pivot"), own.alias("own"), (~own & (may | large(spec))).alias("asked")), "jaccard-met")
     asked = met.filter("asked").groupBy(F.col("pivot").alias("a"), F.col("cls").alias("b")).agg(F.max(large(spec)).alias("whole"))
     bounded = written(possible(asked, classes), "jaccard-asked")
     known = written(measured(bounded, named, spec), "jaccard-stars")
     exact = known.groupBy("a", "b").agg(F.max("distance").alias("distance"))
     star = bounded.select("a", "b", "least").join(exact, ["a", "b"], "left").select(F.col("a").alias("pivot"), F.col("b").alias("cls"), F.coalesce("distance", "least").alias("low"), F.coalesce("distance", F.lit(1.0)).alias("high"))
     far = met.join(star, ["pivot", "cls"], "left").withColumn("low", F.when(F.col("own"), 0.0).otherwise(F.coalesce("low", F.lit(0.0)))).withColumn("high", F.when(F.col("own"), 0.0).otherwise(F.coalesce("high", F.lit(1.0))))
-    placed = far.groupBy("cell", "cls", "n", "rest", "size", "home", "before").agg(F.array_sort(F.collect_list(F.struct("slot", "low", "high"))).alias("far"))
+    placed = far.groupBy("cell", "cls", "n", "rest", "size", "before").agg(F.array_sort(F.collect_list(F.struct("slot", "low", "high"))).alias("far"))
     return known.filter("linked").select(F.col("rep_a").alias("a"), F.col("rep_b").alias("b")), placed
 
 
-def unsettled(placed: DataFrame, classes: DataFrame, links: DataFrame) -> DataFrame:
-    """``placed`` with the component of each class, without the cells that are of one component."""
-    linked = classes.join(components(links), F.col("rep") == F.col("v"), "left").select("cls", F.coalesce("component", "rep").alias("component")).groupBy("cls").agg(F.min("component").alias("component"))
-    named = placed.join(linked, "cls")
-    mixed = named.groupBy("cell").agg(F.min("component").alias("first"), F.max("component").alias("last"), F.max("home").alias("homes")).filter("first < last and homes").select("cell")
-    return named.join(hinted(mixed), "cell", "left_semi")
+def mains(rows: DataFrame) -> DataFrame:
+    """(cell, main, size, outside) of the cells of several components: the largest one, all members, and those outside it."""
+    counted = rows.groupBy("cell", "component").agg(F.count("*").alias("k")).groupBy("cell")
+    return counted.agg(F.max(F.struct("k", "component")).alias("m"), F.sum("k").alias("size")).filter("m.k < size").select("cell", F.col("m.component").alias("main"), "size", (F.col("size") - F.col("m.k")).alias("outside"))
 
 
-def hinted(rows: DataFrame, most: int = 200_000) -> DataFrame:
-    """``rows`` as a broadcast side where they are few, so that a large cell's members stay where they are."""
-    rows = written(rows, "jaccard-few")
-    return F.broadcast(rows) if rows.count() <= most else rows
+def unsettled(placed: DataFrame, classes: DataFrame, links: DataFrame) -> DataFrame:
+    """``placed`` without the cells that are of one component; with each class's component, and whether it is outside the largest."""
+    linked = classes.join(components(links), F.col("rep") == F.col("v"), "left").select("cls", F.coalesce("component", "rep").alias("component")).groupBy("cls").agg(F.min("component").alias("component"))
+    named = written(placed.drop("size").join(linked, "cls"), "jaccard-named")
+    return named.join(hinted(mains(named)), "cell").withColumn("out", F.col("component") != F.col("main")).drop("main")
 
 
 def divided(open_: DataFrame, level: int, spec: JoinSpec) -> tuple[DataFrame, DataFrame]:
-    """The Voronoi cells of the large open cells that are to be divided again, and the members of all others, with what ``blocks`` needs."""
+    """The cells that go on to the next level (cell, cls, n, rest, size, before, out), and the members of all others, for ``blocks``.
+
+    Large cells are divided into Voronoi cells if these hold at most half of the pairs; others go on as they are while their pivots
+    halve what is outside the largest component.
+    """
     radius = 1 - spec.percent / 100 + 1e-9
-    small = open_.filter(~large(spec))
+    last = level == spec.levels - 1
     near = F.array_min(F.transform("far", lambda x: F.struct(x["high"].alias("high"), x["slot"].alias("slot"))))
-    sent = open_.filter(large(spec)).withColumn("near", near)
+    sent = open_.filter(large(spec) & F.lit(not last)).withColumn("near", near)
     sent = sent.withColumn("to", F.explode(F.filter("far", lambda x: (x["slot"] == F.col("near.slot")) | ((x["slot"] > F.col("near.slot")) & (x["low"] <= F.col("near.high") + 2 * radius)))))
-    child = sent.select(
-        F.xxhash64("cell", "to.slot", F.lit(level)).alias("cell"), "cls", "n", "rest", F.col("size").alias("before"),
-        (F.col("to.slot") == F.col("near.slot")).alias("home"), "far", "component",
-    )
-    child = written(child, "jaccard-cells")
-    sizes = child.groupBy("cell").agg(F.count("*").alias("size"), F.min("component").alias("first"), F.max("component").alias("last"), F.max("home").alias("homes"))
-    sized = child.join(hinted(sizes.filter("first < last and homes").select("cell", "size")), "cell")
-    # a cell that is hardly smaller than what it came from is not divided again
-    again = large(spec) & (F.col("size") * 10 <= F.col("before") * 9) & F.lit(level < spec.levels - 1)
-    columns = ["cell", "cls", "n", "rest", "size", "home", "before"]
-    left = small.select(*columns, "far", "component").unionByName(sized.filter(~again).select(*columns, "far", "component"))
-    return written(sized.filter(again).select(*columns), "jaccard-cells"), left
+    sent = sent.withColumn("home", F.col("to.slot") == F.col("near.slot"))
+    met = sent.groupBy("cell", "to.slot", "size").agg(F.count_if("home").alias("homes"), F.count("*").alias("all")).groupBy("cell", "size").agg(F.sum(F.col("homes") * F.col("all")).alias("pairs"))
+    pays = hinted(met.filter("pairs * 4 <= size * size").select("cell"))
+    child = written(sent.join(pays, "cell", "left_semi").select(F.xxhash64("cell", "to.slot", F.lit(level)).alias("cell"), "cls", "n", "rest", "component", "far"), "jaccard-cells")
+    child = child.join(hinted(mains(child)), "cell").select("cell", "cls", "n", "rest", "size", F.col("size").alias("before"), (F.col("component") != F.col("main")).alias("out"), "outside", "component", "far")
+    columns = ["cell", "cls", "n", "rest", "size", "before", "out"]
+    other = open_.join(pays, "cell", "left_anti")
+    stays = large(spec) & (F.col("outside") * 2 <= F.col("before")) & F.lit(not last)
+    again = child.filter(large(spec)).select(*columns).unionByName(other.filter(stays).withColumn("before", F.col("outside")).select(*columns))
+    left = child.filter(~large(spec)).unionByName(other.filter(~stays).select(*child.columns))
+    return written(again, "jaccard-cells"), left
 
 
 def blocks(rest: DataFrame, classes: DataFrame, spec: JoinSpec) -> DataFrame:
-    """Pairs (a, b, whole) of members of a cell that may be linked, met in blocks of at most about ``leaf`` by ``leaf`` members.
+    """Pairs (a, b, whole) of members of a cell that may be linked: those outside its largest component (side 0) against all (side 1).
 
-    A member's distance to a pivot is known exactly, or lies between the sketches' bound and one;
+    Each side is dealt into blocks of about ``leaf`` members. A member's distance to a pivot is known exactly, or lies between the sketches' bound and one;
     two members whose intervals for any pivot are more than the radius apart are not linked (triangle inequality), nor are
-    two whose own sketches are; two of one component need no link; and two that are both only visitors of a cell meet elsewhere.
+    two whose own sketches are; two of one component need no link.
     """
     radius = 1 - spec.percent / 100 + 1e-9
-    many = F.ceil(F.col("size") / spec.leaf).cast("int")
-    own = F.pmod(F.xxhash64("cls", F.lit(7)), many).cast("int")
+    of = lambda size, salt: F.pmod(F.xxhash64("cls", F.lit(salt)), F.ceil(F.col(size) / spec.leaf)).cast("int")
+    every = lambda size: F.explode(F.sequence(F.lit(0), F.ceil(F.col(size) / spec.leaf).cast("int") - 1))
+    left = rest.filter("out").withColumn("side", F.lit(0)).withColumn("i", of("outside", 7)).withColumn("j", every("size"))
+    right = rest.withColumn("side", F.lit(1)).withColumn("j", of("size", 8)).withColumn("i", every("outside"))
+    columns = ["cell", "i", "j", "side", "cls", "n", "rest", "component", F.transform("far", lambda x: x["low"]).alias("low"), F.transform("far", lambda x: x["high"]).alias("high")]
     sketched = classes.groupBy("cls").agg(F.min("sketch").alias("sketch"))
-    rows = rest.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), many - 1)))
-    rows = rows.select("cell", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "cls", "n", "rest", "home", "component", F.transform("far", lambda x: x["low"]).alias("low"), F.transform("far", lambda x: x["high"]).alias("high"))
-    rows = rows.join(sketched, "cls")
+    rows = left.select(*columns).unionByName(right.select(*columns)).join(sketched, "cls")
 
     def met(group):
         import numpy as np
         import pyarrow as pa
 
-        n, r, k, c, home, own = (group[x].to_numpy() for x in ("n", "rest", "component", "cls", "home", "own"))
-        order = np.argsort(n, kind="stable")
-        n, r, k, c, home, own = (x[order] for x in (n, r, k, c, home, own))
-        grid = np.frombuffer(b"".join(group["sketch"].to_pylist()), np.uint8).reshape(-1, 256).astype(np.int16)[order]
-        low, high = (np.array(group[x].to_pylist(), float).reshape(len(n), -1)[order] for x in ("low", "high"))
-        one_block = bool((own == own[0]).all())
-        for i in range(len(n) - 1):
-            j = np.arange(i + 1, i + 1 + int(np.searchsorted(n[i + 1 :], n[i] * 100 // spec.percent, "right")))
-            j = j[(home[j] | home[i]) & (k[j] != k[i]) & (one_block | (own[j] != own[i])) & viable(n[i], r[i], n[j], r[j], spec.percent)]
+        side = group["side"].to_numpy()
+        n, r, k, c = (group[x].to_numpy() for x in ("n", "rest", "component", "cls"))
+        grid = np.frombuffer(b"".join(group["sketch"].to_pylist()), np.uint8).reshape(-1, 256).astype(np.int16)
+        low, high = (np.array(group[x].to_pylist(), float).reshape(len(n), -1) for x in ("low", "high"))
+        all_ = np.flatnonzero(side == 1)
+        for i in np.flatnonzero(side == 0):
+            j = all_[(k[all_] != k[i]) & (100 * np.minimum(n[i], n[all_]) >= spec.percent * np.maximum(n[i], n[all_])) & viable(n[i], r[i], n[all_], r[all_], spec.percent)]
             j = j[((low[j] - high[i] <= radius) & (low[i] - high[j] <= radius)).all(axis=1)]
             j = j[apart(grid[j], grid[i], n[j] + n[i]) <= radius]
             if len(j):
