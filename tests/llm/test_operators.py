@@ -396,7 +396,7 @@ def large_groups(seed):
     return texts + texts[:9] + EDGE
 
 
-@pytest.mark.parametrize("spec", [dict(leaf=6, pivots=3, parts=3, levels=4), dict(leaf=2, pivots=2, parts=2, levels=2), dict(leaf=16, pivots=4, levels=1), dict(filter_bits=1 << 9)])
+@pytest.mark.parametrize("spec", [dict(leaf=6, pivots=3, parts=3, levels=4, outside=5), dict(leaf=2, pivots=2, parts=2, levels=2, outside=1), dict(leaf=16, pivots=4, levels=1), dict(filter_bits=1 << 9)])
 def test_jaccard_join_divides_large_regions(spark, spec):
     texts = large_groups(len(spec))
     got = jaccard_join.labelled(docs_of(spark, texts), spec=jaccard_join.JoinSpec(**spec)).orderBy("doc_id").collect()

@@ -43,7 +43,8 @@ from .components import components
 @dataclass(frozen=True)
 class JoinSpec:
     """Shingle width, threshold in per cent, count from which a shingle is frequent, most filter bits; classes of a cell that is
-    not divided further, pivots of a larger one, parts in which a larger one meets its pivots, and levels of cells."""
+    not divided further, pivots of a larger one, parts in which a larger one meets its pivots, levels of cells, and how many members
+    outside its largest component a cell may have to be joined at once."""
 
     width: int = 5
     percent: int = 80
@@ -53,6 +54,7 @@ class JoinSpec:
     pivots: int = 12
     parts: int = 16
     levels: int = 6
+    outside: int = 512
 
 
 class Shingler:
@@ -470,13 +472,14 @@ def unsettled(placed: DataFrame, classes: DataFrame, links: DataFrame) -> DataFr
 def divided(open_: DataFrame, level: int, spec: JoinSpec) -> tuple[DataFrame, DataFrame]:
     """The cells that go on to the next level (cell, cls, n, rest, size, before, out), and the members of all others, for ``blocks``.
 
-    Large cells are divided into Voronoi cells if these hold at most half of the pairs; others go on as they are while their pivots
+    Cells with few members outside their largest component are joined at once. Others are divided into Voronoi cells if these hold at most half of the pairs, else go on as they are while their pivots
     halve what is outside the largest component.
     """
     radius = 1 - spec.percent / 100 + 1e-9
     last = level == spec.levels - 1
     near = F.array_min(F.transform("far", lambda x: F.struct(x["high"].alias("high"), x["slot"].alias("slot"))))
-    sent = open_.filter(large(spec) & F.lit(not last)).withColumn("near", near)
+    wide = large(spec) & (F.col("outside") > spec.outside) & F.lit(not last)
+    sent = open_.filter(wide).withColumn("near", near)
     sent = sent.withColumn("to", F.explode(F.filter("far", lambda x: (x["slot"] == F.col("near.slot")) | ((x["slot"] > F.col("near.slot")) & (x["low"] <= F.col("near.high") + 2 * radius)))))
     sent = sent.withColumn("home", F.col("to.slot") == F.col("near.slot"))
     met = sent.groupBy("cell", "to.slot", "size").agg(F.count_if("home").alias("homes"), F.count("*").alias("all")).groupBy("cell", "size").agg(F.sum(F.col("homes") * F.col("all")).alias("pairs"))
@@ -485,9 +488,10 @@ def divided(open_: DataFrame, level: int, spec: JoinSpec) -> tuple[DataFrame, Da
     child = child.join(hinted(mains(child)), "cell").select("cell", "cls", "n", "rest", "size", F.col("size").alias("before"), (F.col("component") != F.col("main")).alias("out"), "outside", "component", "far")
     columns = ["cell", "cls", "n", "rest", "size", "before", "out"]
     other = open_.join(pays, "cell", "left_anti")
-    stays = large(spec) & (F.col("outside") * 2 <= F.col("before")) & F.lit(not last)
-    again = child.filter(large(spec)).select(*columns).unionByName(other.filter(stays).withColumn("before", F.col("outside")).select(*columns))
-    left = child.filter(~large(spec)).unionByName(other.filter(~stays).select(*child.columns))
+    stays = wide & (F.col("outside") * 2 <= F.col("before"))
+    further = large(spec) & (F.col("outside") > spec.outside)
+    again = child.filter(further).select(*columns).unionByName(other.filter(stays).withColumn("before", F.col("outside")).select(*columns))
+    left = child.filter(~further).unionByName(other.filter(~stays).select(*child.columns))
     return written(again, "jaccard-cells"), left
 
 
