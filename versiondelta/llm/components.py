@@ -23,20 +23,30 @@ def _small(edges: DataFrame) -> DataFrame:
     return hung.unionAll(least.select(F.col("v").alias("b"), F.col("m").alias("a"))).filter("a < b").distinct()
 
 
-def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
-    """(v, component) for every vertex of the undirected ``edges`` (a, b): the least vertex it reaches.
+def _settled(edges: DataFrame) -> bool:
+    """Whether ``edges`` are stars: every vertex hangs on one other or has others hung on it, not both."""
+    ends = edges.select(F.col("b").alias("v"), F.lit(1).alias("hung"), F.lit(0).alias("root")).unionAll(edges.select(F.col("a").alias("v"), F.lit(0).alias("hung"), F.lit(1).alias("root")))
+    return not ends.groupBy("v").agg(F.sum("hung").alias("hung"), F.max("root").alias("root")).agg(F.max(F.col("hung") + F.col("root") > 1)).first()[0]
+
 
-    Self loops are ignored, no edges give no rows. Each round is written to the shared folder;
-    the end is reached when a round leaves the edges as they are (count and hash sum).
+def stars_of(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
+    """(a, b): every vertex b of the undirected ``edges`` (a, b) that reaches a lesser one, with the least vertex a it reaches.
+
+    Self loops are ignored. Each round is written to the shared folder; the end is reached when the edges are stars.
     """
     now = written(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).filter("a < b").distinct(), "cc")
-    state = None
     for _ in range(most_rounds):
-        mark = now.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
-        if mark == state or not mark[0]:
-            break
-        state = mark
-        now = written(_small(_large(now)), "cc")
-    else:
-        raise RuntimeError(f"components did not settle in {most_rounds} rounds")
-    return now.select(F.col("b").alias("v"), F.col("a").alias("component")).unionAll(now.select(F.col("a").alias("v"), F.col("a").alias("component")).distinct())
+        if _settled(now):
+            return now
+        now = written(_small(_large(now)).select("a", "b"), "cc")
+    raise RuntimeError(f"components did not settle in {most_rounds} rounds")
+
+
+def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
+    """(v, component) for every vertex of the undirected ``edges`` (a, b) that has another neighbour: the least vertex it reaches."""
+    return members(stars_of(edges, most_rounds))
+
+
+def members(stars: DataFrame) -> DataFrame:
+    """(v, component) of every vertex of ``stars``, as ``stars_of`` gives them."""
+    return stars.select(F.col("b").alias("v"), F.col("a").alias("component")).unionAll(stars.select(F.col("a").alias("v"), F.col("a").alias("component")).distinct())

@@ -37,7 +37,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import release_worker_memory, table, without, written
-from .components import components
+from .components import members, stars_of
 
 
 @dataclass(frozen=True)
@@ -395,7 +395,7 @@ def measured(pairs: DataFrame, docs: DataFrame, spec: JoinSpec) -> DataFrame:
 
 
 def joined(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", spec: JoinSpec = JoinSpec()) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """Documents (doc_id, digest, n), classes (digest, rep, cls) and links (a, b) of representatives that span all components."""
+    """Documents (doc_id, digest, n), classes (digest, rep, cls) and the components of linked representatives as stars (a, b), a the least one."""
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     seen = written(profile(source, spec), "jaccard-profile")
     rows = seen.filter("digest is not null").select("doc_id", "digest", "n")
@@ -413,7 +413,7 @@ def joined(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", spec
         if cells.isEmpty():
             break
         found, placed = stars(cells, classes, named, level, spec)
-        links = found if links is None else written(links.unionByName(found), "jaccard-links")
+        links = stars_of(found if links is None else links.unionByName(found))
         open_ = written(unsettled(placed, classes, links), "jaccard-open")
         cells, left = divided(open_, level, spec)
         rest = left if rest is None else rest.unionByName(left)
@@ -422,7 +422,7 @@ def joined(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", spec
     pairs = written(possible(blocks(rest, classes, spec), classes).filter(F.col("least") <= 1 - spec.percent / 100 + 1e-9), "jaccard-rest")
     if not pairs.isEmpty():
         more = measured(pairs, named, spec).filter("linked").select(F.col("rep_a").alias("a"), F.col("rep_b").alias("b"))
-        links = links.unionByName(written(more, "jaccard-more"))
+        links = stars_of(links.unionByName(more))
     return rows, classes, links
 
 
@@ -463,8 +463,8 @@ def mains(rows: DataFrame) -> DataFrame:
 
 
 def unsettled(placed: DataFrame, classes: DataFrame, links: DataFrame) -> DataFrame:
-    """``placed`` without the cells that are of one component; with each class's component, and whether it is outside the largest."""
-    linked = classes.join(components(links), F.col("rep") == F.col("v"), "left").select("cls", F.coalesce("component", "rep").alias("component")).groupBy("cls").agg(F.min("component").alias("component"))
+    """``placed`` without the cells that are of one component (``links``: stars); with each class's component, and whether it is outside the largest."""
+    linked = classes.join(members(links), F.col("rep") == F.col("v"), "left").select("cls", F.coalesce("component", "rep").alias("component")).groupBy("cls").agg(F.min("component").alias("component"))
     named = written(placed.drop("size").join(linked, "cls"), "jaccard-named")
     return named.join(hinted(mains(named)), "cell").withColumn("out", F.col("component") != F.col("main")).drop("main")
 
@@ -556,7 +556,7 @@ def op6_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 def labelled(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", spec: JoinSpec = JoinSpec()) -> DataFrame:
     """Every document with its set size and the least ``doc_id`` of its component."""
     rows, classes, links = joined(docs, id_col, text_col, spec)
-    found = components(links)
+    found = members(links)
     vertex = written(classes.join(found, F.col("rep") == F.col("v"), "left").select("digest", F.coalesce("component", "rep").alias("component")), "jaccard-components")
     return (
         rows.join(vertex, "digest", "left")
