@@ -90,3 +90,13 @@ def test_asof_join_answers_every_event(spark, sf):
         want[event] = next((t for u, at, _, t in reversed(rows) if u == user and at <= ts and t not in ("view", "click")), None)
     got = [tuple(r) for r in registry.queries()["join_asof"](spark, sf).collect()]
     assert len(got) == len(rows) and dict(got) == want
+
+
+def test_lateral_join_ranks_a_key_of_several_customer_rows_once(spark, tmp_path):
+    import pandas as pd
+
+    from tests.conftest import rows_of
+
+    c = pd.read_parquet(f"{SF}/customer.parquet")
+    path = tables(tmp_path, customer=pd.concat([c, c[c.c_custkey % 3 == 0], c[c.c_custkey % 6 == 0]]))
+    assert rows_of(registry.queries()["join_lateral"](spark, path)) == rows_of(duck(path).sql(registry.oracle_sql()["join_lateral"]))
