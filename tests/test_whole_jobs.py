@@ -100,3 +100,18 @@ def test_lateral_join_ranks_a_key_of_several_customer_rows_once(spark, tmp_path)
     c = pd.read_parquet(f"{SF}/customer.parquet")
     path = tables(tmp_path, customer=pd.concat([c, c[c.c_custkey % 3 == 0], c[c.c_custkey % 6 == 0]]))
     assert rows_of(registry.queries()["join_lateral"](spark, path)) == rows_of(duck(path).sql(registry.oracle_sql()["join_lateral"]))
+
+
+def test_copies_of_a_vector_each_find_their_own_version(spark, tmp_path):
+    import numpy as np
+    import pandas as pd
+
+    from tests.conftest import rows_of
+
+    v = pd.read_parquet(f"{SF}/embeddings.parquet").head(40)
+    zero = v.head(1).assign(embedding=[np.zeros(64, np.float32)])
+    vectors = pd.concat([v, v.head(10), zero, zero], ignore_index=True)
+    vectors["vec_id"] = range(len(vectors))
+    vectors["label"] = vectors["label"].astype("int32")
+    path = tables(tmp_path, embeddings=vectors)
+    assert rows_of(registry.queries()["w16_vectors"](spark, path)) == rows_of(duck(path).sql(registry.oracle_sql()["w16_vectors"]))
