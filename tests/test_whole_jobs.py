@@ -115,3 +115,14 @@ def test_copies_of_a_vector_each_find_their_own_version(spark, tmp_path):
     vectors["label"] = vectors["label"].astype("int32")
     path = tables(tmp_path, embeddings=vectors)
     assert rows_of(registry.queries()["w16_vectors"](spark, path)) == rows_of(duck(path).sql(registry.oracle_sql()["w16_vectors"]))
+
+
+def test_web_names_of_every_page(spark, tmp_path):
+    import pandas as pd
+
+    from tests.conftest import rows_of
+
+    urls = ["https://www.a.org/x?q=1", "https://www.a.org/x?q=1", "a.org/x", "http://m.b.org/#top", None, "http://c.org/a?b\n", "http://c.org/a?b\nc"]
+    path = tables(tmp_path, pages=pd.DataFrame({"page_id": range(len(urls)), "url": urls, "html": ["" for _ in urls]}))
+    got = rows_of(registry.queries()["w17_web_names"](spark, path))
+    assert got == rows_of(duck(path).sql(registry.oracle_sql()["w17_web_names"])) and len(got[1]) == len(urls)
