@@ -126,3 +126,26 @@ def test_web_names_of_every_page(spark, tmp_path):
     path = tables(tmp_path, pages=pd.DataFrame({"page_id": range(len(urls)), "url": urls, "html": ["" for _ in urls]}))
     got = rows_of(registry.queries()["w17_web_names"](spark, path))
     assert got == rows_of(duck(path).sql(registry.oracle_sql()["w17_web_names"])) and len(got[1]) == len(urls)
+
+
+def test_similar_vectors_are_those_of_hashing_without_squares_of_copies(spark, sf):
+    from pyspark.sql import functions as F
+
+    from versiondelta import candidates, similarity
+    from versiondelta.queries.scoring import vectors
+
+    old, new = vectors(spark, sf)
+    copies = lambda d: d.unionByName(d.filter("e < 'vec/2'").withColumn("e", F.concat("e", F.lit("c"))))
+    old, new = copies(old), copies(new)
+    want = {tuple(r) for r in candidates.vector_hashing(old, new).filter(similarity.cosine(F.col("a"), F.col("b")) >= 0.9).select("e1", "e2").collect()}
+    for block in (2048, 5):
+        rows = candidates.similar_vectors(old, new, 0.9, block=block).collect()
+        stands = {k: {} for k in ("old", "new")}
+        for kind, e1, e2 in rows:
+            if kind == "old":
+                stands["old"].setdefault(e2, []).append(e1)
+            elif kind == "new":
+                stands["new"].setdefault(e1, []).append(e2)
+        pairs = [(r.e1, r.e2) for r in rows if r.kind == "pair"]
+        assert len(pairs) == len(set(pairs)) < len(want)
+        assert {(a, b) for x, y in pairs for a in stands["old"][x] for b in stands["new"][y]} == want
