@@ -19,7 +19,7 @@ one component is done. Else a larger region falls into the Voronoi cells of its
 in the cell of its nearest pivot and is also sent to every later cell whose pivot is at most twice the radius farther than the nearest,
 for only there can partners be at home (triangle inequality). A region of near copies, whose members are all near to each
 other, can not be divided so; it meets new pivots from outside its largest component, as long as these halve what is outside. Cells are joined in the same
-way until they are small or of one component. What is left outside the largest component of a cell then meets the whole cell in blocks of at most ``leaf`` by ``leaf``: pairs of
+way until they are small or of one component. What is left outside the largest component of a cell then meets the whole cell in blocks of about ``8 leaf`` by ``8 leaf``: pairs of
 different components whose distances to all pivots lie in windows of the radius and whose sketches allow a link are measured.
 
 Shingles are told apart by 64-bit hashes, sets by 128-bit digests. Null text, or text without
@@ -498,18 +498,19 @@ def divided(open_: DataFrame, level: int, spec: JoinSpec) -> tuple[DataFrame, Da
 def blocks(rest: DataFrame, classes: DataFrame, spec: JoinSpec) -> DataFrame:
     """Pairs (a, b, whole) of members of a cell that may be linked: those outside its largest component (side 0) against all (side 1).
 
-    Each side is dealt into blocks of about ``leaf`` members. A member's distance to a pivot is known exactly, or lies between the sketches' bound and one;
+    Each side is dealt into blocks of about ``8 leaf`` members, so that a member is sent to few of them. A member's distance to a pivot is known exactly, or lies between the sketches' bound and one;
     two members whose intervals for any pivot are more than the radius apart are not linked (triangle inequality), nor are
     two whose own sketches are; two of one component need no link.
     """
     radius = 1 - spec.percent / 100 + 1e-9
-    of = lambda size, salt: F.pmod(F.xxhash64("cls", F.lit(salt)), F.ceil(F.col(size) / spec.leaf)).cast("int")
-    every = lambda size: F.explode(F.sequence(F.lit(0), F.ceil(F.col(size) / spec.leaf).cast("int") - 1))
+    many = lambda size: F.ceil(F.col(size) / (8 * spec.leaf))
+    of = lambda size, salt: F.pmod(F.xxhash64("cls", F.lit(salt)), many(size)).cast("int")
+    every = lambda size: F.explode(F.sequence(F.lit(0), many(size).cast("int") - 1))
+    rest = written(rest.join(classes.groupBy("cls").agg(F.min("sketch").alias("sketch")), "cls"), "jaccard-left")  # once a member, before it is sent to blocks
     left = rest.filter("out").withColumn("side", F.lit(0)).withColumn("i", of("outside", 7)).withColumn("j", every("size"))
     right = rest.withColumn("side", F.lit(1)).withColumn("j", of("size", 8)).withColumn("i", every("outside"))
-    columns = ["cell", "i", "j", "side", "cls", "n", "rest", "component", F.transform("far", lambda x: x["low"]).alias("low"), F.transform("far", lambda x: x["high"]).alias("high")]
-    sketched = classes.groupBy("cls").agg(F.min("sketch").alias("sketch"))
-    rows = left.select(*columns).unionByName(right.select(*columns)).join(sketched, "cls")
+    columns = ["cell", "i", "j", "side", "cls", "n", "rest", "component", "sketch", F.transform("far", lambda x: x["low"]).alias("low"), F.transform("far", lambda x: x["high"]).alias("high")]
+    rows = left.select(*columns).unionByName(right.select(*columns))
 
     def met(group):
         import numpy as np
