@@ -149,3 +149,8 @@ def test_similar_vectors_are_those_of_hashing_without_squares_of_copies(spark, s
         pairs = [(r.e1, r.e2) for r in rows if r.kind == "pair"]
         assert len(pairs) == len(set(pairs)) < len(want)
         assert {(a, b) for x, y in pairs for a in stands["old"][x] for b in stands["new"][y]} == want
+
+
+def test_cross_reference_gain_is_no_union_of_whole_runs(spark, sf):
+    found = registry.queries()["w06_xref_gain"](spark, sf)
+    assert "Join" not in found._jdf.queryExecution().optimizedPlan().toString() and found.count() == 8
