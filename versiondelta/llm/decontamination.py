@@ -33,7 +33,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import once_per_worker, table, written
+from .common import once_per_worker, release_worker_memory, table, written
 
 HIT = "doc_id long, item_id long, start long, stop long, edits long"
 
@@ -46,6 +46,7 @@ class LeakSpec:
     block_chars: int = 4_000_000
 
 
+STRETCH = 1_000_000  # characters of documents that are searched at a time; a worker needs some fifty bytes for each
 Q = 8  # characters of a gram, one byte each; eight bytes are one 64-bit number
 
 
@@ -286,13 +287,14 @@ def leaks(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: s
         def run(batches: Iterator) -> Iterator:
             import pyarrow as pa
 
+            release_worker_memory()
             passages = Passages(shared.value, spec.rate)
             for b in batches:
                 ids, texts = b.column(0).to_pylist(), b.column(1)
                 rows, at = [], 0
                 while at < len(ids):  # stretches of a bounded number of characters
                     part, size = [], 0
-                    while at + len(part) < len(ids) and size < 4_000_000:
+                    while at + len(part) < len(ids) and size < STRETCH:
                         part.append(texts[at + len(part)].as_py())
                         size += len(part[-1])
                     rows += [(ids[at + d], *rest) for d, *rest in passages.leaks(part)]
@@ -313,12 +315,13 @@ def without_leaks(docs: DataFrame, items: DataFrame, id_col: str = "item_id", te
         def run(batches: Iterator) -> Iterator:
             import pyarrow as pa
 
+            release_worker_memory()
             passages = Passages(shared.value, spec.rate)
             for b in batches:
                 begin = 0
                 while begin < b.num_rows:  # stretches of a bounded number of characters
                     part, size = [], 0
-                    while begin + len(part) < b.num_rows and size < 4_000_000:
+                    while begin + len(part) < b.num_rows and size < STRETCH:
                         part.append(b.column(at)[begin + len(part)].as_py())
                         size += len(part[-1] or "")
                     leaking = {d for d, *_ in passages.leaks(part)}
