@@ -1,6 +1,6 @@
 """Training-data operators over whole texts: cases that a narrower rule would lose."""
 
-from versiondelta.llm import decontamination, html_extract, license_scan
+from versiondelta.llm import decontamination, html_extract, jaccard_join, license_scan
 
 
 def test_main_text_keeps_every_part_of_an_article():
@@ -43,3 +43,20 @@ def test_leaks_of_one_gram_and_of_passages_without_id(spark):
     items = spark.createDataFrame([(7, "abcdefgh"), (None, "nameless passage of the")], "item_id long, text string")
     assert [(r.doc_id, r.item_id, r.edits) for r in decontamination.leaks(docs, items).collect()] == [(1, 7, 0)]
     assert [r.doc_id for r in decontamination.without_leaks(docs, items).collect()] == [2]
+
+
+def test_a_membership_meets_the_pivots_of_its_region_in_one_row(spark, monkeypatch):
+    words = [f"w{k}" for k in range(120)]
+    texts = [" ".join([*words[: 110 + i % 7], f"end{i}"]) for i in range(60)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    rows = {}
+
+    def counted(df, label, put=jaccard_join.written):
+        out = put(df, label)
+        rows[label] = rows.get(label, 0) + out.count() if label in ("jaccard-met", "jaccard-regions") else 0
+        return out
+
+    monkeypatch.setattr(jaccard_join, "written", counted)
+    got = jaccard_join.labelled(docs, spec=jaccard_join.JoinSpec(leaf=8, levels=1, frequent=1000)).collect()
+    assert {r.component_id for r in got} == {0} and len(got) == 60
+    assert rows["jaccard-met"] == rows["jaccard-regions"] > 60

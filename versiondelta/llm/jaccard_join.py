@@ -434,25 +434,29 @@ def stars(cells: DataFrame, classes: DataFrame, named: DataFrame, level: int, sp
     """Links of all members of ``cells`` with their pivots, and the members with bounds of their distances to these, by slot.
 
     The pivots of a cell are the least members outside its largest component, by a hash of the level, of each slot; equal members of several regions so have the
-    same pivots. A large cell meets its pivots in parts, so that none is one task's.
+    same pivots. A large cell meets its pivots in parts, so that none is one task's. A membership is one row with the pivots of its cell; the pairs of
+    pivot and class are told apart before they are made, so that regions that overlap ask for a pair once.
     """
     order = F.xxhash64("cls", F.lit(level))
     slot = F.when(large(spec), F.pmod(F.xxhash64("cls", F.lit(-1 - level)), F.lit(spec.pivots))).otherwise(F.lit(0)).cast("long")
-    pivots = cells.filter("out").groupBy("cell", slot.alias("slot")).agg(F.min(F.struct(order.alias("o"), "cls", "n", "rest")).alias("p"), F.max("size").alias("size"))
+    least = cells.filter("out").groupBy("cell", slot.alias("slot")).agg(F.min(F.struct(order.alias("o"), "cls", "n", "rest")).alias("p"), F.max("size").alias("size"))
+    pivots = least.groupBy("cell").agg(F.array_sort(F.collect_list(F.struct("slot", F.col("p.cls").alias("cls"), F.col("p.n").alias("n"), F.col("p.rest").alias("rest")))).alias("pivots"), F.max("size").alias("size"))
     parts = F.when(large(spec), F.sequence(F.lit(0), F.lit(spec.parts - 1))).otherwise(F.array(F.lit(0)))
-    dealt = pivots.select("cell", "slot", "p", F.explode(parts).alias("part"))
+    dealt = pivots.select("cell", "pivots", F.explode(parts).alias("part"))
     part = F.when(large(spec), F.pmod(F.xxhash64("cls"), F.lit(spec.parts)).cast("int")).otherwise(F.lit(0))
-    met = cells.withColumn("part", part).join(dealt, ["cell", "part"])
-    own = F.col("p.cls") == F.col("cls")
-    may = viable(F.col("n"), F.col("rest"), F.col("p.n"), F.col("p.rest"), spec.percent)
-    met = written(met.select("cell", "cls", "n", "rest", "size", "before", "slot", F.col("p.cls").alias("pivot"), own.alias("own"), (~own & (may | large(spec))).alias("asked")), "jaccard-met")
-    asked = met.filter("asked").groupBy(F.col("pivot").alias("a"), F.col("cls").alias("b")).agg(F.max(large(spec)).alias("whole"))
+    met = written(cells.withColumn("part", part).join(dealt, ["cell", "part"]).select("cell", "cls", "n", "rest", "size", "before", "pivots"), "jaccard-met")
+    may = lambda p: viable(F.col("n"), F.col("rest"), p["n"], p["rest"], spec.percent)
+    own = met.select("cls", F.transform(F.filter("pivots", lambda p: (p["cls"] != F.col("cls")) & (may(p) | large(spec))), lambda p: F.struct(p["cls"].alias("a"), large(spec).alias("whole"))).alias("asked"))
+    once = own.groupBy("cls").agg(F.array_distinct(F.flatten(F.collect_set("asked"))).alias("asked"))
+    asked = once.select(F.col("cls").alias("b"), F.explode("asked").alias("x")).groupBy("x.a", "b").agg(F.max("x.whole").alias("whole"))
     bounded = written(possible(asked, classes), "jaccard-asked")
     known = written(measured(bounded, named, spec), "jaccard-stars")
     exact = known.groupBy("a", "b").agg(F.max("distance").alias("distance"))
-    star = bounded.select("a", "b", "least").join(exact, ["a", "b"], "left").select(F.col("a").alias("pivot"), F.col("b").alias("cls"), F.coalesce("distance", "least").alias("low"), F.coalesce("distance", F.lit(1.0)).alias("high"))
-    far = met.join(star, ["pivot", "cls"], "left").withColumn("low", F.when(F.col("own"), 0.0).otherwise(F.coalesce("low", F.lit(0.0)))).withColumn("high", F.when(F.col("own"), 0.0).otherwise(F.coalesce("high", F.lit(1.0))))
-    placed = far.groupBy("cell", "cls", "n", "rest", "size", "before").agg(F.array_sort(F.collect_list(F.struct("slot", "low", "high"))).alias("far"))
+    star = bounded.select("a", "b", "least").join(exact, ["a", "b"], "left").groupBy(F.col("b").alias("cls"), "a").agg(F.max("least").alias("least"), F.max("distance").alias("distance"))
+    star = star.groupBy("cls").agg(F.map_from_entries(F.collect_list(F.struct("a", F.struct(F.coalesce("distance", "least").alias("low"), F.coalesce("distance", F.lit(1.0)).alias("high"))))).alias("star"))
+    bound = lambda p, end, unknown: F.when(p["cls"] == F.col("cls"), 0.0).otherwise(F.coalesce(F.try_element_at("star", p["cls"])[end], F.lit(unknown))).alias(end)
+    far = F.transform("pivots", lambda p: F.struct(p["slot"].alias("slot"), bound(p, "low", 0.0), bound(p, "high", 1.0)))
+    placed = met.join(star, "cls", "left").select("cell", "cls", "n", "rest", "size", "before", far.alias("far"))
     return known.filter("linked").select(F.col("rep_a").alias("a"), F.col("rep_b").alias("b")), placed
 
 
