@@ -154,3 +154,19 @@ def test_similar_vectors_are_those_of_hashing_without_squares_of_copies(spark, s
 def test_cross_reference_gain_is_no_union_of_whole_runs(spark, sf):
     found = registry.queries()["w06_xref_gain"](spark, sf)
     assert "Join" not in found._jdf.queryExecution().optimizedPlan().toString() and found.count() == 8
+
+
+def test_gated_pairs_come_in_blocks_and_take_little_disk(spark, tmp_path):
+    import pandas as pd
+
+    n = 2000
+    keys = [*range(1, n + 1), n // 2, None, 10**12]
+    frame = pd.DataFrame({"c_custkey": pd.array(keys, dtype="Int64"), "c_mktsegment": ["m"] * len(keys), "c_nationkey": pd.array([3] * len(keys), dtype="int32")})
+    sf = tables(tmp_path, customer=frame)
+    out = f"{tmp_path}-pairs"
+    registry.queries()["s11_domain_range_gate"](spark, sf).write.parquet(out)
+    got = spark.read.parquet(out)
+    want = duck(sf).execute("SELECT count(*), sum(e1), sum(e2), sum(e1::HUGEINT * e2) FROM (" + registry.oracle_sql()["s11_domain_range_gate"] + ")").fetchone()
+    have = got.selectExpr("count(*)", "sum(e1)", "sum(e2)", "sum(cast(e1 as decimal(20,0)) * e2)").first()
+    assert tuple(map(int, have)) == tuple(map(int, want))
+    assert sum(os.path.getsize(f"{out}/{f}") for f in os.listdir(out)) < 0.6 * want[0]
