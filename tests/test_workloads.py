@@ -66,3 +66,15 @@ def test_sweep_moves_update_against_add_and_delete(spark):
     for low, high in zip(rows, rows[1:]):
         assert low[1] >= high[1] and low[2] <= high[2] and low[3] <= high[3] and low[4] == high[4]
     assert rows[0][1] > rows[-1][1]
+
+
+def test_similar_sets_shuffles_short_keys(spark, monkeypatch):
+    kept = {}
+
+    def seen(df, label, put=candidates.written):
+        kept[label] = put(df, label)
+        return kept[label]
+
+    monkeypatch.setattr(candidates, "written", seen)
+    got = candidates.similar_sets(sets_of(spark, [["a", "b"], ["c"]]), sets_of(spark, [["b", "a"], ["d"]]), 900_000).collect()
+    assert len(got) == 1 and dict(kept["sets"].dtypes)["key"] == "binary"
