@@ -117,6 +117,38 @@ def test_copies_of_a_vector_each_find_their_own_version(spark, tmp_path):
     assert rows_of(registry.queries()["w16_vectors"](spark, path)) == rows_of(duck(path).sql(registry.oracle_sql()["w16_vectors"]))
 
 
+def test_own_versions_are_those_among_the_pairs_of_hashing(spark, sf, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from versiondelta import candidates
+
+    want = {(r.e1, r.e2) for r in registry.queries()["w16_vectors"](spark, sf).collect()}
+    one, met = min(want), []
+
+    def without_one(old, new, *a, put=candidates.similar_vectors):
+        met.append((old.count(), new.count()))
+        return put(old, new, *a).filter((F.col("kind") != "pair") | (F.col("e1") != one[0]))
+
+    monkeypatch.setattr(candidates, "similar_vectors", without_one)
+    got = {(r.e1, r.e2) for r in registry.queries()["w16_vectors"](spark, sf).collect()}
+    assert met == [(len(want), len(want))] and one not in got and got < want
+
+
+def test_vectors_without_a_direction_are_their_own_version(spark, tmp_path):
+    import numpy as np
+    import pandas as pd
+
+    from tests.conftest import rows_of
+
+    v = pd.read_parquet(f"{SF}/embeddings.parquet").head(4)
+    odd = v.head(1)
+    vectors = pd.concat([v, *[odd.assign(embedding=[x]) for x in (np.zeros(64, np.float32), np.zeros(0, np.float32), np.zeros(0, np.float32), None)]], ignore_index=True)
+    vectors["vec_id"] = range(len(vectors))
+    vectors["label"] = vectors["label"].astype("int32")
+    path = tables(tmp_path, embeddings=vectors)
+    assert rows_of(registry.queries()["w16_vectors"](spark, path)) == rows_of(duck(path).sql(registry.oracle_sql()["w16_vectors"]))
+
+
 def test_web_names_of_every_page(spark, tmp_path):
     import pandas as pd
 
