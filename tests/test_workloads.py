@@ -78,3 +78,31 @@ def test_similar_sets_shuffles_short_keys(spark, monkeypatch):
     monkeypatch.setattr(candidates, "written", seen)
     got = candidates.similar_sets(sets_of(spark, [["a", "b"], ["c"]]), sets_of(spark, [["b", "a"], ["d"]]), 900_000).collect()
     assert len(got) == 1 and dict(kept["sets"].dtypes)["key"] == "binary"
+
+
+def test_similar_sets_meet_in_blocks_and_shuffle_no_candidate(spark):
+    rng = random.Random(5)
+    base = [{f"w{int(60 * rng.random() ** 2)}" for _ in range(rng.randint(1, 40))} for _ in range(40)]
+    x, y = base, [{w for w in s if rng.random() > 0.15} for s in base for _ in range(2)]
+    for least in (200_000, 500_000, 900_000):
+        want = {(f"e{i:03d}", f"e{j:03d}", min(len(a & b) * 1_000_000 // len(a | b), 999_999)) for i, a in enumerate(x) for j, b in enumerate(y) if a & b}
+        want = {w for w in want if w[2] >= least}
+        for block, most in ((1 << 20, 1 << 16), (30, 5), (30, 0)):
+            found = candidates.similar_sets(sets_of(spark, x), sets_of(spark, y), least, block=block, most=most)
+            assert {(r.e1, r.e2, r.score_ppm) for r in found.collect()} == want and want
+            best = {(r.e1, r.e2) for r in assign.top_k(candidates.similar_sets(sets_of(spark, x), sets_of(spark, y), least, 2, block, most), 2).collect()}
+            assert best == {(r.e1, r.e2) for r in assign.top_k(spark.createDataFrame([("o", *w) for w in want], "onto string, e1 string, e2 string, score_ppm long"), 2).collect()}
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "CartesianProduct" in plan and "t1" not in plan
+
+
+def test_residuals_of_sets_shuffle_identifiers_and_keep_odd_rows(spark):
+    from versiondelta import classify
+
+    make = lambda ids: spark.createDataFrame([("o", i, [f"w{i}"]) for i in ids], "onto string, e string, t array<string>")
+    ids = [f"e{i}" for i in range(300)]
+    old, new = make([*ids[:200], ids[0], ids[50], ids[50], None, None]), make([*ids[100:], None])
+    got = classify.residuals(old, new)
+    for rows, want in zip(got, ([*ids[:100], ids[0], ids[50], ids[50], None, None], [*ids[200:], None])):
+        assert sorted(str(r.e) for r in rows.collect()) == sorted(map(str, want))
+    assert "getbit" in got[0]._jdf.queryExecution().optimizedPlan().toString() and "LeftAnti" not in got[0]._jdf.queryExecution().optimizedPlan().toString()
