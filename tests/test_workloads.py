@@ -106,3 +106,18 @@ def test_residuals_of_sets_shuffle_identifiers_and_keep_odd_rows(spark):
     for rows, want in zip(got, ([*ids[:100], ids[0], ids[50], ids[50], None, None], [*ids[200:], None])):
         assert sorted(str(r.e) for r in rows.collect()) == sorted(map(str, want))
     assert "getbit" in got[0]._jdf.queryExecution().optimizedPlan().toString() and "LeftAnti" not in got[0]._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_orders_have_the_facts_of_their_triples(spark, tmp_path):
+    import pandas as pd
+
+    from tests.test_whole_jobs import tables
+    from versiondelta import sources
+    from versiondelta.queries.workload import order_sets
+
+    o, li = (pd.read_parquet(f"{SF}/{t}.parquet").head(300) for t in ("orders", "lineitem"))
+    path = tables(tmp_path, orders=pd.concat([o, o.head(5), o.tail(3).assign(o_custkey=pd.array([None] * 3, "Int64"))]), lineitem=pd.concat([li, li.head(20), li.tail(4).assign(l_partkey=pd.array([None] * 4, "Int64"))]))
+    want = sources.order_triples(spark, path).groupBy("s").agg(F.sort_array(F.collect_list(F.concat_ws(" ", "p", "o"))).alias("t")).collect()
+    got = order_sets(spark, path)
+    assert sorted((r.s, r.t) for r in want) == sorted((r.e, sorted(r.t)) for r in got.collect())
+    assert got._jdf.queryExecution().optimizedPlan().toString().count("Aggregate") == 1
